@@ -65,7 +65,7 @@ def _meet(probe: DataFrame, build: DataFrame, build_side: str, condition: Column
         flat = flat_probe.join(F.broadcast(flat_build), (F.col("key") == code) & condition)
     else:
         salt = F.pmod(F.xxhash64(F.col(f"{'s' if build_side == 'r' else 'r'}_id")), F.lit(spec.salts))
-        salted = flat_build.withColumn("b_salt", F.explode(F.sequence(F.lit(0), F.lit(spec.salts - 1))).cast("long"))
+        salted = flat_build.withColumn("b_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(spec.salts - 1).cast("long"))))
         flat = flat_probe.withColumn("p_salt", salt).join(
             salted, (F.col("key") == code) & (F.col("p_salt") == F.col("b_salt")) & condition
         ).drop("p_salt", "b_salt")

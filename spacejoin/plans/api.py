@@ -12,6 +12,7 @@ from ..operators import geometry, prefix, refcell, sweep
 from ..operators.geometry import Grid
 from ..operators.replicate import replicate, replicate_sql
 from .spec import JoinSpec, SplitPolicy
+from .store import store
 
 
 @dataclass
@@ -47,8 +48,9 @@ def prepare(r: DataFrame, s: DataFrame | None, spec: JoinSpec, path: str = "arro
     r = geometry.clean(r, spec.dim)
     s = None if s is None else geometry.clean(s, spec.dim)
     grid = geometry.make_grid(spec, _bounds(spec, r, s))
-    fr = fragments(r, spec, grid, path)
-    fs = None if s is None else fragments(s, spec, grid, path)
+    keep = (lambda f: store(f, "fragments")) if spec.keep_fragments else (lambda f: f)
+    fr = keep(fragments(r, spec, grid, path))
+    fs = None if s is None else keep(fragments(s, spec, grid, path))
     counts_r = prefix.level_counts(fr)
     return Prepared(spec, grid, fr, fs, counts_r, {} if fs is None else prefix.level_counts(fs))
 
@@ -216,7 +218,8 @@ def intersection_join(r: DataFrame, s: DataFrame | None, spec: JoinSpec) -> Data
     if s is not None and spec.bounds is None:
         bounds = geometry.union_bounds(bounds, geometry.data_bounds(s, spec.dim, "lo", "hi"))
     grid = geometry.box_grid(spec, bounds)
-    cut = lambda df: replicate(geometry.grid_boxes(df, grid), spec.dim, grid.bits, spec.policy)
+    keep = (lambda f: store(f, "fragments")) if spec.keep_fragments else (lambda f: f)
+    cut = lambda df: keep(replicate(geometry.grid_boxes(df, grid), spec.dim, grid.bits, spec.policy))
     fr, fs = cut(r), None if s is None else cut(s)
     p = Prepared(spec, grid, fr, fs, prefix.level_counts(fr), {} if fs is None else prefix.level_counts(fs))
     touch = metrics.boxes_overlap(F.col("r_lo"), F.col("r_hi"), F.col("s_lo"), F.col("s_hi"), spec.dim)

@@ -74,6 +74,8 @@ class JoinSpec:
     the data's bounds; ``bounds`` (low, high per axis) saves the pass that finds
     them. ``max_level`` caps the depth; by default it follows from eps. ``dedup``:
     refcell, refcode, hash, sort or none. ``reference``: lower, upper or centre.
+    ``keep_fragments`` writes fragments once, as the level counts and both sides of
+    the join read them.
     """
 
     eps: float | tuple[float, ...]
@@ -88,6 +90,7 @@ class JoinSpec:
     partitioning: str = "quad"
     broadcast_rows: int = 20_000
     salts: int = 16
+    keep_fragments: bool = True
 
     def __post_init__(self) -> None:
         if self.p < 1:
