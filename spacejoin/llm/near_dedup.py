@@ -7,9 +7,9 @@ Plan (each arrow is one exchange):
 2. documents with one and the same set collapse to their smallest id;
 3. band keys -> smallest id of the bucket (partial aggregation, so a bucket may
    hold any share of the rows) -> star edges to it -> exact check on full sets;
-4. components of those edges; buckets that still hold several components are
-   compared block by block inside tasks on their signatures, and every pair
-   that is likely enough is checked exactly as well;
+4. components of those edges; in buckets that still hold several components the
+   members are compared cell by cell inside tasks on their signatures, and every
+   pair of different components that is likely enough is checked exactly as well;
 5. components of all confirmed links.
 
 Nothing but the number of changed labels of a round reaches the driver.
@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import connected_components
+from .idfilter import mark, maybe, surely_not
 from .scratch import Scratch
 from .wordhash import U64, blocks, mix64, ngram_hashes, ragged, string_buffers, word_bounds, word_hashes
 
@@ -191,18 +192,27 @@ def _set_batches(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.Recor
 
 
 def likely_pairs(
-    cell: np.ndarray, chunk: np.ndarray, comp: np.ndarray, size: np.ndarray, sig: np.ndarray, spec: NearDedupSpec
+    cell: np.ndarray,
+    chunk: np.ndarray,
+    comp: np.ndarray,
+    size: np.ndarray,
+    sig: np.ndarray,
+    band: np.ndarray,
+    spec: NearDedupSpec,
+    best: bool = False,
 ) -> tuple[np.ndarray, np.ndarray]:
     """Row pairs of one cell, from different components, whose signatures agree often enough.
 
     Rows come grouped by cell. All cells of one length are compared together.
-    In a cell of two chunks only pairs across the chunks count.
+    In a cell of two chunks only pairs across the chunks count. A pair counts in
+    the first of the bands it shares only, or with ``best`` in all of them, where
+    every row keeps one partner, the one it agrees with most.
     """
     if len(cell) == 0:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     first = np.flatnonzero(np.concatenate([[True], cell[1:] != cell[:-1]]))
     length = np.diff(np.concatenate([first, [len(cell)]]))
-    out_a, out_b = [], []
+    out_a, out_b, out_n = [], [], []
     for s in np.unique(length[length > 1]):
         x, y = np.triu_indices(int(s), 1)
         heads = first[length == s]
@@ -215,28 +225,93 @@ def likely_pairs(
                 small, large = np.minimum(size[a], size[b]), np.maximum(size[a], size[b])
                 ok = across & (comp[a] != comp[b]) & (100 * small >= spec.percent * large)
                 a, b = a[ok], b[ok]
-                agree = (sig[a] == sig[b]).sum(axis=1) >= spec.likely
+                equal = sig[a] == sig[b]
+                same = equal.sum(axis=1)
+                agree = same >= spec.likely
+                if not best and agree.any():
+                    hit = np.flatnonzero(agree)
+                    met = equal[hit].reshape(len(hit), spec.bands, spec.rows).all(axis=2)
+                    agree[hit] = met.argmax(axis=1) == band[a[hit]]
                 out_a.append(a[agree])
                 out_b.append(b[agree])
+                out_n.append(same[agree])
     if not out_a:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    return np.concatenate(out_a), np.concatenate(out_b)
+    a, b = np.concatenate(out_a), np.concatenate(out_b)
+    if best and len(a):
+        row, other, same = np.concatenate([a, b]), np.concatenate([b, a]), np.tile(np.concatenate(out_n), 2)
+        order = np.lexsort((other, -same, row))
+        order = order[np.concatenate([[True], row[order[1:]] != row[order[:-1]]])]
+        a, b = row[order], other[order]
+    return a, b
 
 
-def _pair_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec) -> Iterator[pa.RecordBatch]:
-    """Sorted cells in, likely pairs out; a cell that continues in the next batch is held back."""
+class _Cells:
+    """Arrays of a table of whole cells."""
 
-    def run(table: pa.Table) -> pa.RecordBatch:
+    def __init__(self, table: pa.Table, spec: NearDedupSpec, best: bool):
         col = lambda name: table.column(name).combine_chunks()
         num = lambda name: col(name).to_numpy(zero_copy_only=False)
         data, offs = string_buffers(col("sig"))
-        ids = num("cid")
-        a, b = likely_pairs(
-            num("cell"), num("chunk"), num("comp"), num("n"), data.reshape(len(offs) - 1, spec.width), spec
+        self.table, self.ids, self.comp = table, num("cid"), num("comp")
+        self.a, self.b = likely_pairs(
+            num("cell"), num("chunk"), self.comp, num("n"), data.reshape(len(offs) - 1, spec.width), num("band"), spec, best
         )
-        pairs = np.unique(np.stack([np.minimum(ids[a], ids[b]), np.maximum(ids[a], ids[b])], axis=1), axis=0)
+
+    def pairs(self) -> pa.RecordBatch:
+        x, y = self.ids[self.a], self.ids[self.b]
+        pairs = np.unique(np.stack([np.minimum(x, y), np.maximum(x, y)], axis=1), axis=0)
         return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
 
+    def rows(self) -> pa.Table:
+        """The rows that are in a likely pair."""
+        return self.table.take(pa.array(np.unique(np.concatenate([self.a, self.b]))))
+
+    def links(self, spec: NearDedupSpec) -> pa.RecordBatch:
+        """Confirmed pairs, by the full sets; none where two components are joined already in this batch."""
+        lists = self.table.column("members").combine_chunks()
+        flat = lists.flatten().to_numpy(zero_copy_only=False).view(U64)
+        ends = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False))])
+        parent: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            while parent.get(x, x) != x:
+                parent[x] = parent.get(parent[x], parent[x])
+                x = parent[x]
+            return x
+
+        order = np.argsort(self.a, kind="stable")
+        a, b = self.a[order], self.b[order]
+        first = np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]])) if len(a) else np.zeros(0, np.int64)
+        out: list[tuple[int, int]] = []
+        for i, j in zip(first, np.append(first[1:], len(a)), strict=True):
+            mine = flat[ends[a[i]] : ends[a[i] + 1]]
+            own = root(int(self.comp[a[i]]))
+            others = [k for k in b[i:j].tolist() if root(int(self.comp[k])) != own]
+            for at in range(0, len(others), 256):
+                some = np.array(others[at : at + 256])
+                size = ends[some + 1] - ends[some]
+                theirs = flat[ragged(ends[some], size)]
+                found = mine[np.minimum(np.searchsorted(mine, theirs), len(mine) - 1)] == theirs
+                both = np.diff(np.concatenate([[0], np.cumsum(found)])[np.concatenate([[0], np.cumsum(size)])])
+                for k in some[100 * both >= spec.percent * (len(mine) + size - both)].tolist():
+                    x, y = root(int(self.comp[a[i]])), root(int(self.comp[k]))
+                    if x != y:
+                        parent[max(x, y)] = min(x, y)
+                        out.append((int(self.ids[a[i]]), int(self.ids[k])))
+        return pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], names=["a", "b"])
+
+
+def _cell_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec, what: str) -> Iterator[pa.RecordBatch]:
+    """Sorted cells in; a cell that continues in the next batch is held back. what: best, rows or links."""
+
+    def run(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        cells = _Cells(table, spec, what == "best")
+        if what == "rows":
+            yield from cells.rows().to_batches()
+        else:
+            yield cells.pairs() if what == "best" else cells.links(spec)
+
     held: pa.Table | None = None
     for batch in batches:
         table = pa.Table.from_batches([batch])
@@ -246,10 +321,10 @@ def _pair_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec) -> Ite
             continue
         cut = int(np.searchsorted(cells, cells[-1], side="left"))
         if cut:
-            yield run(held.slice(0, cut))
+            yield from run(held.slice(0, cut))
             held = held.slice(cut)
     if held is not None and held.num_rows:
-        yield run(held)
+        yield from run(held)
 
 
 # --- plan ------------------------------------------------------------------
@@ -262,11 +337,19 @@ def sketch(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> DataFrame:
     )
 
 
+def _sets_of(docs: DataFrame, ids: DataFrame, name: str, spec: NearDedupSpec) -> DataFrame:
+    """id, members (sorted hashes) of the documents named, and of a few others."""
+    texts = maybe(docs.select(F.col("doc_id").cast("long").alias("id"), "text"), "id", mark(ids, name))
+    return texts.mapInArrow(lambda it: _set_batches(it, spec.words), "id long, members array<long>")
+
+
 def confirmed(docs: DataFrame, pairs: DataFrame, spec: NearDedupSpec) -> DataFrame:
-    """Those of the pairs (a, b) that are linked, by their full sets, recomputed from the texts."""
-    ids = pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id", "left_semi")
-    sets = texts.mapInArrow(lambda it: _set_batches(it, spec.words), "id long, members array<long>").dropDuplicates(["id"])
+    """Those of the pairs (a, b) that are linked, by their full sets, recomputed from the texts.
+
+    The texts stay where they are read: only the sets of documents that a pair
+    names (and the few that share their bits) are shuffled.
+    """
+    sets = _sets_of(docs, pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))), "id", spec)
     left = sets.select(F.col("id").alias("a"), F.col("members").alias("ma"))
     right = sets.select(F.col("id").alias("b"), F.col("members").alias("mb"))
     both = F.size(F.array_intersect("ma", "mb"))
@@ -276,9 +359,81 @@ def confirmed(docs: DataFrame, pairs: DataFrame, spec: NearDedupSpec) -> DataFra
         .select("a", "b", both.alias("both"), (F.size("ma") + F.size("mb") - both).alias("all"))
         .filter(100 * F.col("both") >= spec.percent * F.col("all"))
         .select("a", "b")
+        .distinct()
     )
 
 
+def _mixed_cells(shared: DataFrame, comps: DataFrame, spec: NearDedupSpec, best: bool) -> DataFrame:
+    """cell, chunk, band, cid, comp: who is compared with whom, for buckets that hold several components.
+
+    A bucket of up to ``block`` members is one cell. In a larger one only pairs
+    across components count, so its largest component (often nearly all of it)
+    meets the rest: both are cut into chunks of ``block``, a chunk of the one and a
+    chunk of the other make a cell, and the rest is paired off chunk by chunk. The
+    largest component is thus repeated once per chunk of the rest, not of itself.
+    With ``best`` the rest meets one chunk of the largest component only.
+    """
+    placed = shared.join(comps.select(F.col("node").alias("cid"), "comp"), "cid", "left").select(
+        "key", "band", "cid", F.coalesce("comp", "cid").alias("comp")
+    )
+    groups = placed.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"))
+    mixed = (
+        groups.groupBy("key")
+        .agg(F.sum("n").alias("held"), F.max(F.struct("n", "comp")).alias("top"), F.count(F.lit(1)).alias("parts"))
+        .filter("parts > 1")
+        .select("key", "held", F.col("top.comp").alias("main"), F.col("top.n").alias("main_n"))
+    )
+    rows = placed.join(mixed, "key").selectExpr(
+        "key",
+        "band",
+        "cid",
+        "comp",
+        f"held <= {spec.block} AS small",
+        "comp = main AS inside",
+        f"int(ceil(main_n / {spec.block})) AS main_chunks",
+        f"int(ceil((held - main_n) / {spec.block})) AS rest_chunks",
+    )
+    rows = rows.withColumn("own", F.expr("int(pmod(xxhash64(cid), CASE WHEN inside THEN main_chunks ELSE rest_chunks END))"))
+    if best:
+        rows = rows.filter("small OR NOT inside OR own = 0").withColumn("main_chunks", F.lit(1))
+    cells = F.expr(
+        "CASE WHEN small THEN array(named_struct('cell', key, 'chunk', -1L)) "
+        "WHEN inside THEN transform(sequence(0, rest_chunks - 1), "
+        "  i -> named_struct('cell', xxhash64(key, 'main', own, i), 'chunk', 0L)) "
+        "ELSE concat(transform(sequence(0, main_chunks - 1), "
+        "  j -> named_struct('cell', xxhash64(key, 'main', j, own), 'chunk', 1L)), "
+        "transform(sequence(0, rest_chunks - 1), i -> named_struct('cell', "
+        "  xxhash64(key, 'rest', least(own, i), greatest(own, i)), 'chunk', CASE WHEN own = i THEN -1L ELSE bigint(own) END))) END"
+    )
+    return rows.withColumn("at", F.explode(cells)).select("at.cell", "at.chunk", "band", "cid", "comp")
+
+
+_CELL = "cell long, chunk long, band int, cid long, comp long, n long, sig binary"
+
+
+def _in_cells(rows: DataFrame) -> DataFrame:
+    return rows.repartition("cell").sortWithinPartitions("cell")
+
+
+def _nearest(shared: DataFrame, comps: DataFrame, sigs: DataFrame, spec: NearDedupSpec) -> DataFrame:
+    """Pairs (a, b): members of mixed buckets with the likeliest partner of another component."""
+    rows = _mixed_cells(shared, comps, spec, True).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig")
+    return _in_cells(rows).mapInArrow(lambda it: _cell_batches(it, spec, "best"), "a long, b long").distinct()
+
+
+def _last_links(docs: DataFrame, shared: DataFrame, comps: DataFrame, sigs: DataFrame, spec: NearDedupSpec, tmp: Scratch) -> DataFrame:
+    """Links across components that are still missing, from every likely pair of every bucket.
+
+    Pairs are never written out: a cell's rows meet their full sets and the cell
+    is checked where it lies.
+    """
+    rows = _mixed_cells(shared, comps, spec, False).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig")
+    rows = tmp.save(_in_cells(rows).mapInArrow(lambda it: _cell_batches(it, spec, "rows"), _CELL), "doubtful")
+    sets = _sets_of(docs, rows.select("cid"), "cid", spec).withColumnRenamed("id", "cid")
+    full = rows.join(sets, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "members")
+    return _in_cells(full).mapInArrow(lambda it: _cell_batches(it, spec, "links"), "a long, b long").distinct()
+
+
 def near_duplicates(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per document."""
     spark = docs.sparkSession
@@ -292,55 +447,38 @@ def near_duplicates(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> D
     )
     leaders = members.filter("doc_id = cid").select("doc_id").distinct()
     reps = known.join(leaders, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    banded = reps.select(F.col("doc_id").alias("cid"), F.explode("bands").alias("key"))
+    banded = reps.select(F.col("doc_id").alias("cid"), F.posexplode("bands").alias("band", "key"))
     buckets = banded.groupBy("key").agg(F.min("cid").alias("lead"), F.count(F.lit(1)).alias("held")).filter("held > 1")
-    shared = tmp.save(banded.join(buckets, "key"), "shared")
+    shared = tmp.save(banded.join(buckets.select("key", "lead"), "key"), "shared")
+    busy = shared.select("cid").distinct()
+    sigs = tmp.save(reps.select(F.col("doc_id").alias("cid"), "n", "sig").join(busy, "cid", "left_semi"), "sigs")
 
-    sizes = members.filter("doc_id = cid").select("cid", "n").distinct()
-    stars = shared.filter("cid <> lead").select(F.col("lead").alias("a"), F.col("cid").alias("b")).distinct()
+    # one check per document: against the smallest of the documents it meets anywhere
+    sizes = sigs.select("cid", "n")
+    stars = shared.filter("lead < cid").groupBy(F.col("cid").alias("b")).agg(F.min("lead").alias("a"))
     stars = (
         stars.join(sizes.select(F.col("cid").alias("a"), F.col("n").alias("na")), "a")
         .join(sizes.select(F.col("cid").alias("b"), F.col("n").alias("nb")), "b")
         .filter(100 * F.least("na", "nb") >= spec.percent * F.greatest("na", "nb"))
         .select("a", "b")
     )
-    stars = tmp.save(stars, "stars")
-    links = tmp.save(confirmed(docs, stars, spec), "links")
-    comps = connected_components(links.select(F.col("a").alias("u"), F.col("b").alias("v")), tmp)
-
-    placed = shared.join(comps.select(F.col("node").alias("cid"), "comp"), "cid", "left").select(
-        "key", "cid", "held", F.coalesce("comp", "cid").alias("comp")
-    )
-    mixed = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo < hi")
-    rows = (
-        placed.join(mixed.select("key"), "key", "left_semi")
-        .join(known.dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("cid"), "n", "sig"), "cid")
-        .withColumn("chunks", F.ceil(F.col("held") / spec.block).cast("int"))
-        .withColumn("own", F.pmod(F.xxhash64("cid"), F.col("chunks")).cast("int"))
-        .withColumn("other", F.explode(F.expr("sequence(0, chunks - 1)")))
-        .select(
-            F.expr("CASE WHEN chunks = 1 THEN key ELSE xxhash64(key, least(own, other), greatest(own, other)) END").alias("cell"),
-            F.expr("CASE WHEN own = other AND chunks >= 1 THEN own ELSE own END").alias("slot"),
-            F.expr("least(own, other) = greatest(own, other)").alias("diagonal"),
-            "cid",
-            "comp",
-            "n",
-            "sig",
-        )
-        .select("cell", F.expr("CASE WHEN diagonal THEN -1 ELSE slot END").cast("long").alias("chunk"), "cid", "comp", "n", "sig")
-        .repartition("cell")
-        .sortWithinPartitions("cell")
-    )
-    pairs = rows.mapInArrow(lambda it: _pair_batches(it, spec), "a long, b long").distinct()
-    pairs = tmp.save(pairs.join(stars, ["a", "b"], "left_anti"), "pairs")
+    tried = tmp.save(stars, "stars")
+    links = tmp.save(confirmed(docs, tried, spec), "links")
+    comps = connected_components(_as_edges(links), tmp)
+    # then the likeliest member of another component, and at last whatever is likely and still apart
+    pairs = tmp.save(_nearest(shared, comps, sigs, spec).join(tried, ["a", "b"], "left_anti"), "pairs")
     late = tmp.save(confirmed(docs, pairs, spec), "late")
-    every = links.unionByName(late).select(F.col("a").alias("u"), F.col("b").alias("v"))
-    comps = connected_components(every, tmp)
+    if not late.isEmpty():
+        links = links.unionByName(late)
+        comps = connected_components(_as_edges(links), tmp)
+    last = tmp.save(_last_links(docs, shared, comps, sigs, spec, tmp), "last")
+    if not last.isEmpty():
+        comps = connected_components(_as_edges(links.unionByName(last)), tmp)
 
     component = members.join(comps.select(F.col("node").alias("cid"), "comp"), "cid", "left").select(
         "doc_id", F.coalesce("comp", "cid").alias("component_id")
     )
-    result = sketches.select("doc_id", "n").join(component.dropDuplicates(["doc_id"]), "doc_id", "left").select(
+    result = sketches.select("doc_id", "n").join(component.distinct(), "doc_id", "left").select(
         "doc_id",
         F.col("n").alias("n_shingles"),
         F.coalesce("component_id", "doc_id").alias("component_id"),
@@ -350,13 +488,17 @@ def near_duplicates(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> D
     return result
 
 
-def keep_one_per_group(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> DataFrame:
-    """The documents (all their columns) that stand for their group, each id once."""
-    kept = near_duplicates(docs, spec).filter("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
-    known = docs.dropDuplicates(["doc_id"]) if _may_repeat(docs) else docs
-    return known.join(kept, known["doc_id"].eqNullSafe(kept["_kept_id"]), "left_semi")
+def _as_edges(links: DataFrame) -> DataFrame:
+    return links.select(F.col("a").alias("u"), F.col("b").alias("v"))
 
 
-def _may_repeat(docs: DataFrame) -> bool:
-    total = docs.agg(F.count("doc_id").alias("n"), F.countDistinct("doc_id").alias("d")).first()
-    return total["n"] != total["d"]
+def keep_one_per_group(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> DataFrame:
+    """The documents (all their columns) that stand for their group, each id once."""
+    found = near_duplicates(docs, spec)
+    dropped = found.filter("NOT kept").select(F.col("doc_id").alias("_dropped")).distinct()
+    marks = mark(dropped, "_dropped")
+    doubtful = maybe(docs, "doc_id", marks)
+    doubtful = doubtful.join(dropped, doubtful["doc_id"].cast("long") == dropped["_dropped"], "left_anti")
+    kept = surely_not(docs, "doc_id", marks).unionByName(doubtful)
+    repeats = found.groupBy("doc_id").count().filter("count > 1 AND doc_id IS NOT NULL")
+    return kept if repeats.isEmpty() else kept.dropDuplicates(["doc_id"])
