@@ -11,6 +11,7 @@ from . import (
     chat,
     html_text,
     near_dedup,
+    oracles,
     packing,
     prefix_counts,
     progressive_jpeg,
@@ -89,4 +90,11 @@ QUERIES: dict[str, Query] = {
     "op10_packing": op10_packing,
 }
 
-ORACLES: dict[str, str] = {}
+_RULES = quality.QualitySpec()
+
+ORACLES: dict[str, str] = {
+    "op1_near_dedup": oracles.NEAR_DEDUP,
+    "op3_substring_dedup": oracles.SUBSTRING_DEDUP,
+    "op7_quality_rules": oracles.quality_rules(_RULES.coverage, _RULES.max_line_coverage, _RULES.max_symbols_per_word),
+    "op9_chat_format": oracles.CHAT_FORMAT,
+}
