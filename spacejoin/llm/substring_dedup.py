@@ -33,6 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .idfilter import mark, maybe, surely_not
 from .scratch import Scratch
 from .wordhash import U64, blocks, ngram_hashes, string_buffers, word_bounds, word_hashes
 
@@ -267,7 +268,8 @@ def find_repeats(docs: DataFrame, spec: SubstringSpec, tmp: Scratch) -> Repeats:
         "marked",
     )
     lead = marked.filter("NOT copy AND doc_id IS NOT NULL").select("doc_id", "anchors")
-    cuts = lead.filter("size(anchors) > 0").approxQuantile("doc_id", [k / spec.batches for k in range(1, spec.batches)], 0.01)
+    shares = [k / spec.batches for k in range(1, spec.batches)]
+    cuts = lead.filter("size(anchors) > 0").approxQuantile("doc_id", shares, 0.01) if shares else []
     index, found = FingerprintIndex(tmp, spec), None
     edges = [None, *sorted(set(cuts)), None]
     for lo, hi in zip(edges[:-1], edges[1:], strict=True):
@@ -276,9 +278,10 @@ def find_repeats(docs: DataFrame, spec: SubstringSpec, tmp: Scratch) -> Repeats:
         batch = batch if hi is None else batch.filter(F.col("doc_id") <= int(hi))
         some = index.merge(batch.select("doc_id", F.explode("anchors").alias("a")).distinct())
         found = some if found is None else found.unionByName(some)
-    involved = found.groupBy("doc_id").agg(F.collect_set("a").alias("shared"))
+    involved = tmp.save(found.groupBy("doc_id").agg(F.collect_set("a").alias("shared")), "involved")
     hashed = tmp.save(
-        ids.join(involved, "doc_id")
+        maybe(ids, "doc_id", mark(involved, "doc_id"))
+        .join(involved, "doc_id")
         .select("doc_id", "text", "shared")
         .mapInArrow(lambda it: _verify_batches(it, spec), "doc_id long, ws array<long>")
         .filter("size(ws) > 0"),
@@ -297,7 +300,7 @@ def substring_duplicates(docs: DataFrame, spec: SubstringSpec = SubstringSpec())
     tmp, out = Scratch(spark, "substring"), Scratch(spark, "substring-result")
     found = find_repeats(docs, spec, tmp)
     cut = (
-        docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+        maybe(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), "doc_id", mark(found.removed, "doc_id"))
         .join(found.removed, "doc_id")
         .select("doc_id", "text", "ws")
         .mapInArrow(
