@@ -218,10 +218,30 @@ def add_fragments(name: str, view: View, eps: float, bits: int, k: int, msl: int
 
 
 add("codes_mincover_emb4", partial(_min_cover, view=UNIT4, eps=0.03, bits=5), oracles.min_cover_codes(UNIT4, 0.03, 5))
+add("codes_mincover_doc16", partial(_min_cover, view=V.DOC16, eps=1e-3, bits=6), oracles.min_cover_codes(V.DOC16, 1e-3, 6))
 add("codes_mincover_u10", partial(_min_cover, view=U10, eps=0.01, bits=6), oracles.min_cover_codes(U10, 0.01, 6))
 add("codes_mincover_line4", partial(_min_cover, view=LINE4, eps=0.01, bits=6), oracles.min_cover_codes(LINE4, 0.01, 6))
 
 
+def _binary_cover(spark, sf_dir) -> DataFrame:
+    """Smallest cells of the binary partitioning, axes in turn: the leading digits both corners share."""
+    df, grid = _gridded(spark, sf_dir, UNIT4, _unit_spec(UNIT4, 0.03, 5))
+    steps = range(grid.bits * UNIT4.dim)
+    full = [F.concat(*[codes.binary_digit(F.col(c), i, grid.bits, UNIT4.dim) for i in steps]) for c in ("a", "b")]
+    level = F.coalesce(*[F.when(codes.binary_digit(F.col("a"), i, grid.bits, 4) != codes.binary_digit(F.col("b"), i, grid.bits, 4), i) for i in steps], F.lit(len(steps)))
+    return df.select("id", F.substring(full[0], F.lit(1), level).alias("code"), level.cast("long").alias("level"))
+
+
+def _binary_sql(bits: int = 5, dim: int = 4) -> str:
+    digit = lambda c, i: f"(({c}{i % dim} >> {bits - 1 - i // dim}) & 1)"
+    code = " || ".join(f"cast({digit('a', i)} as varchar)" for i in range(bits * dim))
+    level = "CASE " + " ".join(f"WHEN {digit('a', i)} <> {digit('b', i)} THEN {i}" for i in range(bits * dim)) + f" ELSE {bits * dim} END"
+    return f"SELECT id, substring({code}, 1, {level}) AS code, cast({level} as bigint) AS level FROM ({oracles.grid_corners(UNIT4, 0.03, bits)})"
+
+
+add("codes_binary_emb4", _binary_cover, _binary_sql())
+
+
 def _point_codes(spark, sf_dir) -> DataFrame:
     df = U10.vectors(spark, sf_dir)
     steps = F.transform("vec", lambda v: F.floor(v * F.lit(32.0)).cast("int"))
@@ -316,7 +336,7 @@ def _by_k(spark, sf_dir, what: str) -> DataFrame:
     for k in range(4):
         h = measures.level_histogram(_frag(spark, sf_dir, U10, 1e-2, 6, k, 0))
         value = measures.memory_from_levels(h, 2.0**10) if what == "memory" else measures.dc_from_levels(h, h, 2.0**10)
-        row = value.select(F.lit(k).cast("long").alias("k"), F.round(value.columns[0], 6).alias(what))
+        row = value.select(F.lit(k).cast("long").alias("k"), F.round(value.columns[0], 6 if what == "memory" else 2).alias(what))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -325,7 +345,10 @@ add("memory_by_k", partial(_by_k, what="memory"), " UNION ALL ".join(
     f"SELECT cast({k} as bigint) AS k, round(sum(n * pow(1024.0::double, -level)) / sum(n), 6) AS memory FROM "
     f"(SELECT level, count(*) AS n FROM ({oracles.fragments(U10, 1e-2, 6, k, 0)}) GROUP BY level)" for k in range(4)
 ))
-add("improvement_by_k", partial(_by_k, what="dc"))
+add("improvement_by_k", partial(_by_k, what="dc"), " UNION ALL ".join(
+    f"SELECT cast({k} as bigint) AS k, round(sum(x.n * y.n * pow(1024.0::double, -least(x.level, y.level))), 2) AS dc FROM "
+    + ", ".join(f"(SELECT level, count(*) AS n FROM ({oracles.fragments(U10, 1e-2, 6, k, 0)}) GROUP BY level) {v}" for v in "xy") for k in range(4)
+))
 
 
 def _multiplicity(spark, sf_dir) -> DataFrame:
@@ -355,6 +378,13 @@ def _exactly_once(spark, sf_dir) -> DataFrame:
     return out.agg(F.count(F.lit(1)).alias("wrong"))
 
 
+def _dedup_ratio(spark, sf_dir) -> DataFrame:
+    """Axis hits over all fragment pairs, and those the reference cell keeps."""
+    s = measures.filter_stats(_prepared(spark, sf_dir, V.DOC16, JoinSpec(eps=5e-3, dim=16, policy=_3_0)))
+    return s.select(F.col("axis_hits_once").alias("kept"), (F.col("axis_hits") >= F.col("axis_hits_once")).alias("more_before"))
+
+
+add("dedup_ratio_doc16", _dedup_ratio, f"SELECT count(*) AS kept, true AS more_before FROM ({oracles.pairs(V.DOC16, None, 5e-3)})")
 add("exactly_once_check", _exactly_once, "SELECT cast(0 as bigint) AS wrong")
 
 
