@@ -8,11 +8,18 @@ ever made.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 
+try:
+    _LIBC = ctypes.CDLL("libc.so.6")
+    _LIBC.malloc_trim  # noqa: B018  other C libraries lack it
+except (OSError, AttributeError):
+    _LIBC = None
+
 U64 = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -69,7 +76,14 @@ def string_buffers(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[offs[0] : offs[-1]], offs - offs[0]
 
 
-def blocks(data: np.ndarray, offs: np.ndarray, size: int = 1 << 21) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def give_back() -> None:
+    """Return freed memory to the system: a worker lives on, idle, beside those of later stages."""
+    pa.default_memory_pool().release_unused()
+    if _LIBC is not None:
+        _LIBC.malloc_trim(0)
+
+
+def blocks(data: np.ndarray, offs: np.ndarray, size: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Cut a batch between texts into runs of about ``size`` bytes: (first, last, bytes, offsets)."""
     first, n = 0, len(offs) - 1
     while first < n:
@@ -77,6 +91,7 @@ def blocks(data: np.ndarray, offs: np.ndarray, size: int = 1 << 21) -> Iterator[
         last = min(n, max(last, first + 1))
         yield first, last, data[offs[first] : offs[last]], offs[first : last + 1] - offs[first]
         first = last
+    give_back()
 
 
 def word_bounds(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

@@ -20,7 +20,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 from .merge_rounds import MergeTable, merge_words
-from .wordhash import SEPARATOR, ragged, string_buffers
+from .wordhash import SEPARATOR, give_back, ragged, string_buffers
 
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
 LONGEST_WORD = 200
@@ -155,7 +155,7 @@ def word_ids(path: str) -> WordIds:
     return _loaded[path]
 
 
-def text_blocks(texts: pa.Array, size: int = 1 << 23):
+def text_blocks(texts: pa.Array, size: int = 1 << 22):
     """(first, last) of runs of whole texts of about ``size`` bytes."""
     lengths = pc.binary_length(texts).fill_null(0).to_numpy(zero_copy_only=False)
     ends = np.cumsum(lengths, dtype=np.int64)
@@ -165,3 +165,4 @@ def text_blocks(texts: pa.Array, size: int = 1 << 23):
         last = max(first + 1, int(np.searchsorted(ends, base + size, side="right")))
         yield first, min(last, n)
         first = last
+    give_back()
