@@ -46,8 +46,3 @@ class Scratch:
             for status in fs.listStatus(top):
                 if status.getPath().getName().endswith(f"-{name}"):
                     fs.delete(status.getPath(), True)
-
-
-def column_names(df: DataFrame, wanted: tuple[str, ...]) -> DataFrame:
-    """Only the columns an operator needs, so extra ones can never clash with its own."""
-    return df.select(*wanted)
