@@ -53,7 +53,7 @@ _powers: tuple[np.ndarray, np.ndarray] = (np.ones(1, U64), np.ones(1, U64))
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     global _powers
     if len(_powers[0]) < n:
-        size = max(n, 1 << 21)
+        size = max(n, (1 << 20) + 1)
         up, down = np.full(size, _BASE, U64), np.full(size, _INVERSE, U64)
         up[0] = down[0] = 1
         _powers = (np.cumprod(up), np.cumprod(down))

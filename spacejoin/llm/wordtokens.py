@@ -73,6 +73,8 @@ class WordIds:
         merged = np.array([vocab[a + b] for a, b in pairs], np.int32)
         self.merges = (left, right, merged)
         self.table = MergeTable(left, right, np.arange(len(pairs), dtype=np.int32), merged)
+        del model, vocab, pairs
+        give_back()
 
     def library_ids(self, texts: list[str]) -> list[list[int]]:
         out = []
@@ -155,7 +157,7 @@ def word_ids(path: str) -> WordIds:
     return _loaded[path]
 
 
-def text_blocks(texts: pa.Array, size: int = 1 << 22):
+def text_blocks(texts: pa.Array, size: int = 1 << 21):
     """(first, last) of runs of whole texts of about ``size`` bytes."""
     lengths = pc.binary_length(texts).fill_null(0).to_numpy(zero_copy_only=False)
     ends = np.cumsum(lengths, dtype=np.int64)
