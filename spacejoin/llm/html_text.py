@@ -10,7 +10,8 @@ density at its first line. A *surge point* is where the density rises above the
 threshold after a gap, a *dive point* where it falls to nothing; text between a
 surge and the next dive is main text. Where the page names its article, the lines
 inside count as at least as long as the threshold, so short paragraphs of it
-stay, and lines outside count only if they are dense by themselves.
+stay. Lines outside have their own length and get no density from the article's:
+they stay where they are dense by themselves.
 
 Defined results: a null or empty page, and one without dense lines, gives the
 empty text. Unclosed and stray tags are fine. Extra columns are ignored.
@@ -166,9 +167,9 @@ def main_text(page: str | None, spec: LineBlockSpec = LineBlockSpec()) -> str:
     found = lines(page or "")
     if not found:
         return ""
-    named = any(x.article for x in found)
-    sizes = [max(len(x.text), spec.threshold) if x.article and x.text else 0 if named else len(x.text) for x in found]
-    keep = dense(np.array(sizes, np.int64), spec)
+    inside = [max(len(x.text), spec.threshold) if x.article and x.text else 0 for x in found]
+    outside = [0 if x.article else len(x.text) for x in found]
+    keep = dense(np.array(inside, np.int64), spec) | dense(np.array(outside, np.int64), spec)
     return "\n\n".join(x.text for x, k in zip(found, keep, strict=True) if k)
 
 

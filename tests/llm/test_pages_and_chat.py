@@ -27,6 +27,17 @@ def test_without_article_the_dense_block_wins():
     assert main_text(html) == f"{(LONG * 3).strip()}\n\nx < y é"
 
 
+def test_dense_text_outside_the_article_stays():
+    card = "<article><h2>Other story</h2><p>Read on.</p></article>"
+    body = f"<div><p>{LONG}</p><p>Short one.</p><p>{LONG * 2}</p></div>"
+    want = [LONG.strip(), "Short one.", (LONG * 2).strip()]
+    teaser = ["Other story", "Read on."]
+    assert main_text(page(f"{body}{card}")).split("\n\n") == want + teaser
+    assert main_text(page(f"{card}{body}")).split("\n\n") == teaser + want
+    # the article lends a short line beside it no density
+    assert main_text(page(f"<div>Top</div><article><p>{LONG}</p></article><div>End</div>")) == LONG.strip()
+
+
 def test_odd_pages(spark):
     rows = [(1, "u", None), (2, "u", ""), (3, None, "<p>"), (4, "u", "<article><p>" + "w " * 50_000), (5, "u", "a < b & c <"), (6, "u", "<div class='ad'><p>x")]
     pages = spark.createDataFrame([(*r, 1) for r in rows], "page_id long, url string, html string, text int")
