@@ -94,11 +94,9 @@ class Measures:
         starts.sort()
         ends.sort()
         owner = np.searchsorted(self.offs, starts, side="right") - 1
-        # empty texts share an offset with the next one; a break at the end of a text belongs to that text
-        at_end = np.isin(starts, breaks + 1) & np.isin(starts, self.offs)
-        order_safe = ~at_end
+        # empty texts, and what follows a break at the end of a text, share an offset with the next text: no words, no line
         words = np.concatenate([[0], np.cumsum(~SEPARATOR[self.data])])
-        full = order_safe & (words[np.maximum(ends, starts)] > words[starts])
+        full = words[np.maximum(ends, starts)] > words[starts]
         starts, ends, owner = starts[full], ends[full], owner[full]
         keys = mix64(word_hashes(self.data, starts, ends) ^ mix64(owner.astype(U64) + U64(0xABCD)))
         order = np.argsort(keys, kind="stable")

@@ -10,6 +10,7 @@ import pyarrow as pa
 import pytest
 
 from spacejoin.llm import packing, prefix_counts, progressive_jpeg, quality, secrets, sentencepieces
+from spacejoin.llm.wordhash import string_buffers
 from spacejoin.llm.wordtokens import DEFAULT_TOKENIZER, tokenizer_path
 
 from .helpers import frame, odd_rows, prose, words
@@ -127,6 +128,17 @@ def test_quality(spark):
     assert {r["doc_id"] for r in quality.keep_good(frame(spark, rows)).collect()} == {i for i, r in got.items() if r["kept"]}
 
 
+def test_lines_of_neighbours_that_end_in_line_feeds():
+    texts = ["a\n", "b\nb", "", "\n", "", "", "c\nc\n", "c\nd\nc", "\n\n", "e\ne\ne\n", "", ""]
+    want = []
+    for t in texts:
+        full = [x for x in t.split("\n") if x]
+        again = [x for i, x in enumerate(full) if x in full[:i]]
+        want.append((len(again), sum(map(len, again))))
+    counts, chars = quality.Measures(*string_buffers(pa.array(texts))).lines()
+    assert list(zip(counts.tolist(), chars.tolist(), strict=True)) == want
+
+
 def test_quality_keeps_labelled_good_documents(spark, small):
     got = quality.measure(spark.read.parquet(f"{small}/documents.parquet"))
     labels = spark.read.parquet(f"{small}/labels.parquet")
