@@ -57,6 +57,7 @@ add_join("rqj_doc16_lp3", V.DOC16, 5e-3, p=3.0, policy=_3_0)
 add_join("rqj_doc16_sample10", V.DOC16_10, 1e-2, policy=_3_0)
 add_join("rqj_emb4", EMB4, 0.05)
 add_join("rqj_emb8", V.emb(8), 0.1, policy=SplitPolicy.lines(2))
+add_join("rqj_line4", V.LINE4, 0.0199)
 add_join("rqj_line4_sample10", V.LINE4_10, 0.0199)
 add_join("rqj_u10", V.u10(), 0.1, policy=SplitPolicy.both(4, 0), mode="unit")
 add_join("rqj_evt3", V.EVT3, (1 / 6, 1.0, 0.5))
@@ -152,12 +153,12 @@ def _level_files(r, s, spec: JoinSpec) -> DataFrame:
 
 
 add_join("lfj_files_doc16", V.DOC16, 1e-3, join=_level_files)
-add_join("zcj_doc16", V.DOC16_10, 1e-2, join=api.z_cover_join)
+add_join("zcj_doc16", V.DOC16, 1e-2, join=api.z_cover_join)
 add_join("zcj_emb4", EMB4, 0.05, join=api.z_cover_join)
 add_join("nlj_doc16", V.DOC16, 1e-3, join=api.nested_loop_join)
 add_join("nlj_cust_supp", V.CUST1, 5.0, other=V.SUPP1, join=api.nested_loop_join)
 add_join("ghj_doc16", V.DOC16, 1e-3, join=partial(api.grid_hash_join, axes=3))
-add_join("ghj_line4", V.LINE4_10, 0.0199, join=partial(api.grid_hash_join, axes=2))
+add_join("ghj_line4", V.LINE4, 0.0199, join=partial(api.grid_hash_join, axes=2))
 add_join("band_events", V.EVT2, (600.0, 1.0), join=api.band_join)
 
 for _name, _options in {
@@ -183,8 +184,7 @@ def _unit_emb(d: int) -> View:
     return View(e.table, e.id, half(e.axes), "true", half(e.duck_axes))
 
 
-UNIT4, U10 = _unit_emb(4), V.u10()
-LINE4 = V.LINE4_10
+UNIT4, U10, LINE4 = _unit_emb(4), V.u10(), V.LINE4
 
 
 def _unit_spec(view: View, eps: float, bits: int, k: int = 0, msl: int | None = None) -> JoinSpec:
@@ -476,7 +476,7 @@ add("bounds_all", _bounds_all, " UNION ALL ".join(
 
 
 def _dirty(spark, sf_dir) -> DataFrame:
-    v = EMB4.vectors(spark, sf_dir).filter("id < 5")
+    v = EMB4.vectors(spark, sf_dir)
     bad = v.select(
         F.col("id"),
         F.expr(

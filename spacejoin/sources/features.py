@@ -70,6 +70,7 @@ _LINE_AXES = (
     "l_discount / cast(0.1 as double)",
     "l_tax / cast(0.08 as double)",
 )
+LINE4 = View("lineitem", _LINE_ID, tuple(_LINE_AXES))
 LINE4_10 = View("lineitem", _LINE_ID, tuple(_LINE_AXES), "l_orderkey % 10 = 0")
 
 

@@ -40,6 +40,20 @@ def test_query_equals_sql(spark, small, duck, name):
     assert _plain(got) == _plain(want)
 
 
+@pytest.mark.parametrize("name", ["rqj_line4", "zcj_doc16", "codes_mincover_line4", "fragments_line4_k2_msl0", "bounds_all", "rejects_dirty"])
+def test_whole_table_query_equals_sql(spark, small, duck, name):
+    test_query_equals_sql(spark, small, duck, name)
+
+
+def test_queries_read_whole_tables(spark, small, duck):
+    import __spark_entry__ as entry
+
+    lines = duck.execute("SELECT count(*) FROM lineitem").fetchone()[0]
+    assert entry.queries()["codes_mincover_line4"](spark, small).count() == lines
+    for name in ("rqj_line4", "ghj_line4", "zcj_doc16", "fragments_line4_k2_msl0", "bounds_all"):
+        assert "% 10" not in entry.oracle_sql()[name]
+
+
 def test_entry_and_names(spark):
     import __spark_entry__ as entry
 
