@@ -198,6 +198,7 @@ def likely_pairs(
     size: np.ndarray,
     sig: np.ndarray,
     band: np.ndarray,
+    keys: np.ndarray,
     spec: NearDedupSpec,
     best: bool = False,
 ) -> tuple[np.ndarray, np.ndarray]:
@@ -205,8 +206,9 @@ def likely_pairs(
 
     Rows come grouped by cell. All cells of one length are compared together.
     In a cell of two chunks only pairs across the chunks count. A pair counts in
-    the first of the bands it shares only, or with ``best`` in all of them, where
-    every row keeps one partner, the one it agrees with most.
+    the first of the bands it shares only, by the keys of the buckets, as signature
+    bytes may agree by chance; or with ``best`` in all of them, where every row
+    keeps one partner, the one it agrees with most.
     """
     if len(cell) == 0:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
@@ -230,8 +232,7 @@ def likely_pairs(
                 agree = same >= spec.likely
                 if not best and agree.any():
                     hit = np.flatnonzero(agree)
-                    met = equal[hit].reshape(len(hit), spec.bands, spec.rows).all(axis=2)
-                    agree[hit] = met.argmax(axis=1) == band[a[hit]]
+                    agree[hit] = (keys[a[hit]] == keys[b[hit]]).argmax(axis=1) == band[a[hit]]
                 out_a.append(a[agree])
                 out_b.append(b[agree])
                 out_n.append(same[agree])
@@ -253,9 +254,11 @@ class _Cells:
         col = lambda name: table.column(name).combine_chunks()
         num = lambda name: col(name).to_numpy(zero_copy_only=False)
         data, offs = string_buffers(col("sig"))
+        rows = len(offs) - 1
+        keys = np.zeros((rows, 0), np.int64) if best else col("bands").flatten().to_numpy(zero_copy_only=False).reshape(rows, spec.bands)
         self.table, self.ids, self.comp = table, num("cid"), num("comp")
         self.a, self.b = likely_pairs(
-            num("cell"), num("chunk"), self.comp, num("n"), data.reshape(len(offs) - 1, spec.width), num("band"), spec, best
+            num("cell"), num("chunk"), self.comp, num("n"), data.reshape(rows, spec.width), num("band"), keys, spec, best
         )
 
     def pairs(self) -> pa.RecordBatch:
@@ -408,7 +411,7 @@ def _mixed_cells(shared: DataFrame, comps: DataFrame, spec: NearDedupSpec, best:
     return rows.withColumn("at", F.explode(cells)).select("at.cell", "at.chunk", "band", "cid", "comp")
 
 
-_CELL = "cell long, chunk long, band int, cid long, comp long, n long, sig binary"
+_CELL = "cell long, chunk long, band int, cid long, comp long, n long, sig binary, bands array<long>"
 
 
 def _in_cells(rows: DataFrame) -> DataFrame:
@@ -427,10 +430,10 @@ def _last_links(docs: DataFrame, shared: DataFrame, comps: DataFrame, sigs: Data
     Pairs are never written out: a cell's rows meet their full sets and the cell
     is checked where it lies.
     """
-    rows = _mixed_cells(shared, comps, spec, False).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig")
+    rows = _mixed_cells(shared, comps, spec, False).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "bands")
     rows = tmp.save(_in_cells(rows).mapInArrow(lambda it: _cell_batches(it, spec, "rows"), _CELL), "doubtful")
     sets = _sets_of(docs, rows.select("cid"), "cid", spec).withColumnRenamed("id", "cid")
-    full = rows.join(sets, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "members")
+    full = rows.join(sets, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "bands", "members")
     return _in_cells(full).mapInArrow(lambda it: _cell_batches(it, spec, "links"), "a long, b long").distinct()
 
 
@@ -451,7 +454,7 @@ def near_duplicates(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> D
     buckets = banded.groupBy("key").agg(F.min("cid").alias("lead"), F.count(F.lit(1)).alias("held")).filter("held > 1")
     shared = tmp.save(banded.join(buckets.select("key", "lead"), "key"), "shared")
     busy = shared.select("cid").distinct()
-    sigs = tmp.save(reps.select(F.col("doc_id").alias("cid"), "n", "sig").join(busy, "cid", "left_semi"), "sigs")
+    sigs = tmp.save(reps.select(F.col("doc_id").alias("cid"), "n", "sig", "bands").join(busy, "cid", "left_semi"), "sigs")
 
     # one check per document: against the smallest of the documents it meets anywhere
     sizes = sigs.select("cid", "n")

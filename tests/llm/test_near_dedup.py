@@ -86,6 +86,16 @@ def test_signatures_estimate_similarity():
     assert sorted((one >> np.uint64(32)).tolist()) == list(range(128))
 
 
+def test_pair_counts_in_the_first_band_whose_key_it_shares():
+    # signature bytes agree everywhere, but by chance in the bands before the third
+    spec = N.NearDedupSpec()
+    zero, sig = np.zeros(2, np.int64), np.zeros((2, spec.width), np.uint8)
+    keys = np.stack([np.arange(spec.bands), np.arange(spec.bands)])
+    keys[1, :2] = -1
+    found = [len(N.likely_pairs(zero, zero - 1, np.arange(2), zero + 9, sig, zero + band, keys, spec)[0]) for band in range(4)]
+    assert found == [0, 0, 1, 0]
+
+
 def test_union_find_and_star_rounds(spark):
     rng = np.random.default_rng(1)
     u, v = rng.integers(0, 300, 200), rng.integers(0, 300, 200)
