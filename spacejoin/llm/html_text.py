@@ -4,6 +4,9 @@ Markup is stripped to lines: a block element ends a line, white space inside one
 becomes one space, character references are decoded. Scripts, styles, forms and
 elements that are menus, headers, footers, sidebars, notices, adverts or comments
 by their tag, role, class or id leave an empty line, so the page keeps its shape.
+A class or id that only has such a word as a part, or a word of two meanings, is a
+hint: a block with it goes if its text is short or mostly links, and outside an
+article also if it holds less than half of the page's text and no article.
 
 Over the line lengths a window of ``window`` lines slides, and its sum is the
 density at its first line. A *surge point* is where the density rises above the
@@ -38,12 +41,12 @@ class LineBlockSpec:
 
 # fixed values: elements by what they do to the text around them
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-_RAW = frozenset("script style textarea title xmp noembed noframes iframe template svg math".split())
+_RAW = frozenset("script style textarea title xmp noembed noframes iframe template svg annotation annotation-xml".split())
 _GONE = frozenset(
-    "nav header footer aside form button select option menu dialog noscript head figure object applet canvas audio video".split()
+    "nav header footer aside form button select option menu dialog noscript head object applet canvas audio video".split()
 )
 _BLOCK = frozenset(
-    "address article blockquote body caption center dd details div dl dt fieldset figcaption h1 h2 h3 h4 h5 h6 hr html "
+    "address article blockquote body caption center dd details div dl dt fieldset figcaption figure h1 h2 h3 h4 h5 h6 hr html "
     "legend li main ol p pre section summary table tbody td tfoot th thead tr ul".split()
 )
 _ARTICLE = frozenset("article main".split())
@@ -55,6 +58,12 @@ _BAD_NAME = re.compile(
     r"(?:$|[\s_-])",
     re.I,
 )
+# a class or id that is one of these names the element; as a part of one, or any other word of _BAD_NAME, it is a hint
+_SURE_NAME = re.compile(
+    r"(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|nav\w*|menu\w*|breadcrumbs?|footer|side-?bar\w*|aside|comments?|disqus\w*|repl(?:y|ies)|"
+    r"cookies?|consent|gdpr|pop-?up|modal|overlay|newsletter|subscribe|signup|login|pagination|pager|toolbar)",
+    re.I,
+)
 _TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|$)", re.S)
 _ATTRIBUTE = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 _SPACE = re.compile(r"\s+")
@@ -64,9 +73,12 @@ _SPACE = re.compile(r"\s+")
 class Line:
     text: str
     article: bool
+    linked: int = 0
 
 
-def _unwanted(tag: str, attributes: str, inside_article: bool) -> bool:
+def _unwanted(tag: str, attributes: str, inside_article: bool) -> bool | None:
+    """None: its class or id hints at boilerplate, so its text decides."""
+    hint = False
     if tag in _GONE:
         return not (tag == "header" and inside_article)
     if not attributes or attributes.isspace():
@@ -80,24 +92,43 @@ def _unwanted(tag: str, attributes: str, inside_article: bool) -> bool:
             return True
         if name == "role" and value.lower() in _BAD_ROLES:
             return True
-        if name in ("class", "id") and tag not in ("html", "body", "article", "main") and _BAD_NAME.search(value):
-            return True
-    return False
-
-
-def lines(page: str) -> list[Line]:
+        if name in ("class", "id") and tag not in ("html", "body", "article", "main", "h1", "h2", "h3", "h4", "h5", "h6"):
+            if any(_SURE_NAME.fullmatch(x) for x in value.split()):
+                return True
+            hint = hint or bool(_BAD_NAME.search(value))
+    return None if hint else False
+
+
+def _judge(out: list[Line], hinted: list[tuple[int, int, bool]], least: int) -> None:
+    """Empty the lines of hinted elements (first line, last, inside an article) that hold little or mostly links."""
+    for a, b, inside in hinted:
+        size = sum(len(x.text) for x in out[a:b])
+        own = size - sum(x.linked for x in out[a:b])
+        kept = own >= least and 2 * own >= size
+        if kept and not inside and not any(x.article for x in out[a:b]):
+            kept = 2 * own >= sum(len(x.text) - x.linked for x in out)
+        if not kept:
+            out[a:b] = [Line("", False)] * (b - a)
+
+
+def lines(page: str, least: int = LineBlockSpec.threshold) -> list[Line]:
     """Lines of a page in order; what is left out stands as an empty line."""
     out: list[Line] = []
     text: list[str] = []
     article = 0
     skipped: list[str] = []  # open elements inside one that is left out, that one first
+    opened: list[list] = []  # hinted elements that are open: tag, depth of that tag, first line, inside an article
+    hinted: list[tuple[int, int, bool]] = []
+    link, linked = False, 0
     at = 0
 
     def close() -> None:
+        nonlocal linked
         joined = _SPACE.sub(" ", "".join(text)).strip()
         text.clear()
         if joined:
-            out.append(Line(joined, article > 0))
+            out.append(Line(joined, article > 0, min(linked, len(joined))))
+        linked = 0
 
     def gap() -> None:
         close()
@@ -107,6 +138,7 @@ def lines(page: str) -> list[Line]:
         m = _TOKEN.search(page, at)
         if not skipped:
             text.append(html.unescape(page[at : m.start() if m else len(page)]))
+            linked += len(text[-1]) if link else 0
         if not m:
             break
         at = m.end()
@@ -115,8 +147,12 @@ def lines(page: str) -> list[Line]:
         closing, tag = bool(m.group(1)), m.group(2).lower()
         if not closing and tag in _RAW:
             end = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
+            if not skipped and tag == "xmp":
+                close()
+                text.append(page[at : end.start() if end else len(page)])
+                close()
             at = end.end() if end else len(page)
-            if not skipped and tag not in ("svg", "math"):
+            if not skipped and tag not in ("svg", "annotation", "annotation-xml", "xmp"):
                 gap()
             continue
         if skipped:
@@ -127,13 +163,23 @@ def lines(page: str) -> list[Line]:
             elif tag not in _VOID and tag not in ("p", "li", "option", "dt", "dd", "tr", "td", "th", "b", "i"):
                 skipped.append(tag)
             continue
+        if tag == "a":
+            link = not closing
+        unwanted = not closing and _unwanted(tag, m.group(3), article > 0)
+        if opened and tag not in _VOID and not unwanted:
+            for x in opened:
+                x[1] += (-1 if closing else 1) if x[0] == tag else 0
+            while any(x[1] == 0 for x in opened):
+                close()
+                _, _, a, inside = opened.pop()
+                hinted.append((a, len(out), inside))
         if closing:
             if tag in _BLOCK:
                 close()
             if tag in _ARTICLE and article:
                 article -= 1
                 out.append(Line("", False))
-        elif _unwanted(tag, m.group(3), article > 0):
+        elif unwanted:
             gap()
             if tag not in _VOID and not m.group(3).endswith("/"):
                 skipped.append(tag)
@@ -141,9 +187,13 @@ def lines(page: str) -> list[Line]:
             text.append(" ")
         elif tag in _BLOCK:
             close()
+            if unwanted is None:
+                opened.append([tag, 1, len(out), article > 0])
             if tag in _ARTICLE:
                 article += 1
     close()
+    hinted += [(a, len(out), inside) for _, _, a, inside in reversed(opened)]
+    _judge(out, hinted, least)
     return out
 
 
@@ -164,7 +214,7 @@ def dense(lengths: np.ndarray, spec: LineBlockSpec) -> np.ndarray:
 
 
 def main_text(page: str | None, spec: LineBlockSpec = LineBlockSpec()) -> str:
-    found = lines(page or "")
+    found = lines(page or "", spec.threshold)
     if not found:
         return ""
     inside = [max(len(x.text), spec.threshold) if x.article and x.text else 0 for x in found]

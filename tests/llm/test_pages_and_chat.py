@@ -38,6 +38,21 @@ def test_dense_text_outside_the_article_stays():
     assert main_text(page(f"<div>Top</div><article><p>{LONG}</p></article><div>End</div>")) == LONG.strip()
 
 
+def test_figures_formulas_and_hinted_blocks_stay():
+    kept = [
+        f"<figure><pre>{LONG}</pre><figcaption>Caption</figcaption></figure>",
+        f"<p>{LONG}<math><mi>x</mi><mo>=</mo><mn>2</mn></math></p>",
+        f"<section id='discussion'><h2>Discussion</h2><p>{LONG}</p></section>",
+        "<xmp>a < b</xmp>",
+    ]
+    want = [LONG.strip(), "Caption", f"{LONG}x=2", "Discussion", LONG.strip(), "a < b"]
+    share = "<div class='share-buttons'><a href='#'>" + "Send this to all your friends. " * 3 + "</a></div>"
+    article = f"<article>{''.join(kept)}{share}</article>"
+    assert main_text(page(article)).split("\n\n") == want
+    assert main_text(page(f"<div class='post category-legal'>{article}</div>")).split("\n\n") == want
+    assert main_text(page(f"<div class='tag-social'><p>{LONG}</p></div>")) == LONG.strip()
+
+
 def test_odd_pages(spark):
     rows = [(1, "u", None), (2, "u", ""), (3, None, "<p>"), (4, "u", "<article><p>" + "w " * 50_000), (5, "u", "a < b & c <"), (6, "u", "<div class='ad'><p>x")]
     pages = spark.createDataFrame([(*r, 1) for r in rows], "page_id long, url string, html string, text int")
