@@ -2,9 +2,9 @@
 
 Plan (each arrow is one exchange):
 
-1. scan -> one row per document: size and 128-bit fingerprint of its set of
-   word shingles, a SuperMinHash signature and its band keys;
-2. documents with one and the same set collapse to their smallest id;
+1. scan -> one row per document: size of its set of word shingles, digest of its
+   lower-cased words, a SuperMinHash signature and its band keys;
+2. documents with one and the same word sequence collapse to their smallest id;
 3. band keys -> smallest id of the bucket (partial aggregation, so a bucket may
    hold any share of the rows) -> star edges to it -> exact check on full sets;
 4. components of those edges; in buckets that still hold several components the
@@ -12,15 +12,21 @@ Plan (each arrow is one exchange):
    pair of different components that is likely enough is checked exactly as well;
 5. components of all confirmed links.
 
+Hashes only name candidates: a link is made by comparing the words themselves
+(``exact_sets``), or by the digest of a whole sequence of words.
+
 Nothing but the number of changed labels of a round reaches the driver.
 
 Defined results: null or word-less texts have an empty set, link with nothing
 and are kept. A null id gets no component and is kept. Rows that repeat an id
-are separate rows with the same component. Extra columns are ignored.
+stand for one node, linked by whatever any of them links with; each is a row of
+the result. An empty table gives no rows. Extra columns are ignored by
+``near_duplicates`` and kept by ``keep_one_per_group``.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -30,9 +36,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import connected_components
-from .idfilter import mark, maybe, surely_not
+from .groups import beside_leader, hot_keys, join_by, with_first
+from .idfilter import columns_of, fresh, mark, maybe, surely_not
 from .scratch import Scratch
-from .wordhash import U64, blocks, mix64, ngram_hashes, ragged, string_buffers, word_bounds, word_hashes
+from .wordhash import LOWER, U64, blocks, equal_grams, exact_words, grouped, mix64, ngram_hashes, ragged, string_buffers, word_bounds
 
 _GOLDEN = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
@@ -44,15 +51,15 @@ class NearDedupSpec:
 
     With 32 bands of 4 rows a pair of similarity 0.75 shares no band with
     probability 5e-6; ``likely`` of the 128 signature entries must agree before
-    an exact check is spent on a pair inside a mixed bucket (four standard
-    deviations below the threshold).
+    an exact check is spent on a pair inside a mixed bucket (70: more than five
+    standard deviations below the threshold; 0 checks every pair that shares a band).
     """
 
     words: int = 5
     percent: int = 75
     bands: int = 32
     rows: int = 4
-    likely: int = 77
+    likely: int = 70
     block: int = 256
 
     @property
@@ -63,28 +70,88 @@ class NearDedupSpec:
 # --- kernels ---------------------------------------------------------------
 
 
-def shingle_sets(data: np.ndarray, offs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct shingles of each text, sorted: (flat hashes, offsets). Texts under k words give one shingle."""
+def _spans(first: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(shingles of each text before repetitions go, their offsets, first word of each shingle)."""
+    n_words = np.diff(first)
+    count = np.where(n_words >= k, n_words - k + 1, (n_words > 0).astype(np.int64))
+    return count, np.concatenate([[0], np.cumsum(count)]), ragged(first[:-1], count)
+
+
+def shingle_sets(data: np.ndarray, offs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct shingles of each text: (flat sorted hashes, offsets, exact sizes). Texts under k words give one shingle."""
+    data = LOWER[data]
     starts, ends, first = word_bounds(data, offs)
-    hashes = word_hashes(data, starts, ends, fold_case=True)
+    words, hashes = exact_words(data, starts, ends)
     n_words = np.diff(first)
-    n_shingles = np.where(n_words >= k, n_words - k + 1, (n_words > 0).astype(np.int64))
-    bounds = np.concatenate([[0], np.cumsum(n_shingles)])
+    count, bounds, at = _spans(first, k)
     flat = np.zeros(bounds[-1], U64)
     long = np.flatnonzero(n_words >= k)
     if len(long):
-        grams = ngram_hashes(hashes, k)
-        flat[ragged(bounds[long], n_shingles[long])] = grams[ragged(first[long], n_shingles[long])]
+        flat[ragged(bounds[long], count[long])] = ngram_hashes(hashes, k)[ragged(first[long], count[long])]
     for i in np.flatnonzero((n_words > 0) & (n_words < k)):
         m = int(n_words[i])
         flat[bounds[i]] = ngram_hashes(hashes[first[i] : first[i] + m], m, seed=k - m)[0]
-    for i in np.flatnonzero(n_shingles > 1):
-        flat[bounds[i] : bounds[i + 1]].sort()
+    for i in np.flatnonzero(count > 1):
+        order = np.argsort(flat[bounds[i] : bounds[i + 1]])
+        flat[bounds[i] : bounds[i + 1]] = flat[bounds[i] : bounds[i + 1]][order]
+        at[bounds[i] : bounds[i + 1]] = at[bounds[i] : bounds[i + 1]][order]
     new = np.ones(len(flat), bool)
     new[1:] = flat[1:] != flat[:-1]
-    new[bounds[:-1][n_shingles > 0]] = True
+    new[bounds[:-1][count > 0]] = True
     kept = np.concatenate([[0], np.cumsum(new)])
-    return flat[new], kept[bounds]
+    size = np.diff(kept[bounds])
+    again = np.flatnonzero(~new)
+    chance = again[~equal_grams(words, at[again], at[again - 1], k)]  # different shingles, one hash
+    for i in np.unique(np.searchsorted(bounds, chance, side="right") - 1):
+        mine = words[first[i] : first[i + 1]].tolist()
+        size[i] = len(set(zip(*(mine[j:] for j in range(k)))))
+    return flat[new], kept[bounds], size
+
+
+def exact_sets(data: np.ndarray, offs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct shingles of each text as exact numbers, sorted: equal numbers, equal words, within these texts."""
+    data = LOWER[data]
+    starts, ends, first = word_bounds(data, offs)
+    words, _ = exact_words(data, starts, ends)
+    count, bounds, at = _spans(first, k)
+    # words of a shingle, those of short texts filled up with a number no word has
+    size = np.repeat(np.minimum(np.diff(first), k), count)
+    padded = np.concatenate([words.astype(np.int64) + 1, np.zeros(k, np.int64)])
+    columns = [np.where(size > j, padded[at + j], 0) for j in range(k)]
+
+    def keys(seed: int) -> np.ndarray:
+        out = np.full(len(at), seed, U64)
+        for c in columns:
+            out = mix64(out * U64(0xD1342543DE82EF95) + c.astype(U64))
+        return out
+
+    def equal(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        same = np.ones(len(x), bool)
+        for c in columns:
+            same &= c[x] == c[y]
+        return same
+
+    order, again = grouped(keys, equal)
+    number = np.zeros(len(at), np.int64)
+    number[order[1:]] = np.cumsum(~again)
+    owner = np.repeat(np.arange(len(count)), count)
+    order = np.lexsort((number, owner))
+    number, owner = number[order], owner[order]
+    new = np.ones(len(at), bool)
+    new[1:] = (number[1:] != number[:-1]) | (owner[1:] != owner[:-1])
+    return number[new], np.concatenate([[0], np.cumsum(new)])[bounds]
+
+
+def common(numbers: np.ndarray, bounds: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Size of the intersection of sets x[i] and y[i]. Sets are sorted; those of ``y`` are looked up in those of ``x``."""
+    size = np.diff(bounds)
+    heads, which = np.unique(x, return_inverse=True)
+    keys = (np.repeat(np.arange(len(heads)), size[heads]) << 32) + numbers[ragged(bounds[heads], size[heads])]
+    if len(keys) == 0:
+        return np.zeros(len(x), np.int64)
+    want = (np.repeat(which, size[y]) << 32) + numbers[ragged(bounds[y], size[y])]
+    found = keys[np.minimum(np.searchsorted(keys, want), len(keys) - 1)] == want
+    return np.diff(np.concatenate([[0], np.cumsum(found)])[np.concatenate([[0], np.cumsum(size[y])])])
 
 
 def superminhash(sets: np.ndarray, bounds: np.ndarray, m: int) -> np.ndarray:
@@ -131,12 +198,11 @@ def _sketch_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec) -> I
     for batch in batches:
         data, offs = string_buffers(batch.column(1))
         for a, b, part, cut in blocks(data, offs):
-            sets, bounds = shingle_sets(part, cut, spec.words)
-            size = np.diff(bounds)
+            sets, bounds, size = shingle_sets(part, cut, spec.words)
             some = np.flatnonzero(size)
-            lo = np.concatenate([[U64(0)], np.cumsum(mix64(sets + U64(11)))])
-            hi = np.concatenate([[U64(0)], np.cumsum(mix64(sets ^ U64(0x5851F42D4C957F2D)))])
-            compact = np.concatenate([[0], np.cumsum(size[some])])
+            low = LOWER[part].tobytes()
+            shas = [hashlib.sha256(b" ".join(low[i:j].split())).digest() for i, j in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
+            compact = np.concatenate([[0], np.cumsum(np.diff(bounds)[some])])
             pieces_keys, pieces_sig = [], []
             for i, j in _set_runs(compact):
                 sig = superminhash(sets[compact[i] : compact[j]], compact[i : j + 1] - compact[i], spec.width)
@@ -152,8 +218,7 @@ def _sketch_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec) -> I
                 [
                     batch.column(0).slice(a, n),
                     pa.array(size.astype(np.int64)),
-                    pa.array((lo[bounds[1:]] - lo[bounds[:-1]]).view(np.int64)),
-                    pa.array((hi[bounds[1:]] - hi[bounds[:-1]]).view(np.int64)),
+                    pa.array(shas, pa.binary()),
                     pa.ListArray.from_arrays(
                         pa.array((edges * spec.bands).astype(np.int32)), pa.array(keys.reshape(-1).view(np.int64))
                     ),
@@ -163,7 +228,7 @@ def _sketch_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec) -> I
                         [None, pa.py_buffer((edges * spec.width).astype(np.int32)), pa.py_buffer(sigs.reshape(-1))],
                     ),
                 ],
-                names=["doc_id", "n", "fa", "fb", "bands", "sig"],
+                names=["doc_id", "n", "sha", "bands", "sig"],
             )
 
 
@@ -177,18 +242,36 @@ def _set_runs(bounds: np.ndarray, limit: int = 1 << 16) -> Iterator[tuple[int, i
         i = j
 
 
-def _set_batches(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+def _link_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec) -> Iterator[pa.RecordBatch]:
+    """Rows of ``beside_leader`` in, linked pairs (leader, member) out. A leader's texts are kept for the rows that follow."""
+    held: list[bytes] = []
+    group: tuple[int, int] | None = None
     for batch in batches:
-        data, offs = string_buffers(batch.column(1))
-        for a, b, part, cut in blocks(data, offs):
-            sets, bounds = shingle_sets(part, cut, k)
-            yield pa.RecordBatch.from_arrays(
-                [
-                    batch.column(0).slice(a, b - a),
-                    pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(sets.view(np.int64))),
-                ],
-                names=["id", "members"],
-            )
+        lead, salt, role, ids = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(4))
+        data, offs = string_buffers(batch.column(4))
+        for i, j, part, cut in blocks(data, offs):
+            if group != (lead[i], salt[i]):
+                held = []
+            m = len(held)
+            before = np.concatenate([[0], np.cumsum([len(x) for x in held])]).astype(np.int64)
+            text = np.concatenate([np.frombuffer(b"".join(held), np.uint8), part])
+            numbers, bounds = exact_sets(text, np.concatenate([before, cut[1:] + before[-1]]), spec.words)
+            # rows of this block, with the leader's texts of an earlier block in front
+            part_of = np.concatenate([[True], (lead[i + 1 : j] != lead[i : j - 1]) | (salt[i + 1 : j] != salt[i : j - 1])])
+            part_of = np.concatenate([np.zeros(m, np.int64), np.cumsum(part_of) - 1])
+            is_lead = np.concatenate([np.ones(m, bool), role[i:j] == 0])
+            leads, members = np.flatnonzero(is_lead), np.flatnonzero(~is_lead)
+            lo, hi = np.searchsorted(part_of[leads], part_of[members]), np.searchsorted(part_of[leads], part_of[members], side="right")
+            x, y = leads[ragged(lo, hi - lo)], np.repeat(members, hi - lo)
+            size = np.diff(bounds)
+            both = common(numbers, bounds, x, y)
+            y = y[(100 * both >= spec.percent * (size[x] + size[y] - both)) & (both > 0)] - m + i
+            yield pa.RecordBatch.from_arrays([pa.array(lead[y], pa.int64()), pa.array(ids[y], pa.int64())], names=["a", "b"])
+            group = (lead[j - 1], salt[j - 1])
+            raw = part.tobytes()
+            last = part_of[-1]
+            mine = [k for k in leads.tolist() if part_of[k] == last]
+            held = [held[k] if k < m else raw[cut[k - m] : cut[k - m + 1]] for k in mine]
 
 
 def likely_pairs(
@@ -262,8 +345,9 @@ class _Cells:
         )
 
     def pairs(self) -> pa.RecordBatch:
-        x, y = self.ids[self.a], self.ids[self.b]
-        pairs = np.unique(np.stack([np.minimum(x, y), np.maximum(x, y)], axis=1), axis=0)
+        """Every row (b) with the partner it keeps (a), which may be that of many."""
+        x, y = self.ids[self.b], self.ids[self.a]
+        pairs = np.unique(np.stack([x, y], axis=1), axis=0)
         return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
 
     def rows(self) -> pa.Table:
@@ -271,10 +355,8 @@ class _Cells:
         return self.table.take(pa.array(np.unique(np.concatenate([self.a, self.b]))))
 
     def links(self, spec: NearDedupSpec) -> pa.RecordBatch:
-        """Confirmed pairs, by the full sets; none where two components are joined already in this batch."""
-        lists = self.table.column("members").combine_chunks()
-        flat = lists.flatten().to_numpy(zero_copy_only=False).view(U64)
-        ends = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False))])
+        """Confirmed pairs, by the words of both texts; none where two components are joined already in this batch."""
+        flat, ends = exact_sets(*string_buffers(self.table.column("text")), spec.words)
         parent: dict[int, int] = {}
 
         def root(x: int) -> int:
@@ -320,7 +402,7 @@ def _cell_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec, what:
         table = pa.Table.from_batches([batch])
         held = table if held is None else pa.concat_tables([held, table])
         cells = held.column("cell").combine_chunks().to_numpy(zero_copy_only=False)
-        if len(cells) < 4096:
+        if len(cells) < 4096 and held.nbytes < 1 << 24:
             continue
         cut = int(np.searchsorted(cells, cells[-1], side="left"))
         if cut:
@@ -334,39 +416,27 @@ def _cell_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec, what:
 
 
 def sketch(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> DataFrame:
-    """doc_id, n (set size), fa, fb (set fingerprint), bands, sig; narrow."""
+    """doc_id, n (set size), sha (of the lower-cased words), bands, sig; narrow."""
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(
-        lambda it: _sketch_batches(it, spec), "doc_id long, n long, fa long, fb long, bands array<long>, sig binary"
+        lambda it: _sketch_batches(it, spec), "doc_id long, n long, sha binary, bands array<long>, sig binary"
     )
 
 
-def _sets_of(docs: DataFrame, ids: DataFrame, name: str, spec: NearDedupSpec) -> DataFrame:
-    """id, members (sorted hashes) of the documents named, and of a few others."""
-    texts = maybe(docs.select(F.col("doc_id").cast("long").alias("id"), "text"), "id", mark(ids, name))
-    return texts.mapInArrow(lambda it: _set_batches(it, spec.words), "id long, members array<long>")
+def _texts(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("id"), "text")
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame, spec: NearDedupSpec) -> DataFrame:
-    """Those of the pairs (a, b) that are linked, by their full sets, recomputed from the texts.
+def confirmed(docs: DataFrame, pairs: DataFrame, spec: NearDedupSpec, tmp: Scratch) -> DataFrame:
+    """Those of the pairs (a, b) that are linked, by the words of both texts.
 
-    The texts stay where they are read: only the sets of documents that a pair
-    names (and the few that share their bits) are shuffled.
+    Only texts that a pair names (and the few that share their bits) are shuffled,
+    and a leader's text goes once to each task that holds members of it.
     """
-    sets = _sets_of(docs, pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))), "id", spec)
-    left = sets.select(F.col("id").alias("a"), F.col("members").alias("ma"))
-    right = sets.select(F.col("id").alias("b"), F.col("members").alias("mb"))
-    both = F.size(F.array_intersect("ma", "mb"))
-    return (
-        pairs.join(left, "a")
-        .join(right, "b")
-        .select("a", "b", both.alias("both"), (F.size("ma") + F.size("mb") - both).alias("all"))
-        .filter(100 * F.col("both") >= spec.percent * F.col("all"))
-        .select("a", "b")
-        .distinct()
-    )
+    rows = beside_leader(_texts(docs), pairs, tmp)
+    return rows.mapInArrow(lambda it: _link_batches(it, spec), "a long, b long").distinct()
 
 
-def _mixed_cells(shared: DataFrame, comps: DataFrame, spec: NearDedupSpec, best: bool) -> DataFrame:
+def _mixed_cells(shared: DataFrame, comps: DataFrame, hot: DataFrame, spec: NearDedupSpec, best: bool) -> DataFrame:
     """cell, chunk, band, cid, comp: who is compared with whom, for buckets that hold several components.
 
     A bucket of up to ``block`` members is one cell. In a larger one only pairs
@@ -386,7 +456,7 @@ def _mixed_cells(shared: DataFrame, comps: DataFrame, spec: NearDedupSpec, best:
         .filter("parts > 1")
         .select("key", "held", F.col("top.comp").alias("main"), F.col("top.n").alias("main_n"))
     )
-    rows = placed.join(mixed, "key").selectExpr(
+    rows = join_by(placed, mixed, "key", hot, "inner").selectExpr(
         "key",
         "band",
         "cid",
@@ -418,22 +488,22 @@ def _in_cells(rows: DataFrame) -> DataFrame:
     return rows.repartition("cell").sortWithinPartitions("cell")
 
 
-def _nearest(shared: DataFrame, comps: DataFrame, sigs: DataFrame, spec: NearDedupSpec) -> DataFrame:
-    """Pairs (a, b): members of mixed buckets with the likeliest partner of another component."""
-    rows = _mixed_cells(shared, comps, spec, True).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig")
+def _nearest(shared: DataFrame, comps: DataFrame, hot: DataFrame, sigs: DataFrame, spec: NearDedupSpec) -> DataFrame:
+    """Pairs (a, b): members b of mixed buckets with the likeliest partner a of another component."""
+    rows = _mixed_cells(shared, comps, hot, spec, True).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig")
     return _in_cells(rows).mapInArrow(lambda it: _cell_batches(it, spec, "best"), "a long, b long").distinct()
 
 
-def _last_links(docs: DataFrame, shared: DataFrame, comps: DataFrame, sigs: DataFrame, spec: NearDedupSpec, tmp: Scratch) -> DataFrame:
+def _last_links(docs: DataFrame, shared: DataFrame, comps: DataFrame, hot: DataFrame, sigs: DataFrame, spec: NearDedupSpec, tmp: Scratch) -> DataFrame:
     """Links across components that are still missing, from every likely pair of every bucket.
 
-    Pairs are never written out: a cell's rows meet their full sets and the cell
-    is checked where it lies.
+    Pairs are never written out: a cell's rows meet their texts and the cell is
+    checked where it lies.
     """
-    rows = _mixed_cells(shared, comps, spec, False).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "bands")
+    rows = _mixed_cells(shared, comps, hot, spec, False).join(sigs, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "bands")
     rows = tmp.save(_in_cells(rows).mapInArrow(lambda it: _cell_batches(it, spec, "rows"), _CELL), "doubtful")
-    sets = _sets_of(docs, rows.select("cid"), "cid", spec).withColumnRenamed("id", "cid")
-    full = rows.join(sets, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "bands", "members")
+    texts = maybe(_texts(docs), "id", mark(rows.select("cid"), "cid")).withColumnRenamed("id", "cid")
+    full = rows.join(texts, "cid").select("cell", "chunk", "band", "cid", "comp", "n", "sig", "bands", "text")
     return _in_cells(full).mapInArrow(lambda it: _cell_batches(it, spec, "links"), "a long, b long").distinct()
 
 
@@ -442,17 +512,28 @@ def near_duplicates(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> D
     spark = docs.sparkSession
     tmp, out = Scratch(spark, "near-dedup"), Scratch(spark, "near-dedup-result")
     sketches = tmp.save(sketch(docs, spec), "sketch")
-    known = sketches.filter("n > 0 AND doc_id IS NOT NULL")
-
-    classes = known.groupBy("fa", "fb", "n").agg(F.min("doc_id").alias("cid"))
-    members = tmp.save(
-        known.select("doc_id", "n", "fa", "fb").join(classes, ["fa", "fb", "n"]).select("doc_id", "n", "cid"), "members"
+    tagged, hot_shas = with_first(sketches.filter("n > 0 AND doc_id IS NOT NULL"), "sha", tmp)
+    leads = F.coalesce(F.col("first") == F.col("doc_id"), F.lit(True))
+    tagged = tmp.save(
+        tagged.select(
+            "doc_id",
+            "n",
+            "sha",
+            "held",
+            F.coalesce("first", "doc_id").alias("cid"),
+            F.when(leads, F.col("bands")).alias("bands"),
+            F.when(leads, F.col("sig")).alias("sig"),
+        ),
+        "tagged",
     )
-    leaders = members.filter("doc_id = cid").select("doc_id").distinct()
-    reps = known.join(leaders, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    members = tagged.select("doc_id", "n", "cid")
+    first = tagged.filter("doc_id = cid")
+    reps = first.filter("held IS NULL").unionByName(first.filter("held IS NOT NULL").dropDuplicates(["sha"]))
     banded = reps.select(F.col("doc_id").alias("cid"), F.posexplode("bands").alias("band", "key"))
     buckets = banded.groupBy("key").agg(F.min("cid").alias("lead"), F.count(F.lit(1)).alias("held")).filter("held > 1")
-    shared = tmp.save(banded.join(buckets.select("key", "lead"), "key"), "shared")
+    buckets = tmp.save(buckets, "buckets")
+    hot = hot_keys(buckets, "key").drop("held")
+    shared = tmp.save(join_by(banded, buckets.select("key", "lead"), "key", hot, "inner"), "shared")
     busy = shared.select("cid").distinct()
     sigs = tmp.save(reps.select(F.col("doc_id").alias("cid"), "n", "sig", "bands").join(busy, "cid", "left_semi"), "sigs")
 
@@ -465,43 +546,60 @@ def near_duplicates(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> D
         .filter(100 * F.least("na", "nb") >= spec.percent * F.greatest("na", "nb"))
         .select("a", "b")
     )
-    tried = tmp.save(stars, "stars")
-    links = tmp.save(confirmed(docs, tried, spec), "links")
+    tried = tmp.save(stars.distinct(), "stars")
+    links = tmp.save(confirmed(docs, tried, spec, tmp).union(_same_ids(members)), "links")
     comps = connected_components(_as_edges(links), tmp)
     # then the likeliest member of another component, and at last whatever is likely and still apart
-    pairs = tmp.save(_nearest(shared, comps, sigs, spec).join(tried, ["a", "b"], "left_anti"), "pairs")
-    late = tmp.save(confirmed(docs, pairs, spec), "late")
+    pairs = tmp.save(_nearest(shared, comps, hot, sigs, spec).join(tried, ["a", "b"], "left_anti"), "pairs")
+    late = tmp.save(confirmed(docs, pairs, spec, tmp), "late")
     if not late.isEmpty():
         links = links.unionByName(late)
         comps = connected_components(_as_edges(links), tmp)
-    last = tmp.save(_last_links(docs, shared, comps, sigs, spec, tmp), "last")
+    last = tmp.save(_last_links(docs, shared, comps, hot, sigs, spec, tmp), "last")
     if not last.isEmpty():
         comps = connected_components(_as_edges(links.unionByName(last)), tmp)
 
-    component = members.join(comps.select(F.col("node").alias("cid"), "comp"), "cid", "left").select(
-        "doc_id", F.coalesce("comp", "cid").alias("component_id")
-    )
-    result = sketches.select("doc_id", "n").join(component.distinct(), "doc_id", "left").select(
-        "doc_id",
-        F.col("n").alias("n_shingles"),
-        F.coalesce("component_id", "doc_id").alias("component_id"),
-    )
+    hot_ids = tagged.filter("doc_id = cid").join(F.broadcast(hot_shas), "sha", "left_semi").select("cid").distinct()
+    placed = join_by(members, comps.select(F.col("node").alias("cid"), "comp"), "cid", hot_ids)
+    result = placed.select("doc_id", "n", F.coalesce("comp", "cid").alias("component_id"))
+    alone = sketches.filter("NOT (n > 0 AND doc_id IS NOT NULL)").select("doc_id", "n", F.col("doc_id").alias("component_id"))
+    result = result.unionByName(alone).withColumnRenamed("n", "n_shingles")
     result = out.save(result.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))), "result")
     tmp.drop()
     return result
 
 
+def _same_ids(members: DataFrame) -> DataFrame:
+    """Links (a, b) between the classes of rows that share an id."""
+    twice = members.groupBy("doc_id").agg(F.min("cid").alias("a"), F.max("cid").alias("z")).filter("a < z").select("doc_id", "a")
+    return members.join(twice, "doc_id").select("a", F.col("cid").alias("b")).filter("a < b").distinct()
+
+
 def _as_edges(links: DataFrame) -> DataFrame:
     return links.select(F.col("a").alias("u"), F.col("b").alias("v"))
 
 
 def keep_one_per_group(docs: DataFrame, spec: NearDedupSpec = NearDedupSpec()) -> DataFrame:
-    """The documents (all their columns) that stand for their group, each id once."""
+    """The documents (all their columns) that stand for their group.
+
+    Rows without an id, or without words, stay as they are. Of rows that repeat an
+    id and stand for a group, the one with the smallest text (by its bytes) stays,
+    once; which one of several with that text is not defined.
+    """
     found = near_duplicates(docs, spec)
-    dropped = found.filter("NOT kept").select(F.col("doc_id").alias("_dropped")).distinct()
-    marks = mark(dropped, "_dropped")
+    (gone,) = fresh(docs.columns, "dropped")
+    dropped = found.filter("NOT kept").select(F.col("doc_id").alias(gone)).distinct()
+    marks = mark(dropped, gone)
     doubtful = maybe(docs, "doc_id", marks)
-    doubtful = doubtful.join(dropped, doubtful["doc_id"].cast("long") == dropped["_dropped"], "left_anti")
+    doubtful = doubtful.join(dropped, doubtful["doc_id"].cast("long") == dropped[gone], "left_anti")
     kept = surely_not(docs, "doc_id", marks).unionByName(doubtful)
-    repeats = found.groupBy("doc_id").count().filter("count > 1 AND doc_id IS NOT NULL")
-    return kept if repeats.isEmpty() else kept.dropDuplicates(["doc_id"])
+    repeats = found.filter("kept AND n_shingles > 0 AND doc_id IS NOT NULL").groupBy("doc_id").count().filter("count > 1")
+    if repeats.isEmpty():
+        return kept
+    many, row = fresh(kept.columns, "many", "row")
+    ids = repeats.select(F.col("doc_id").alias(many))
+    tagged = kept.join(ids, kept["doc_id"].cast("long") == ids[many], "left")
+    spoken = F.coalesce(F.col("text").rlike(r"[^\x20\x09-\x0D]"), F.lit(False))
+    once = tagged.filter(F.col(many).isNotNull() & spoken).groupBy(many).agg(F.min_by(F.struct(*columns_of(kept)), "text").alias(row))
+    rest = tagged.filter(F.col(many).isNull() | ~spoken).select(*columns_of(kept))
+    return rest.unionByName(once.select(f"{row}.*"))

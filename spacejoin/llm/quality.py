@@ -3,12 +3,15 @@
 All texts of a block are hashed at once. For each n-gram length the grams that
 occur twice or more inside one text mark the words they cover, and the share of
 the text's characters under such words is its coverage at that length. Lines are
-treated alike, by hash of their bytes. A text fails on too few words, on the
-share of words in repeated 8-word windows, on a coverage above the limit of its
-length, or on too many symbols a word.
+treated alike. Grams and lines that share a hash are compared word by word or byte
+by byte, so a repetition is never a chance of the hash. A text fails on too few
+words, on the share of words in repeated 8-word windows, on a coverage above the
+limit of its length, or on too many symbols a word.
 
 Defined results: null or word-less texts have no words, fail the base rule and
-are not kept. Extra columns are ignored.
+are not kept. Texts of any length are measured whole. Rows are judged one by one,
+so repeated ids and null ids change nothing; an empty table gives no rows. Extra
+columns are ignored by ``measure`` and kept by ``keep_good``.
 """
 
 from __future__ import annotations
@@ -21,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .wordhash import SEPARATOR, U64, blocks, mix64, ngram_hashes, string_buffers, word_bounds, word_hashes
+from .wordhash import SEPARATOR, U64, blocks, equal_grams, exact_words, grouped, mix64, ngram_hashes, ragged, string_buffers, word_bounds, word_hashes
 
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[[ord(c) for c in "#*$%&|<>"]] = True
@@ -39,16 +42,6 @@ class QualitySpec:
     max_symbols_per_word: float = 0.30
 
 
-def repeated(keys: np.ndarray) -> np.ndarray:
-    """Mask of the keys that occur more than once."""
-    ordered = np.sort(keys)
-    twice = np.unique(ordered[1:][ordered[1:] == ordered[:-1]])
-    if len(twice) == 0:
-        return np.zeros(len(keys), bool)
-    at = np.minimum(np.searchsorted(twice, keys), len(twice) - 1)
-    return twice[at] == keys
-
-
 def _per_text(values: np.ndarray, first: np.ndarray) -> np.ndarray:
     return np.diff(np.concatenate([[0], np.cumsum(values)])[first])
 
@@ -59,7 +52,7 @@ class Measures:
     def __init__(self, data: np.ndarray, offs: np.ndarray):
         self.data, self.offs = data, offs
         self.starts, self.ends, self.first = word_bounds(data, offs)
-        self.hashes = word_hashes(data, self.starts, self.ends)
+        self.words, _ = exact_words(data, self.starts, self.ends)
         self.n_words = np.diff(self.first)
         self.owner = np.repeat(np.arange(len(offs) - 1), self.n_words)
         points = np.concatenate([[0], np.cumsum((data & 0xC0) != 0x80, dtype=np.int64)])
@@ -69,18 +62,29 @@ class Measures:
 
     def covered(self, n: int) -> np.ndarray:
         """Per word, whether an n-gram that its text repeats covers it."""
-        total = len(self.hashes)
+        total = len(self.words)
         if total < n:
             return np.zeros(total, bool)
-        grams = ngram_hashes(self.hashes, n)
         inside = np.flatnonzero(self.owner[: total - n + 1] == self.owner[n - 1 :])
-        keys = mix64(grams[inside] + self.owner[inside].astype(U64) * U64(0x9E3779B97F4A7C15))
-        hit = inside[repeated(keys)]
+        of_text = self.owner[inside].astype(U64) * U64(0x9E3779B97F4A7C15)
+
+        def keys(seed: int) -> np.ndarray:
+            return mix64(ngram_hashes(mix64(self.words.astype(U64) + U64((seed << 32) + 1)), n)[inside] + of_text)
+
+        def equal(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+            x, y = inside[x], inside[y]
+            return (self.owner[x] == self.owner[y]) & equal_grams(self.words, x, y, n)
+
+        order, again = grouped(keys, equal)
+        twice = np.zeros(len(order) + 1, bool)
+        twice[1:-1] = again
+        twice[:-1] |= twice[1:]
+        hit = np.sort(inside[order[twice[:-1]]])
         if len(hit) == 0:
             return np.zeros(total, bool)
         change = np.zeros(total + 1, np.int64)
         change[hit] += 1
-        np.add.at(change, hit + n, -1)
+        change[hit + n] -= 1
         return np.cumsum(change[:-1]) > 0
 
     def lines(self) -> tuple[np.ndarray, np.ndarray]:
@@ -98,11 +102,21 @@ class Measures:
         words = np.concatenate([[0], np.cumsum(~SEPARATOR[self.data])])
         full = words[np.maximum(ends, starts)] > words[starts]
         starts, ends, owner = starts[full], ends[full], owner[full]
-        keys = mix64(word_hashes(self.data, starts, ends) ^ mix64(owner.astype(U64) + U64(0xABCD)))
-        order = np.argsort(keys, kind="stable")
-        ordered = keys[order]
-        later = np.zeros(len(keys), bool)
-        later[order[1:][ordered[1:] == ordered[:-1]]] = True
+        long = ends - starts
+
+        def equal(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+            same = (owner[x] == owner[y]) & (long[x] == long[y])
+            x, y = x[same], y[same]
+            bytes_equal = self.data[ragged(starts[x], long[x])] == self.data[ragged(starts[y], long[y])]
+            same[same] = np.logical_and.reduceat(bytes_equal, np.cumsum(long[x]) - long[x]) if len(x) else True
+            return same
+
+        of_text = mix64(owner.astype(U64) + U64(0xABCD))
+        order, again = grouped(lambda seed: mix64(word_hashes(self.data, starts, ends, seed) ^ of_text), equal)
+        later = np.zeros(len(order), bool)
+        later[order[1:][again]] = later[order[:-1][again]] = True
+        heads = np.flatnonzero(np.concatenate([[True], ~again])) if len(order) else np.zeros(0, np.int64)
+        later[np.minimum.reduceat(order, heads) if len(heads) else heads] = False
         points = np.concatenate([[0], np.cumsum((self.data & 0xC0) != 0x80, dtype=np.int64)])
         size = points[ends] - points[starts]
         return np.bincount(owner[later], minlength=n), np.bincount(owner[later], weights=size[later], minlength=n).astype(np.int64)
@@ -120,12 +134,13 @@ def _measure_batches(batches: Iterator[pa.RecordBatch], spec: QualitySpec) -> It
         for a, b, part, cut in blocks(data, offs):
             m = Measures(part, cut)
             dup_lines, dup_chars = m.lines()
-            windows = _per_text(m.covered(spec.window), m.first)
+            covers = {n: m.covered(n) for n in {spec.window, *spec.coverage}}
+            windows = _per_text(covers[spec.window], m.first)
             base_failed = (m.n_words < spec.min_words) | (100 * windows > spec.max_window_percent * m.n_words)
             kept, chars = ~base_failed, np.maximum(m.word_chars, 1)
             most = np.zeros(b - a)
             for n, limit in spec.coverage.items():
-                share = _per_text(m.covered(n) * m.chars, m.first) / chars
+                share = _per_text(covers[n] * m.chars, m.first) / chars
                 kept &= share <= limit
                 most = np.maximum(most, share)
             kept &= dup_chars <= spec.max_line_coverage * chars

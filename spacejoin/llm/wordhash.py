@@ -1,15 +1,18 @@
 """Vectorised word and n-gram hashing straight on Arrow string buffers.
 
 A batch of texts is one byte buffer plus offsets. Words are maximal runs of
-bytes other than space and 0x09-0x0D. The hash of a word is a polynomial in an
-odd base modulo 2**64, read off a prefix sum, so no Python object per word is
-ever made.
+bytes other than space and 0x09-0x0D. A word is hashed by lanes of eight bytes,
+each mixed with its place before they are added up, so no Python object per word
+is ever made and no arrangement of two letters cancels out.
+
+Hashes only name candidates. Where words have to be equal, ``exact_words``
+numbers them by their bytes and ``grouped`` compares what shares a key.
 """
 
 from __future__ import annotations
 
 import ctypes
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -39,14 +42,9 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def _byte_table(fold_case: bool) -> np.ndarray:
-    codes = np.arange(256, dtype=U64)
-    if fold_case:
-        codes[ord("A") : ord("Z") + 1] += U64(32)
-    return mix64(codes * _GOLDEN + U64(1))
-
-
-_TABLES = {fold: _byte_table(fold) for fold in (False, True)}
+LOWER = np.arange(256, dtype=np.uint8)
+LOWER[ord("A") : ord("Z") + 1] += 32
+_LANE_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], U64)
 _powers: tuple[np.ndarray, np.ndarray] = (np.ones(1, U64), np.ones(1, U64))
 
 
@@ -109,12 +107,58 @@ def word_bounds(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndar
     return starts, np.flatnonzero(end) + 1, np.searchsorted(starts, offs)
 
 
-def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold_case: bool = False) -> np.ndarray:
-    """64-bit hash of each word."""
-    up, down = _power_tables(len(data) + 1)
-    sums = np.zeros(len(data) + 1, U64)
-    np.cumsum(_TABLES[fold_case][data] * up[:-1], out=sums[1:])
-    return mix64((sums[ends] - sums[starts]) * down[starts])
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, seed: int = 0) -> np.ndarray:
+    """64-bit hash of each byte run."""
+    size = ends - starts
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    lanes = np.ndarray((len(data) + 1,), "<u8", padded, strides=(1,))
+    out = mix64((lanes[starts] & _LANE_MASK[np.minimum(size, 8)]) + (size.astype(U64) + U64(seed)) * _GOLDEN)
+    long = np.flatnonzero(size > 8)
+    if len(long):
+        more = (size[long] - 1) >> 3
+        nth = ragged(np.ones(len(long), np.int64), more)
+        lane = lanes[np.repeat(starts[long], more) + 8 * nth]
+        lane &= _LANE_MASK[np.minimum(np.repeat(size[long], more) - 8 * nth, 8)]
+        lane = mix64(lane + mix64((nth.astype(U64) + U64(seed)) * _GOLDEN))
+        out[long] = mix64(out[long] + np.add.reduceat(lane, np.cumsum(more) - more))
+    return out
+
+
+def exact_words(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(number of each word, hash of each word): words of the buffer have one number if and only if they have the same bytes."""
+    offs = np.concatenate([[0], np.cumsum(ends - starts)])
+    kind, width = (pa.binary(), np.int32) if offs[-1] < 1 << 31 else (pa.large_binary(), np.int64)
+    packed = data[~SEPARATOR[data]]
+    words = pa.Array.from_buffers(kind, len(starts), [None, pa.py_buffer(offs.astype(width)), pa.py_buffer(packed)])
+    coded = words.dictionary_encode()
+    flat, cuts = string_buffers(coded.dictionary)
+    ids = coded.indices.to_numpy(zero_copy_only=False)
+    return ids, word_hashes(flat, cuts[:-1], cuts[1:])[ids]
+
+
+def grouped(make: Callable[[int], np.ndarray], equal: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Exact groups of things: (order that puts equal things side by side, whether each but the first equals the one before).
+
+    ``make(seed)`` hashes all things and ``equal(x, y)`` compares things by their
+    numbers. Seeds are tried until no two different things share a key.
+    """
+    seed = 0
+    while True:
+        keys = make(seed)
+        order = np.argsort(keys)
+        ordered = keys[order]
+        again = ordered[1:] == ordered[:-1]
+        if equal(order[:-1][again], order[1:][again]).all():
+            return order, again
+        seed += 1
+
+
+def equal_grams(ids: np.ndarray, x: np.ndarray, y: np.ndarray, k: int) -> np.ndarray:
+    """Whether the k words from x on are those from y on."""
+    same = np.ones(len(x), bool)
+    for j in range(k):
+        same &= ids[x + j] == ids[y + j]
+    return same
 
 
 def ngram_hashes(words: np.ndarray, k: int, seed: int = 0) -> np.ndarray:

@@ -76,7 +76,8 @@ def test_signatures_estimate_similarity():
 
     a, b = variants(3, 400, 10, 2)
     data, offs = string_buffers(pa.array([a, b]))
-    sets, bounds = N.shingle_sets(data, offs, 5)
+    sets, bounds, size = N.shingle_sets(data, offs, 5)
+    assert size.tolist() == np.diff(bounds).tolist()
     sig = N.superminhash(sets, bounds, 128)
     x, y = set(sets[: bounds[1]].tolist()), set(sets[bounds[1] :].tolist())
     true = len(x & y) / len(x | y)
