@@ -3,21 +3,24 @@
 Markup is stripped to lines: a block element ends a line, white space inside one
 becomes one space, character references are decoded. Scripts, styles, forms and
 elements that are menus, headers, footers, sidebars, notices, adverts or comments
-by their tag, role, class or id leave an empty line, so the page keeps its shape.
-A class or id that only has such a word as a part, or a word of two meanings, is a
-hint: a block with it goes if its text is short or mostly links, and outside an
-article also if it holds less than half of the page's text and no article.
+by their tag, role, class or id are blanked. A class or id that only has such a
+word as a part, or a word of two meanings, is a hint: a block with it goes if its
+text is mostly links, and outside an article also if it is short, or holds less
+than half of the page's text and no article. Inside an article what is blanked
+leaves nothing; elsewhere, and at both ends of an article, it leaves ``window``
+empty lines, so that windows don't reach across.
 
 Over the line lengths a window of ``window`` lines slides, and its sum is the
-density at its first line. A *surge point* is where the density rises above the
-threshold after a gap, a *dive point* where it falls to nothing; text between a
-surge and the next dive is main text. Where the page names its article, the lines
-inside count as at least as long as the threshold, so short paragraphs of it
-stay. Lines outside have their own length and get no density from the article's:
-they stay where they are dense by themselves.
-
-Defined results: a null or empty page, and one without dense lines, gives the
-empty text. Unclosed and stray tags are fine. Extra columns are ignored.
+density at its first line. Where the density falls to nothing is a *dive point*. A
+*surge point* is the foot of a rise to the threshold: the first line behind a dive
+whose text, read on, becomes dense. Text between a surge and the next dive is main
+text. This decides on every page and every line, an article's or not; on a page
+that never reaches the threshold its densest window takes the threshold's place.
+
+Defined results: a null or empty page, and one without text that is not blanked,
+gives the empty text. Unclosed and stray tags are fine; pages of any length are
+read whole. Rows are judged one by one, so repeated rows and null ids or urls
+change nothing; an empty table gives no rows. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -58,12 +61,15 @@ _BAD_NAME = re.compile(
     r"(?:$|[\s_-])",
     re.I,
 )
-# a class or id that is one of these names the element; as a part of one, or any other word of _BAD_NAME, it is a hint
-_SURE_NAME = re.compile(
-    r"(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|nav\w*|menu\w*|breadcrumbs?|footer|side-?bar\w*|aside|comments?|disqus\w*|repl(?:y|ies)|"
-    r"cookies?|consent|gdpr|pop-?up|modal|overlay|newsletter|subscribe|signup|login|pagination|pager|toolbar)",
-    re.I,
+# a class or id that is one of these names the element, alone or between a place and a kind of box; any other word of _BAD_NAME is a hint
+_SURE = (
+    r"ads?|advert\w*|banner|sponsor\w*|promo\w*|nav\w*|menu\w*|breadcrumbs?|footer|side-?bar\w*|aside|comments?|disqus\w*|repl(?:y|ies)|"
+    r"cookies?|consent|gdpr|pop-?up|modal|overlay|newsletter|subscribe|signup|login|pagination|pager|toolbar"
 )
+_WITH_BOX = r"share|sharing|social|related|recommend\w*|search|legal|copyright|disclaimer|notice|alert|header|widget"
+_PLACE = r"(?:(?:site|page|main|global|top|bottom|left|right|primary|secondary)[_-])?"
+_BOX = r"[_-](?:box|bar|buttons?|links?|list|section|area|wrapper|container|block|icons?|tools|form|thread|posts?|articles?|stories|items?)"
+_SURE_NAME = re.compile(rf"{_PLACE}(?:(?:{_SURE})(?:{_BOX})?|(?:{_WITH_BOX}){_BOX})", re.I)
 _TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|$)", re.S)
 _ATTRIBUTE = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 _SPACE = re.compile(r"\s+")
@@ -100,19 +106,19 @@ def _unwanted(tag: str, attributes: str, inside_article: bool) -> bool | None:
 
 
 def _judge(out: list[Line], hinted: list[tuple[int, int, bool]], least: int) -> None:
-    """Empty the lines of hinted elements (first line, last, inside an article) that hold little or mostly links."""
+    """Blank the lines of hinted elements (first line, last, inside an article) that hold mostly links, or outside an article little."""
     for a, b, inside in hinted:
         size = sum(len(x.text) for x in out[a:b])
         own = size - sum(x.linked for x in out[a:b])
-        kept = own >= least and 2 * own >= size
+        kept = 2 * own >= size
         if kept and not inside and not any(x.article for x in out[a:b]):
-            kept = 2 * own >= sum(len(x.text) - x.linked for x in out)
+            kept = own >= least and 2 * own >= sum(len(x.text) - x.linked for x in out)
         if not kept:
-            out[a:b] = [Line("", False)] * (b - a)
+            out[a:b] = [Line("", inside)] * (b - a)
 
 
-def lines(page: str, least: int = LineBlockSpec.threshold) -> list[Line]:
-    """Lines of a page in order; what is left out stands as an empty line."""
+def lines(page: str, spec: LineBlockSpec = LineBlockSpec()) -> list[Line]:
+    """Lines of a page in order, with empty ones where the text is interrupted."""
     out: list[Line] = []
     text: list[str] = []
     article = 0
@@ -132,7 +138,8 @@ def lines(page: str, least: int = LineBlockSpec.threshold) -> list[Line]:
 
     def gap() -> None:
         close()
-        out.append(Line("", False))
+        if not article:
+            out.extend([Line("", False)] * spec.window)
 
     while at < len(page):
         m = _TOKEN.search(page, at)
@@ -178,7 +185,7 @@ def lines(page: str, least: int = LineBlockSpec.threshold) -> list[Line]:
                 close()
             if tag in _ARTICLE and article:
                 article -= 1
-                out.append(Line("", False))
+                gap()
         elif unwanted:
             gap()
             if tag not in _VOID and not m.group(3).endswith("/"):
@@ -190,36 +197,33 @@ def lines(page: str, least: int = LineBlockSpec.threshold) -> list[Line]:
             if unwanted is None:
                 opened.append([tag, 1, len(out), article > 0])
             if tag in _ARTICLE:
+                gap()
                 article += 1
     close()
     hinted += [(a, len(out), inside) for _, _, a, inside in reversed(opened)]
-    _judge(out, hinted, least)
-    return out
+    _judge(out, hinted, spec.threshold)
+    return [x for x in out if x.text or not x.article]
 
 
 def dense(lengths: np.ndarray, spec: LineBlockSpec) -> np.ndarray:
     """Mask of the lines between a surge and the dive that follows it."""
     n = len(lengths)
-    padded = np.concatenate([lengths, np.zeros(spec.window - 1, np.int64)])
-    density = np.convolve(padded, np.ones(spec.window, np.int64), "valid")[:n]
-    keep = np.zeros(n, bool)
-    inside = False
-    for i in range(n):
-        if not inside and density[i] >= spec.threshold and lengths[i] > 0:
-            inside = True  # surge
-        elif inside and lengths[i] == 0:
-            inside = False  # dive: the block of text has ended
-        keep[i] = inside and lengths[i] > 0
-    return keep
+    if not lengths.any():
+        return np.zeros(n, bool)
+    sums = np.concatenate([[0], np.cumsum(lengths), np.full(spec.window, lengths.sum())])
+    density = sums[spec.window : spec.window + n] - sums[:n]
+    threshold = min(spec.threshold, int(density.max()))
+    rise = np.flatnonzero((density > 0) & (lengths > 0))
+    # a block runs from one dive to the next; it surges if its density reaches the threshold anywhere
+    dives = np.cumsum(density == 0)
+    surged = np.zeros(int(dives[-1]) + 1, bool)
+    surged[dives[rise[density[rise] >= threshold]]] = True
+    return surged[dives] & (lengths > 0)
 
 
 def main_text(page: str | None, spec: LineBlockSpec = LineBlockSpec()) -> str:
-    found = lines(page or "", spec.threshold)
-    if not found:
-        return ""
-    inside = [max(len(x.text), spec.threshold) if x.article and x.text else 0 for x in found]
-    outside = [0 if x.article else len(x.text) for x in found]
-    keep = dense(np.array(inside, np.int64), spec) | dense(np.array(outside, np.int64), spec)
+    found = lines(page or "", spec)
+    keep = dense(np.array([len(x.text) for x in found], np.int64), spec)
     return "\n\n".join(x.text for x, k in zip(found, keep, strict=True) if k)
 
 

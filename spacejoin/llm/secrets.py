@@ -5,13 +5,23 @@ and merges states, in breadth-first order, whose outgoing frequencies agree
 within a Hoeffding bound, folding their subtrees together. The result is a
 small automaton that gives every string a probability. One is inferred from
 credentials and one from ordinary long tokens; a candidate is a secret when its
-mean log-likelihood ratio per character passes a threshold. All candidates of
-all texts are scored.
-
-The base patterns always count; the automaton only adds spans, and none that lies
-inside a base span.
-
-Defined results: null or empty texts have no span. Extra columns are ignored.
+mean log-likelihood ratio per character passes a threshold.
+
+Credentials are labelled by the base patterns (values they find in the table, at
+most ``SecretSpec.labelled`` distinct ones, those of the smallest hash) and by the
+public formats of ``CREDENTIAL_FORMATS``, with an automaton for either. All are
+inferred once, on the driver, and sent to the workers.
+
+A candidate is a maximal run of ``SecretSpec.shortest`` or more letters, digits and
+``+/_=-``. Every candidate of every text is scored, whatever its characters, also
+where a base pattern has found it. The base spans always count; learned ones
+come beside them.
+
+Defined results: null or empty texts have no span. Texts of any length are
+scanned whole. Rows are judged one by one against the same automata, so
+repeated and null ids change nothing; an empty table gives no rows (its automata
+come from the public formats alone). Extra columns are ignored by ``scan`` and kept
+by ``redact``.
 """
 
 from __future__ import annotations
@@ -20,10 +30,9 @@ import hashlib
 import math
 import random
 import re
-from collections import defaultdict, deque
+from collections import deque
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import lru_cache
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -36,13 +45,12 @@ _ASSIGN = re.compile(
 )
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{24,}")
-_CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{16,}(?![A-Za-z0-9+/_=-])")
+_RUN = r"[A-Za-z0-9+/_=-]"
 
-# linear-time screens in Arrow: a text without a hit in any of them has no span
+# linear-time screens in Arrow: a text without a hit in any of them has no base span
 _SCREENS = (
     r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?[A-Za-z0-9+/_.=-]{6}""",
     r"AKIA[A-Z0-9]{16}|[0-9a-f]{24}",
-    r"[A-Za-z0-9+/_=-]*[0-9][A-Za-z0-9+/_=-]*",
 )
 
 
@@ -71,16 +79,21 @@ class Automaton:
     def __init__(self, moves: list[dict[str, tuple[int, int]]], ends: list[int]):
         self.moves, self.ends = moves, ends
         self.totals = [e + sum(n for _, n in m.values()) for m, e in zip(moves, ends, strict=True)]
+        self._logs: list[dict[str, tuple[int, float]]] | None = None
+
+    def _cost(self, state: int | None, n: int) -> float:
+        return math.log((n + 0.05) / ((self.totals[state] if state is not None else 0) + 0.05 * self.ALPHABET))
 
     def log_probability(self, text: str) -> float:
+        if self._logs is None:
+            self._logs = [{s: (to, self._cost(k, n)) for s, (to, n) in m.items()} for k, m in enumerate(self.moves)]
         state, score = 0, 0.0
-        for s in symbols(text):
-            total = self.totals[state] if state is not None else 0
-            target, n = self.moves[state].get(s, (None, 0)) if state is not None else (None, 0)
-            score += math.log((n + 0.05) / (total + 0.05 * self.ALPHABET))
-            state = target
-        total, n = (self.totals[state], self.ends[state]) if state is not None else (0, 0)
-        return score + math.log((n + 0.05) / (total + 0.05 * self.ALPHABET))
+        for at, s in enumerate(map(_symbol, text)):
+            step = self._logs[state].get(s)
+            if step is None:  # from here on nothing was seen
+                return score + self._cost(state, 0) + (len(text) - at) * self._cost(None, 0)
+            state, score = step[0], score + step[1]
+        return score + self._cost(state, self.ends[state])
 
 
 def infer(samples: list[str], alpha: float = 0.05) -> Automaton:
@@ -181,111 +194,177 @@ CREDENTIAL_FORMATS = (
 )
 
 
-def labelled_strings(per_format: int = 60, seed: int = 11) -> tuple[list[str], list[str]]:
-    """(credentials, ordinary long tokens), drawn by rule from a fixed seed."""
+def credential_strings(per_format: int = 60, seed: int = 11) -> list[str]:
+    """Strings of the public formats, drawn from a fixed seed."""
+    rng = random.Random(seed)
+    return [p + "".join(rng.choice(a) for _ in range(n)) for p, a, n in CREDENTIAL_FORMATS for _ in range(per_format)]
+
+
+def plain_strings(rounds: int = 120, seed: int = 12) -> list[str]:
+    """Ordinary long tokens, drawn by rule from a fixed seed: words alone and joined, in each case of letters, numbers, dates, paths."""
     rng = random.Random(seed)
     draw = lambda letters, n: "".join(rng.choice(letters) for _ in range(n))
-    secrets = [p + draw(a, n) for p, a, n in CREDENTIAL_FORMATS for _ in range(per_format)]
     plain = []
-    for _ in range(per_format * 2):
+    for _ in range(rounds):
         words = [draw(_LOWER, rng.randint(3, 9)) for _ in range(rng.randint(2, 5))]
+        compound = draw(_LOWER, rng.randint(16, 30))
         plain += [
             "-".join(words) + "-" + draw(_DIGIT, rng.randint(1, 4)),
+            "-".join(words),
             "_".join(words) + draw(_DIGIT, 2),
+            "_".join(words).upper(),
             "/".join(words) + "/" + draw(_DIGIT, rng.randint(1, 6)),
             words[0].capitalize() + words[1].capitalize() + draw(_LOWER, 8) + draw(_DIGIT, rng.randint(1, 3)),
+            "".join(w.capitalize() for w in words) + draw(_LOWER, 6),
             draw(_DIGIT, rng.randint(16, 24)),
+            "-".join(draw(_DIGIT, 4) for _ in range(4)),
             f"20{draw(_DIGIT, 2)}-{draw(_DIGIT, 2)}-{draw(_DIGIT, 2)}-{draw(_DIGIT, 6)}",
+            f"20{draw(_DIGIT, 2)}-{draw(_DIGIT, 2)}-{draw(_DIGIT, 2)}T{draw(_DIGIT, 6)}",
+            compound,
+            compound.capitalize(),
+            draw(_LOWER, rng.randint(16, 30)).upper(),
             draw(_LOWER, rng.randint(16, 30)) + draw(_DIGIT, 1),
+            rng.choice("=-_") * rng.randint(16, 60),
         ]
-    return secrets, plain
+    return plain
 
 
 @dataclass(frozen=True)
 class SecretSpec:
-    threshold: float = 0.35
-    min_length: int = 20
+    threshold: float = 0.5
+    shortest: int = 16
+    labelled: int = 2000
+
+
+@dataclass
+class Judge:
+    """The automata of a scan. ``ratio`` is the mean log-likelihood ratio per character, positive for a credential.
+
+    There is an automaton of the public formats and one of the table's labelled
+    values; the likelier of the two counts, so many values of one kind don't hide
+    the other formats.
+    """
+
+    secret: list[Automaton]
+    plain: Automaton
+    spec: SecretSpec
+
+    def __post_init__(self) -> None:
+        self._known: dict[str, float] = {}
+        self._run = re.compile(f"{_RUN}{{{self.spec.shortest},}}")
+
+    def __getstate__(self) -> dict:
+        return {"secret": self.secret, "plain": self.plain, "spec": self.spec}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__init__(**state)
 
+    def ratio(self, text: str) -> float:
+        found = self._known.get(text)
+        if found is None:
+            found = (max(x.log_probability(text) for x in self.secret) - self.plain.log_probability(text)) / (len(text) + 1)
+            if len(self._known) >= 100_000:
+                self._known.clear()
+            self._known[text] = found
+        return found
 
-@lru_cache(maxsize=1)
-def models() -> tuple[Automaton, Automaton]:
-    secrets, plain = labelled_strings()
-    return infer(secrets), infer(plain)
+    def learned(self, text: str) -> tuple[int, list[tuple[int, int, int]]]:
+        """(candidates scored, spans of those that are secrets)."""
+        runs = list(self._run.finditer(text))
+        return len(runs), [(m.start(), 3, m.end()) for m in runs if self.ratio(m.group()) >= self.spec.threshold]
 
 
-@lru_cache(maxsize=100_000)
-def ratio(text: str) -> float:
-    """Mean log-likelihood ratio per character: positive is more like a credential."""
-    secret, plain = models()
-    return (secret.log_probability(text) - plain.log_probability(text)) / (len(text) + 1)
+def judge(labelled: list[str], spec: SecretSpec = SecretSpec()) -> Judge:
+    """Automata from labelled credentials, those of the public formats, and ordinary tokens."""
+    secret = [infer(credential_strings()), *([infer(sorted(labelled))] if labelled else [])]
+    return Judge(secret, infer(plain_strings()), spec)
 
 
 # --- texts ---------------------------------------------------------------------
 
 
-def find_spans(text: str, spec: SecretSpec = SecretSpec()) -> list[tuple[int, int, int]]:
-    """(start, kind index, end) in code points, sorted."""
+def base_spans(text: str) -> list[tuple[int, int, int]]:
+    """(start, kind index, end) of the base patterns in code points."""
     spans = [(m.start(), 0, m.end()) for m in _ASSIGN.finditer(text) if m.end(2) - m.start(2) >= 6]
     spans += [(m.start(), 1, m.end()) for m in _ACCESS.finditer(text) if m.end() - m.start() >= 20]
-    spans += [(m.start(), 2, m.end()) for m in _HEX.finditer(text)]
-    base = list(spans)
-    for m in _CANDIDATE.finditer(text):
-        found = m.group()
-        if len(found) < spec.min_length or not (re.search("[0-9]", found) and re.search("[A-Za-z]", found)):
-            continue
-        if any(a <= m.start() and m.end() <= b for a, _, b in base):
-            continue
-        if ratio(found) >= spec.threshold:
-            spans.append((m.start(), 3, m.end()))
-    return sorted(spans)
+    return sorted(spans + [(m.start(), 2, m.end()) for m in _HEX.finditer(text)])
+
+
+def find_spans(text: str, judge: Judge) -> list[tuple[int, int, int]]:
+    """(start, kind index, end) in code points, sorted."""
+    return sorted(base_spans(text) + judge.learned(text)[1])
+
 
+def _with_base(texts: pa.Array) -> pa.Array:
+    return pc.or_(pc.match_substring_regex(texts, _SCREENS[0]), pc.match_substring_regex(texts, _SCREENS[1]))
 
-def suspicious(texts: pa.Array) -> list[int]:
+
+def suspicious(texts: pa.Array, shortest: int) -> list[int]:
     """Indices of the texts that can hold a span at all."""
     texts = texts.fill_null("")
-    hit = pc.match_substring_regex(texts, _SCREENS[0])
-    hit = pc.or_(hit, pc.match_substring_regex(texts, _SCREENS[1]))
-    long = pc.match_substring_regex(texts, r"[A-Za-z0-9+/_=-]{16}")
-    mixed = pc.and_(long, pc.match_substring_regex(texts, "[0-9]"))
-    return pc.indices_nonzero(pc.or_(hit, mixed)).to_pylist()
+    hit = pc.or_(_with_base(texts), pc.match_substring_regex(texts, f"{_RUN}{{{shortest}}}"))
+    return pc.indices_nonzero(hit).to_pylist()
+
+
+def _label_batches(batches: Iterator[pa.RecordBatch], spec: SecretSpec) -> Iterator[pa.RecordBatch]:
+    """Texts in, values of base patterns out: the candidates that lie inside a base span."""
+    run = re.compile(f"{_RUN}{{{spec.shortest},}}")
+    for batch in batches:
+        texts = batch.column(0).fill_null("")
+        found = set()
+        for i in pc.indices_nonzero(_with_base(texts)).to_pylist():
+            text = texts[i].as_py()
+            for a, _, b in base_spans(text):
+                found.update(m.group().strip("=") for m in run.finditer(text, a, b))
+        yield pa.RecordBatch.from_arrays([pa.array(sorted(x for x in found if len(x) >= spec.shortest), pa.string())], names=["value"])
+
+
+def trained(docs: DataFrame, spec: SecretSpec = SecretSpec()) -> Judge:
+    """The judge of a table: labels are values of its base patterns, at most ``spec.labelled`` distinct ones, by the order of a hash."""
+    values = docs.select("text").mapInArrow(lambda it: _label_batches(it, spec), "value string").distinct()
+    some = values.orderBy(F.xxhash64("value"), "value").limit(spec.labelled).collect()
+    return judge([r["value"] for r in some], spec)
 
 
 def joined(spans: list[tuple[int, int, int]]) -> str:
     return ",".join(f"{KINDS[k]}:{a}:{b}" for a, k, b in spans)
 
 
-def _scan_batches(batches: Iterator[pa.RecordBatch], spec: SecretSpec) -> Iterator[pa.RecordBatch]:
+def _scan_batches(batches: Iterator[pa.RecordBatch], judge: Judge) -> Iterator[pa.RecordBatch]:
     nothing = hashlib.sha256(b"").hexdigest()
     for batch in batches:
         n = batch.num_rows
-        counts = [[0] * n for _ in range(4)]
+        counts = [[0] * n for _ in range(5)]
         digest, text_spans = [nothing] * n, [""] * n
-        for i in suspicious(batch.column(1)):
-            spans = find_spans(batch.column(1)[i].as_py(), spec)
+        for i in suspicious(batch.column(1), judge.spec.shortest):
+            text = batch.column(1)[i].as_py()
+            base = base_spans(text)
+            counts[4][i], learned = judge.learned(text)
+            spans = sorted(base + learned)
             for _, k, _ in spans:
                 counts[k][i] += 1
-            base = [x for x in spans if x[1] < 3]
             digest[i] = hashlib.sha256(joined(base).encode()).hexdigest()
             text_spans[i] = joined(spans)
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(digest), pa.array(text_spans)],
-            names=["doc_id", "n_assign", "n_access", "n_hex", "n_learned", "base_sha256", "spans"],
+            [batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(digest, pa.string()), pa.array(text_spans, pa.string())],
+            names=["doc_id", "n_assign", "n_access", "n_hex", "n_learned", "n_scored", "base_sha256", "spans"],
         )
 
 
 def scan(docs: DataFrame, spec: SecretSpec = SecretSpec()) -> DataFrame:
-    """doc_id, n_assign, n_access, n_hex, n_learned, base_sha256, spans: one row per document. Narrow."""
+    """doc_id, n_assign, n_access, n_hex, n_learned, n_scored, base_sha256, spans: one row per document. Two narrow passes."""
+    judge = trained(docs, spec)
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(
-        lambda it: _scan_batches(it, spec),
-        "doc_id long, n_assign long, n_access long, n_hex long, n_learned long, base_sha256 string, spans string",
+        lambda it: _scan_batches(it, judge),
+        "doc_id long, n_assign long, n_access long, n_hex long, n_learned long, n_scored long, base_sha256 string, spans string",
     )
 
 
-def redacted(text: str, spec: SecretSpec = SecretSpec(), mark: str = "[SECRET]") -> str:
+def redacted(text: str, judge: Judge, mark: str = "[SECRET]") -> str:
     """The text with every span, overlapping ones as one, replaced by ``mark``."""
     out, at = [], 0
     merged: list[list[int]] = []
-    for a, _, b in find_spans(text, spec):
+    for a, _, b in find_spans(text, judge):
         if merged and a < merged[-1][1]:
             merged[-1][1] = max(merged[-1][1], b)
         else:
@@ -298,16 +377,16 @@ def redacted(text: str, spec: SecretSpec = SecretSpec(), mark: str = "[SECRET]")
 
 def redact(docs: DataFrame, spec: SecretSpec = SecretSpec()) -> DataFrame:
     """The documents with secrets replaced in ``text`` (``n_chars`` follows where there is one)."""
-    at = docs.columns.index("text")
+    at, judge = docs.columns.index("text"), trained(docs, spec)
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = batch.column(at)
-            hits = suspicious(texts)
+            hits = suspicious(texts, spec.shortest)
             if hits:
                 new = texts.to_pylist()
                 for i in hits:
-                    new[i] = redacted(new[i], spec)
+                    new[i] = redacted(new[i], judge)
                 texts = pa.array(new, texts.type)
             yield pa.RecordBatch.from_arrays([*batch.columns[:at], texts, *batch.columns[at + 1 :]], schema=batch.schema)
 

@@ -1,8 +1,12 @@
 import hashlib
 import random
+import re
+from html import unescape
+
+import numpy as np
 
 from spacejoin.llm import chat
-from spacejoin.llm.html_text import extract, main_text
+from spacejoin.llm.html_text import LineBlockSpec, dense, extract, main_text
 from spacejoin.llm.queries import op9_chat_format
 
 LONG = "A sentence of the article that is long enough to be dense. "
@@ -31,13 +35,65 @@ def test_dense_text_outside_the_article_stays():
     card = "<article><h2>Other story</h2><p>Read on.</p></article>"
     body = f"<div><p>{LONG}</p><p>Short one.</p><p>{LONG * 2}</p></div>"
     want = [LONG.strip(), "Short one.", (LONG * 2).strip()]
-    teaser = ["Other story", "Read on."]
-    assert main_text(page(f"{body}{card}")).split("\n\n") == want + teaser
-    assert main_text(page(f"{card}{body}")).split("\n\n") == teaser + want
-    # the article lends a short line beside it no density
+    # a teaser is an article by its tag, but its text never becomes dense
+    assert main_text(page(f"{body}{card}")).split("\n\n") == want
+    assert main_text(page(f"{card}{body}")).split("\n\n") == want
     assert main_text(page(f"<div>Top</div><article><p>{LONG}</p></article><div>End</div>")) == LONG.strip()
 
 
+def test_threshold_and_window_decide():
+    short = "<article><h1>News</h1><p>By x.</p><p>It is out.</p></article>"
+    html = page(f"<div>Top line</div>{short}<div>{LONG}</div>")
+    assert main_text(html) == LONG.strip()
+    assert main_text(html, LineBlockSpec(threshold=15)) == f"News\n\nBy x.\n\nIt is out.\n\n{LONG.strip()}"
+    assert main_text(html, LineBlockSpec(threshold=5)).startswith("Top line\n\nNews")
+    # the head of an article surges with the text behind it, and nothing inside interrupts it
+    head = f"<article><h1>A</h1><p>B</p><p>C</p><p>D</p><p>{LONG}</p><div class='ad'>{LONG}</div><p>Be.</p></article>"
+    assert main_text(page(head)).split("\n\n") == ["A", "B", "C", "D", LONG.strip(), "Be."]
+    # a page that is never dense: its densest window counts
+    assert main_text(page("<div>Top</div><article><p>Hello there.</p></article>")) == "Hello there."
+
+
+def plain_article(html):
+    """Another way to the text of the generated pages: cut the article out of the source, drop tags by pattern."""
+    inner = re.search(r"<article>(.*?)</article>", html, re.S).group(1)
+    inner = re.sub(r"<!--.*?-->", "", inner, flags=re.S)
+    blocks = re.split(r"</?(?:p|h1|ul|ol|li|div)\b[^>]*>", re.sub(r"<br\s*/?>", " ", inner))
+    blocks = [re.sub(r"\s+", " ", unescape(re.sub(r"</?\w+[^>]*>", "", x))).strip() for x in blocks]
+    return "\n\n".join(x for x in blocks if x)
+
+
+def test_generated_pages_against_another_way(spark):
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    want = {r["page_id"]: plain_article(r["html"]) for r in pages.collect()}
+    assert {r["page_id"]: r["text"] for r in extract(pages).collect()} == want
+
+
+def by_loops(lengths, window, threshold):
+    """The distribution from its definition."""
+    n = len(lengths)
+    density = [sum(lengths[i : i + window]) for i in range(n)]
+    threshold = min(threshold, max(density, default=0))
+    keep, i = [False] * n, 0
+    while i < n:
+        j = i
+        while j < n and density[j] > 0:
+            j += 1
+        for k in range(i, j):
+            keep[k] = lengths[k] > 0 and any(density[x] >= threshold and lengths[x] > 0 for x in range(i, j))
+        i = j + 1
+    return keep
+
+
+def test_surges_and_dives_by_loops():
+    rng = np.random.default_rng(4)
+    for _ in range(300):
+        lengths = rng.integers(0, 40, rng.integers(1, 40)) * (rng.random() < rng.random(1))
+        lengths = lengths * (rng.random(len(lengths)) < 0.5)
+        window, threshold = int(rng.integers(1, 5)), int(rng.integers(1, 90))
+        assert dense(lengths, LineBlockSpec(window, threshold)).tolist() == by_loops(lengths.tolist(), window, threshold)
+
+
 def test_figures_formulas_and_hinted_blocks_stay():
     kept = [
         f"<figure><pre>{LONG}</pre><figcaption>Caption</figcaption></figure>",
@@ -51,6 +107,7 @@ def test_figures_formulas_and_hinted_blocks_stay():
     assert main_text(page(article)).split("\n\n") == want
     assert main_text(page(f"<div class='post category-legal'>{article}</div>")).split("\n\n") == want
     assert main_text(page(f"<div class='tag-social'><p>{LONG}</p></div>")) == LONG.strip()
+    assert main_text(page(f"<article><p>{LONG}</p><div class='share-price'>12.50 EUR</div></article>")).split("\n\n") == [LONG.strip(), "12.50 EUR"]
 
 
 def test_odd_pages(spark):
