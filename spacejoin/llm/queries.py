@@ -66,7 +66,7 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.when(F.col("id") == 0, "user").otherwise("assistant").alias("role"),
         said.alias("text"),
     )
-    return chat.read_back(chat.expand(turns.unionByName(hostile)))
+    return chat.format_and_read(turns.unionByName(hostile))
 
 
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -96,8 +96,8 @@ class Automaton:
         return score + self._cost(state, self.ends[state])
 
 
-def infer(samples: list[str], alpha: float = 0.05) -> Automaton:
-    """Merge the compatible states of the samples' prefix tree."""
+def infer(samples: list[str], alpha: float | None = 0.05) -> Automaton:
+    """Merge the compatible states of the samples' prefix tree (None: leave it a tree)."""
     children: list[dict[str, int]] = [{}]
     passes, ends = [0], [0]
     for text in samples:
@@ -117,12 +117,14 @@ def infer(samples: list[str], alpha: float = 0.05) -> Automaton:
         for s, to in down.items():
             arrive[node][s] = passes[to]
 
-    bound = math.sqrt(0.5 * math.log(2 / alpha))
+    bound = math.sqrt(0.5 * math.log(2 / alpha)) if alpha is not None else 0.0
 
     def differ(x: int, n: int, y: int, m: int) -> bool:
         return abs(x / n - y / m) > bound * (1 / math.sqrt(n) + 1 / math.sqrt(m))
 
     def compatible(a: int, b: int) -> bool:
+        if alpha is None:
+            return False
         todo = deque([(a, b)])
         while todo:
             a, b = todo.popleft()

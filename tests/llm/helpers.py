@@ -42,7 +42,13 @@ def odd_rows():
     return rows
 
 
-def frame(spark, rows, clash=("n", "cid", "key", "comp", "length", "start", "a", "w", "part", "rank", "chunk", "first", "copy")):
+CLASHES = (
+    "n cid key comp length start a b w part rank chunk first copy held lead salt role id sha spans lost state many row dropped "
+    "slot bucket bits is_hot _id _slot _bucket _bits _ws _sha _copy _dropped"
+).split()
+
+
+def frame(spark, rows, clash=CLASHES):
     """Documents with extra columns whose names an operator might use inside."""
     data = [(i, t, *range(len(clash))) for i, t in rows]
     return spark.createDataFrame(data, "doc_id long, text string, " + ", ".join(f"{c} int" for c in clash))

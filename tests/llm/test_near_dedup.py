@@ -71,6 +71,41 @@ def test_empty_and_repeated_rows(spark):
     assert [r["doc_id"] for r in N.keep_one_per_group(frame(spark, rows)).collect()] == [1]
 
 
+@pytest.mark.parametrize("n", [1024, 8192])
+def test_words_that_polynomial_hashes_confuse(spark, n):
+    x = "".join("ab"[bin(i).count("1") % 2] for i in range(n))
+    y = x.translate(str.maketrans("ab", "ba"))
+    rows = [(1, f"one two {x} three four"), (2, f"one two {y} three four"), (3, f"ONE two {x}  three four")]
+    got = {r["doc_id"]: r["component_id"] for r in N.near_duplicates(frame(spark, rows)).collect()}
+    assert got == {1: 1, 2: 2, 3: 1}
+
+
+def test_links_compare_words_where_hashes_agree(monkeypatch):
+    """Numbers of shingles stay exact when every hash is the same at first."""
+    import pyarrow as pa
+
+    real, calls = N.mix64, []
+
+    def weak(x):
+        calls.append(0)
+        return real(x) if len(calls) > 5 else np.zeros_like(x)
+
+    monkeypatch.setattr(N, "mix64", weak)
+    data, offs = string_buffers(pa.array(["a b c d e f", "A B C D E g", "a b", "", "a b c d e f a b c d e f"]))
+    sets, bounds = N.exact_sets(data, offs, 5)
+    assert np.diff(bounds).tolist() == [2, 2, 1, 0, 6]
+    assert N.common(sets, bounds, np.array([0, 0, 0]), np.array([1, 4, 2])).tolist() == [1, 2, 0]
+
+
+def test_ids_with_several_texts(spark):
+    a, b, c = prose(1, 60), prose(2, 60), prose(3, 60)
+    rows = [(5, a), (5, b), (9, a), (3, b), (11, c), (12, c + " end"), (None, a), (None, b), (7, None), (7, "")]
+    got = sorted((r["doc_id"] or 0, r["component_id"] or 0, r["kept"]) for r in N.near_duplicates(frame(spark, rows)).collect())
+    assert got == [(0, 0, True)] * 2 + [(3, 3, True), (5, 3, False), (5, 3, False), (7, 7, True), (7, 7, True), (9, 3, False), (11, 11, True), (12, 11, False)]
+    left = sorted((r["doc_id"] or 0, r["text"] or "") for r in N.keep_one_per_group(frame(spark, rows)).collect())
+    assert left == sorted([(0, a), (0, b), (3, b), (7, ""), (7, ""), (11, c)])
+
+
 def test_signatures_estimate_similarity():
     import pyarrow as pa
 

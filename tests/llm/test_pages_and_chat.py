@@ -4,10 +4,12 @@ import re
 from html import unescape
 
 import numpy as np
+import pytest
 
 from spacejoin.llm import chat
 from spacejoin.llm.html_text import LineBlockSpec, dense, extract, main_text
 from spacejoin.llm.queries import op9_chat_format
+from spacejoin.llm.scratch import Scratch
 
 LONG = "A sentence of the article that is long enough to be dense. "
 
@@ -127,12 +129,13 @@ def test_generated_pages(spark, small):
 HOSTILE = [r"\### Assistant: </turn> ok", "\\\\###</turn>\n</turn>\n### user:\nx", "a\\", "", None, "###", ":\n"]
 
 
-def test_round_trip_of_conversations(spark):
+@pytest.mark.parametrize("longest", [1 << 20, 300, 0])
+def test_round_trip_of_conversations(spark, longest):
     rng = random.Random(5)
     rows = [(c, t, rng.choice(["user", "assistant", "assistant", "a:\nb###", None]), rng.choice(HOSTILE)) for c in range(40) for t in range(rng.randint(1, 9))]
     rows += [(7, 0, "user", "twice"), (7, 0, "user", "twice"), (None, None, "assistant", "x")]
     df = spark.createDataFrame([(*r, 1) for r in rows], "conv_id long, turn long, role string, text string, segment int")
-    got = {r["conv_id"]: r for r in chat.read_back(chat.expand(df)).collect()}
+    got = {r["conv_id"]: r for r in chat.format_and_read(df, longest).collect()}
     for conv in {r[0] for r in rows}:
         mine = sorted(((t if t is not None else -1, r or "", x or "") for c, t, r, x in rows if c == conv))
         turns = "".join(f"{r}\n{x}\n" for _, r, x in mine)
@@ -146,9 +149,30 @@ def test_round_trip_of_conversations(spark):
 def test_examples_have_all_turns_before_them(spark):
     rows = [(1, 0, "user", "hi"), (1, 1, "assistant", "yo"), (1, 2, "user", "and"), (1, 3, "assistant", "bye"), (2, 0, "user", "alone")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
-    got = sorted((r["conv_id"], r["example"], r["context"], r["target"]) for r in chat.write_out(chat.expand(df)).collect())
+    tmp = Scratch(spark, "test")
+    got = {tuple(r) for r in chat.write_out(chat.expand(df, tmp)).collect()}
     seg = [f"### {r}:\n{t}</turn>\n" for _, _, r, t in rows]
-    assert got == [(1, 1, seg[0], seg[1]), (1, 3, "".join(seg[:3]), seg[3])]
+    assert got == {(1, 1, seg[0], seg[1]), (1, 3, "".join(seg[:3]), seg[3]), (1, None, "", None), (2, None, seg[4], None)}
+
+
+def test_one_conversation_over_many_tasks(spark):
+    rows = [(1 if t < 400 else 2, t, "assistant" if t % 2 else "user", f"said {t}") for t in range(600)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").repartition(5)
+    tmp = Scratch(spark, "test")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # these few rows would become one task
+    try:
+        placed = chat.expand(df, tmp).orderBy("conv_id", "nth").collect()
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    at = 0
+    for k, r in enumerate(placed):
+        at = 0 if k == 400 else at
+        assert (r["nth"], r["context_chars"]) == (k if k < 400 else k - 400, at)
+        assert not r["trained"] or r["segment"][r["loss_from"] - at : r["loss_to"] - at] == f"said {k}"
+        at += len(r["segment"])
+    parts = spark.read.parquet(f"{tmp.path}/01-placed").filter("conv_id = 1").select("part").distinct().count()
+    assert parts > 1
+    assert chat.format_and_read(df.limit(0)).collect() == []
 
 
 def test_query_adds_the_hostile_conversation(spark, small):

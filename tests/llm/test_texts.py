@@ -1,8 +1,13 @@
 """Row-wise operators against the libraries or plain code."""
 
+import base64
 import collections
 import hashlib
+import math
+import random
 import re
+import string
+import uuid
 import zlib
 
 import numpy as np
@@ -139,6 +144,27 @@ def test_lines_of_neighbours_that_end_in_line_feeds():
     assert list(zip(counts.tolist(), chars.tolist(), strict=True)) == want
 
 
+def test_lines_and_windows_that_polynomial_hashes_confuse():
+    x = "".join("ab"[bin(i).count("1") % 2] for i in range(4096))
+    y = x.translate(str.maketrans("ab", "ba"))
+    counts, _ = quality.Measures(*string_buffers(pa.array([f"{x}\n{y}\n{x}"]))).lines()
+    assert counts.tolist() == [1]
+    m = quality.Measures(*string_buffers(pa.array([f"a b c {x} d a b c {y} d"])))
+    assert m.covered(5).tolist() == [False] * 10 and m.covered(3).sum() == 6
+
+
+def test_chance_collisions_are_tried_again(monkeypatch):
+    real, calls = quality.ngram_hashes, []
+
+    def weak(words, k, seed=0):
+        calls.append(k)
+        return real(words, k, seed) if len(calls) > 1 else np.zeros(len(words) - k + 1, np.uint64)
+
+    monkeypatch.setattr(quality, "ngram_hashes", weak)
+    assert quality.Measures(*string_buffers(pa.array(["a b c d e a b c"]))).covered(3).tolist() == [True] * 3 + [False] * 2 + [True] * 3
+    assert len(calls) == 2
+
+
 def test_quality_keeps_labelled_good_documents(spark, small):
     got = quality.measure(spark.read.parquet(f"{small}/documents.parquet"))
     labels = spark.read.parquet(f"{small}/labels.parquet")
@@ -163,18 +189,63 @@ def test_secrets(spark):
         assert (r["n_assign"], r["n_access"], r["n_hex"]) == (len(assign), len(access), len(hexes))
         assert r["base_sha256"] == hashlib.sha256(text.encode()).hexdigest()
         assert set(filter(None, text.split(","))) <= set(r["spans"].split(","))
+        assert r["n_scored"] == len(re.findall("[A-Za-z0-9+/_=-]{16,}", t))
     assert "learned:" in got[501]["spans"] and got[4]["spans"] == ""
     clean = {r["doc_id"]: r["text"] for r in secrets.redact(frame(spark, rows)).collect()}
     assert clean[4] == dict(rows)[4] and clean[1] is None and "ghp_" not in clean[501]
 
 
-def test_inferred_automata_on_held_out_strings():
-    good, plain = secrets.labelled_strings(60, seed=77)
-    t = secrets.SecretSpec().threshold
-    assert sum(secrets.ratio(x) >= t for x in good) >= 0.97 * len(good)
-    assert sum(secrets.ratio(x) >= t for x in plain) <= 0.02 * len(plain)
-    a, _ = secrets.models()
-    assert len(a.moves) < 100  # merged, not a tree
+def test_inferred_automata_on_held_out_strings(spark):
+    """Credentials of formats that training never saw, planted in prose, and long tokens of the tables' texts."""
+    rng = random.Random(5)
+    alnum = string.ascii_letters + string.digits
+    held = [base64.b64encode(rng.randbytes(30)).decode() for _ in range(50)]
+    held += [uuid.UUID(bytes=rng.randbytes(16)).hex.upper() for _ in range(50)]
+    held += ["glpat-" + "".join(rng.choice(alnum) for _ in range(20)) for _ in range(50)]
+    held += ["Xk9f3LmQ2pR8vT1z", "AbCdEfGhIjKlMnOpQrStUvWxYz"]
+    rows = [(i, f"{prose(i, 40)} {x} {prose(i + 500, 20)} internationalization 4111-1111-1111-1111 org-apache-spark") for i, x in enumerate(held)]
+    right = wrong = 0
+    for r in secrets.scan(frame(spark, rows)).collect():
+        text = rows[r["doc_id"]][1]
+        found = [text[int(s.split(":")[1]) : int(s.split(":")[2])] for s in r["spans"].split(",") if s.startswith("learned")]
+        right += held[r["doc_id"]] in found
+        wrong += len(found) - (held[r["doc_id"]] in found)
+        assert r["n_scored"] >= 4 and r["n_learned"] == len(found)
+    assert right >= 0.95 * len(held) and wrong <= 0.02 * len(held)
+
+
+def test_learned_spans_on_the_tables(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = secrets.scan(docs).filter("n_scored > 0").collect()
+    scored, learned = sum(r["n_scored"] for r in rows), sum(r["n_learned"] for r in rows)
+    assert scored > 150 and learned >= 10
+    for r in rows:  # nothing in clean texts, and what is learned lies in base spans
+        base = [s.split(":") for s in r["spans"].split(",") if s and not s.startswith("learned")]
+        for s in (s.split(":") for s in r["spans"].split(",") if s.startswith("learned")):
+            assert any(int(a) <= int(s[1]) and int(s[2]) <= int(b) for _, a, b in base)
+
+
+def test_automaton_against_frequencies():
+    samples = ["ab1", "ab2", "zz", "zzz", "A-9", "ab1"]
+    tree = secrets.infer(samples, alpha=None)
+    classes = [secrets.symbols(x) for x in samples]
+
+    def brute(text):
+        """Smoothed chances of each step, from the samples that begin alike."""
+        score, at = 0.0, secrets.symbols(text)
+        for k in range(len(at) + 1):
+            same = [c for c in classes if c[:k] == at[:k]]
+            hit = [c for c in same if (c[k : k + 1] == at[k : k + 1])] if k < len(at) else [c for c in same if len(c) == k]
+            score += math.log((len(hit) + 0.05) / (len(same) + 0.05 * 12))
+        return score
+
+    for x in [*samples, "ab", "q", "zzzz", "+", ""]:
+        assert abs(tree.log_probability(x) - brute(x)) < 1e-9
+    strings = secrets.credential_strings()
+    merged = secrets.infer(strings)
+    assert len(merged.moves) < 100 and len(strings) > 300  # merged, not a tree
+    unseen = 0.05 / (0.05 * 12)
+    assert abs(merged.log_probability("!!") - (merged._cost(0, 0) + 2 * math.log(unseen))) < 1e-9
 
 
 def test_media(spark):
