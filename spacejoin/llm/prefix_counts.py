@@ -12,15 +12,24 @@ candidate tokens come from walking a trie from every start. A prefix that ends
 inside a word ends in a word-final token, so each length has an inner state
 (used by longer prefixes) and a final count (the answer).
 
-Over a text, counts add up from word to word: the stored table is the running
-count at every part, plus a word's own table inside it. Truncation ("how many
-characters fit into a budget") and counting are look-ups in it.
-
-Defined results: null or empty texts have 0 tokens. Extra columns are ignored.
+Over a text, counts add up from word to word. The stored table has one signed byte
+a code point: by how much the count of tokens changes with it. Its running sum is
+the exact count at every prefix, so counting, truncation to a budget and splitting
+need neither the text nor the tokenizer again.
+
+The library normalises parts that are not plain small letters and says where their
+words end; their tokens are counted by the same dynamic programming. Only where
+normalising is not character by character (a combining mark that composes) is each
+prefix of that part normalised anew.
+
+Defined results: null or empty texts have 0 tokens and an empty table. Texts and
+words of any length are treated whole. Rows are counted one by one, so repeated and
+null ids change nothing; an empty table gives no rows. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -31,8 +40,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .merge_rounds import NO_RANK, MergeTable, merge_words
-from .wordhash import ragged, string_buffers
-from .wordtokens import DEFAULT_TOKENIZER, LONGEST_WORD, _PLAIN, WordIds, text_blocks, tokenizer_path
+from .scratch import Scratch
+from .wordhash import SEPARATOR, ragged, string_buffers
+from .wordtokens import DEFAULT_TOKENIZER, _PLAIN, WordIds, text_blocks, tokenizer_path
 
 
 class PrefixTables:
@@ -170,42 +180,124 @@ class PrefixTables:
                     put_last[ee[some]] = token[some]
         return answer if everywhere else answer[bounds[1:] - 1]
 
-    def part_counts(self, parts: pa.Array) -> np.ndarray:
-        """Tokens of distinct parts: by prefix tables where they are plain words, else by the library."""
+    def counts(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Counts at every byte prefix of normalised words: (flat, offsets)."""
+        bounds = np.concatenate([[0], np.cumsum([len(w) for w in words])]).astype(np.int64)
+        raw = np.frombuffer(b"".join(words), np.uint8)
+        pieces = [np.zeros(0, np.int32)]
+        for k in range(0, len(words), 50_000):
+            lo, hi = bounds[k], bounds[min(k + 50_000, len(words))]
+            pieces.append(self.words(raw[lo:hi], bounds[k : k + 50_001] - lo, everywhere=True))
+        return np.concatenate(pieces), bounds
+
+    def part_steps(self, parts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """By how much each code point of distinct parts changes the count: (flat signed bytes, offsets)."""
         data, offs = string_buffers(parts)
         size = np.diff(offs)
         plain = np.diff(np.concatenate([[0], np.cumsum(_PLAIN[data])])[offs]) == size
-        plain &= (size <= LONGEST_WORD) & (size > 0)
-        some = np.flatnonzero(plain)
-        out = np.zeros(len(size), np.int64)
-        for k in range(0, len(some), 50_000):
-            these = some[k : k + 50_000]
-            raw = data[ragged(offs[:-1][these], size[these])]
-            out[these] = self.words(raw, np.concatenate([[0], np.cumsum(size[these])]))
-        rest = np.flatnonzero(~plain & (size > 0))
-        out[rest] = [len(x) for x in self.base.library_ids([parts[int(i)].as_py().decode() for i in rest])]
-        return out
-
-    def running(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """The stored table: (running counts behind every part, index of each text's first entry); entry 0 of a text is 0."""
-        coded, first = self.parts(texts)
-        each = self.part_counts(coded.dictionary)[coded.indices.to_numpy()]
-        total = np.concatenate([[0], np.cumsum(each)])
-        return total, first
-
-    def parts(self, texts: pa.Array):
-        return self.base.parts(texts)
-
-    def totals(self, texts: pa.Array) -> np.ndarray:
-        """Tokens of whole texts."""
+        some, rest = np.flatnonzero(plain & (size > 0)), np.flatnonzero(~plain)
+        raw = data.tobytes()
+        others = [raw[offs[i] : offs[i + 1]].decode() for i in rest]
+        # words behind those of plain parts: pieces of the others, then single letters for prefixes inside contractions
+        words = [raw[offs[i] : offs[i + 1]] for i in some]
+        plans = [self._plan(text, words) for text in others]
+        flat, bounds = self.counts(words)
+        lead = (data & 0xC0) != 0x80
+        chars = np.diff(np.concatenate([[0], np.cumsum(lead)])[offs])
+        ends = np.concatenate([[0], np.cumsum(chars)])
+        out = np.zeros(ends[-1], np.int64)
+        if len(some):
+            # the count at a code point is that at its last byte
+            last = np.ones(bounds[len(some)], bool)
+            own = data[ragged(offs[:-1][some], size[some])]
+            last[:-1] = (own[1:] & 0xC0) != 0x80
+            at = np.flatnonzero(last)
+            value = flat[: bounds[len(some)]][at].astype(np.int64)
+            step = np.diff(value, prepend=0)
+            first = np.cumsum(chars[some]) - chars[some]
+            step[first] = value[first]
+            out[ragged(ends[:-1][some], chars[some])] = step
+        for i, plan in zip(rest, plans, strict=True):
+            out[ends[i] : ends[i + 1]] = np.diff([sum(int(flat[bounds[w] + k - 1]) for w, k in x) for x in plan], prepend=0)
+        if len(out) and (out.min() < -128 or out.max() > 127):
+            raise ValueError("a step beyond a signed byte")
+        return out.astype(np.int8), ends
+
+    def _plan(self, text: str, words: list[bytes]) -> list[list[tuple[int, int]]]:
+        """For every prefix of a part the (word number, bytes) whose counts add up; new words are put behind ``words``."""
+        library = self.base.library
+        whole = library.normalizer.normalize_str(text)
+        each = [library.normalizer.normalize_str(c) for c in text]
+        plan: list[list[tuple[int, int]]] = []
+
+        def add(raw: bytes) -> tuple[int, int]:
+            words.append(raw)
+            return len(words) - 1, len(raw)
+
+        if "".join(each) != whole or any(len(c) != 1 for c in each):
+            for k in range(1, len(text) + 1):
+                plan.append([add(raw) for raw, _ in self.base.split(library.normalizer.normalize_str(text[:k]))])
+            return plan
+        done: list[tuple[int, int]] = []
+        for raw, (start, end) in self.base.split(whole):
+            while len(plan) < start:  # code points that belong to no word
+                plan.append(list(done))
+            number, at = add(raw)[0], 0
+            mixed = whole[start] == "'" and end > start + 1 and whole[start + 1 : end].isalpha()
+            for k in range(start, end):
+                at += len(whole[k].encode())
+                if mixed and start < k < end - 1:  # inside a contraction: the sign and the letters are words of their own
+                    plan.append([*done, add(b"'"), add(whole[start + 1 : k + 1].encode())])
+                else:
+                    plan.append([*done, (number, at)])
+            done = [*done, (number, at)]
+        while len(plan) < len(text):
+            plan.append(list(done))
+        return plan
+
+    def steps_of(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """The stored tables of a block: (flat signed bytes, one a code point; offsets of the texts)."""
         texts = texts.fill_null("")
-        special = pc.match_substring(texts, "<|")
-        whole = np.flatnonzero(special.to_numpy(zero_copy_only=False)) if pc.any(special).as_py() else []
-        total, first = self.running(pc.if_else(special, "", texts) if len(whole) else texts)
-        out = total[first[1:]] - total[first[:-1]]
-        for i, x in zip(whole, self.base.library_ids([texts[int(i)].as_py() for i in whole]), strict=True):
-            out[i] = len(x)
-        return out
+        data, offs = string_buffers(texts)
+        special = np.flatnonzero(pc.match_substring(texts, "<|").to_numpy(zero_copy_only=False))
+        if not len(special):
+            return self._steps(texts)
+        # special strings are one token each, and what stands between them is encoded on its own
+        raw = data.tobytes()
+        pieces, kinds, count = [], [], np.zeros(len(texts), np.int64)
+        marks, begin = set(special.tolist()), re.compile(self.base.specials)
+        for i in range(len(texts)):
+            text = raw[offs[i] : offs[i + 1]].decode()
+            cut = begin.split(text) if i in marks else [text]
+            pieces += cut
+            kinds += [k % 2 == 1 for k in range(len(cut))]
+            count[i] = len(cut)
+        is_special = np.array(kinds)
+        flat, ends = self._steps(pa.array(["" if k else p for p, k in zip(pieces, kinds, strict=True)], pa.string()))
+        out: list[np.ndarray] = []
+        for k in range(len(pieces)):
+            out.append(self._special_steps(pieces[k]) if is_special[k] else flat[ends[k] : ends[k + 1]])
+        size = np.array([len(x) for x in out])
+        return np.concatenate(out), np.concatenate([[0], np.cumsum(size)])[np.concatenate([[0], np.cumsum(count)])]
+
+    def _special_steps(self, text: str) -> np.ndarray:
+        """Steps of a special string: those of its letters until the last makes it one token."""
+        steps, _ = self._steps(pa.array([text[:-1]]))
+        return np.append(steps, np.int8(1 - int(steps.sum()))).astype(np.int8)
+
+    def _steps(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        data, offs = string_buffers(texts)
+        coded, first = self.base.parts(texts)
+        flat, ends = self.part_steps(coded.dictionary)
+        which = coded.indices.to_numpy()
+        lead = (data & 0xC0) != 0x80
+        chars = np.concatenate([[0], np.cumsum(lead)])
+        bounds = chars[offs]
+        out = np.zeros(bounds[-1], np.int8)
+        # code points that are not white space lie end to end in the parts
+        inside = ~SEPARATOR[data[lead]]
+        out[inside] = flat[ragged(ends[:-1][which], np.diff(ends)[which])]
+        return out, bounds
 
 
 @dataclass(frozen=True)
@@ -214,6 +306,11 @@ class PrefixTable:
 
     counts: np.ndarray
 
+    @classmethod
+    def of(cls, steps: bytes | None) -> PrefixTable:
+        """From a stored table."""
+        return cls(np.concatenate([[0], np.cumsum(np.frombuffer(steps or b"", np.int8), dtype=np.int64)]))
+
     def tokens(self, chars: int) -> int:
         return int(self.counts[min(chars, len(self.counts) - 1)])
 
@@ -223,32 +320,8 @@ class PrefixTable:
 
 
 def prefix_table(text: str | None, tables: PrefixTables) -> PrefixTable:
-    """Exact counts at every prefix. Only prefixes that end in a part that isn't a plain word ask the library."""
-    text = text or ""
-    counts = np.zeros(len(text) + 1, np.int64)
-    if "<|" in text:
-        counts[1:] = [len(x) for x in tables.base.library_ids([text[:k] for k in range(1, len(text) + 1)])]
-        return PrefixTable(counts)
-    at = base = 0
-    while at < len(text):
-        if text[at] in " \t\n\r\x0b\x0c":
-            at += 1
-            counts[at] = base
-            continue
-        end = at + 1
-        while end < len(text) and text[end] not in " \t\n\r\x0b\x0c":
-            end += 1
-        word = text[at:end]
-        raw = word.lower().encode()
-        if len(word.lower()) == len(word) and _PLAIN[np.frombuffer(raw, np.uint8)].all() and len(raw) <= LONGEST_WORD:
-            each = tables.words(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), everywhere=True)
-            ends = np.cumsum([len(c.encode()) for c in word.lower()]) - 1
-            counts[at + 1 : end + 1] = base + each[ends]
-        else:
-            got = tables.base.library_ids([word[:k] for k in range(1, len(word) + 1)])
-            counts[at + 1 : end + 1] = [base + len(x) for x in got]
-        at, base = end, int(counts[end])
-    return PrefixTable(counts)
+    """Exact counts at every prefix of one text."""
+    return PrefixTable.of(tables.steps_of(pa.array([text or ""]))[0].tobytes())
 
 
 _loaded: dict[str, PrefixTables] = {}
@@ -260,38 +333,69 @@ def prefix_tables(path: str) -> PrefixTables:
     return _loaded[path]
 
 
-def _count_batches(batches: Iterator[pa.RecordBatch], path: str, limit: int) -> Iterator[pa.RecordBatch]:
+def _table_batches(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.RecordBatch]:
     tables = prefix_tables(path)
     for batch in batches:
         texts = batch.column(1)
         for a, b in text_blocks(texts):
             part = texts.slice(a, b - a)
-            n = tables.totals(part)
+            steps, ends = tables.steps_of(part)
+            stored = pa.Array.from_buffers(pa.large_binary(), b - a, [None, pa.py_buffer(ends.astype(np.int64)), pa.py_buffer(steps)])
             size = pc.binary_length(part).fill_null(0).cast(pa.int64())
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0).slice(a, b - a), size, pa.array(n.astype(np.int64)), pa.array(n > limit)],
-                names=["doc_id", "n_bytes", "n_tokens", "over_limit"],
-            )
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), size, stored.cast(pa.binary())], names=["doc_id", "n_bytes", "steps"])
 
 
-def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 2048) -> DataFrame:
-    """doc_id, n_bytes, n_tokens, over_limit: one row per document. Narrow."""
+def stored_tables(docs: DataFrame, path: str | None = None) -> DataFrame:
+    """doc_id, n_bytes, steps (one signed byte a code point): the prefix table of every document. Narrow."""
     path = path or tokenizer_path(DEFAULT_TOKENIZER)
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(
-        lambda it: _count_batches(it, path, limit), "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
+        lambda it: _table_batches(it, path), "doc_id long, n_bytes long, steps binary"
+    )
+
+
+def _answer_batches(batches: Iterator[pa.RecordBatch], limit: int) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        total, fit = [], []
+        for steps in batch.column(2).to_pylist():
+            table = PrefixTable.of(steps)
+            total.append(int(table.counts[-1]))
+            fit.append(table.longest_within(limit))
+        yield pa.RecordBatch.from_arrays(
+            [batch.column(0), batch.column(1), pa.array(total, pa.int64()), pa.array([n > limit for n in total], pa.bool_()), pa.array(fit, pa.int64())],
+            names=["doc_id", "n_bytes", "n_tokens", "over_limit", "chars_within"],
+        )
+
+
+def answers(tables: DataFrame, limit: int = 2048) -> DataFrame:
+    """doc_id, n_bytes, n_tokens, over_limit, chars_within (longest prefix of at most ``limit`` tokens), from stored tables alone."""
+    return tables.select("doc_id", "n_bytes", "steps").mapInArrow(
+        lambda it: _answer_batches(it, limit), "doc_id long, n_bytes long, n_tokens long, over_limit boolean, chars_within long"
     )
 
 
+def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 2048) -> DataFrame:
+    """``answers`` from the tables of all documents, which are written first."""
+    spark = docs.sparkSession
+    tmp, out = Scratch(spark, "prefix-tables"), Scratch(spark, "token-counts")
+    result = out.save(answers(tmp.save(stored_tables(docs, path), "tables"), limit), "result")
+    tmp.drop()
+    return result
+
+
 def truncate_to_budget(docs: DataFrame, budget: int, path: str | None = None) -> DataFrame:
-    """doc_id, text, n_chars: the longest prefix of each text whose tokens fit into ``budget``."""
+    """doc_id, text, n_chars: the longest prefix of each text whose tokens fit into ``budget``. Narrow."""
     path = path or tokenizer_path(DEFAULT_TOKENIZER)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables = prefix_tables(path)
         for batch in batches:
-            texts = [(t or "") for t in batch.column(1).to_pylist()]
-            ends = [prefix_table(t, tables).longest_within(budget) for t in texts]
-            short = [t[:k] for t, k in zip(texts, ends, strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(short, pa.string()), pa.array(ends, pa.int64())], names=["doc_id", "text", "n_chars"])
+            for a, b in text_blocks(batch.column(1)):
+                texts = batch.column(1).slice(a, b - a)
+                steps, ends = tables.steps_of(texts)
+                fit = [PrefixTable.of(steps[i:j].tobytes()).longest_within(budget) for i, j in zip(ends[:-1], ends[1:], strict=True)]
+                short = [(t or "")[:k] for t, k in zip(texts.to_pylist(), fit, strict=True)]
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0).slice(a, b - a), pa.array(short, pa.string()), pa.array(fit, pa.int64())], names=["doc_id", "text", "n_chars"]
+                )
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(cut, "doc_id long, text string, n_chars long")

@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import json
 import os
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -61,10 +62,13 @@ class WordIds:
 
         self.library = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as file:
-            model = json.load(file)["model"]
+            whole = json.load(file)
+        model = whole["model"]
+        self.specials = "(" + "|".join(re.escape(t["content"]) for t in whole["added_tokens"]) + ")"
         vocab, end = model["vocab"], model["end_of_word_suffix"]
         self.end = end
         letters = byte_letters()
+        self._bytes = {c: b for b, c in enumerate(letters)}
         self.inner_id = np.array([vocab[c] for c in letters], np.int32)
         self.final_id = np.array([vocab[c + end] for c in letters], np.int32)
         pairs = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
@@ -73,9 +77,13 @@ class WordIds:
         merged = np.array([vocab[a + b] for a, b in pairs], np.int32)
         self.merges = (left, right, merged)
         self.table = MergeTable(left, right, np.arange(len(pairs), dtype=np.int32), merged)
-        del model, vocab, pairs
+        del whole, model, vocab, pairs
         give_back()
 
+    def split(self, normalised: str) -> list[tuple[bytes, tuple[int, int]]]:
+        """Words of a normalised text, with their code points: (bytes, (start, end))."""
+        return [(bytes(self._bytes[c] for c in word), at) for word, at in self.library.pre_tokenizer.pre_tokenize_str(normalised)]
+
     def library_ids(self, texts: list[str]) -> list[list[int]]:
         out = []
         for at in range(0, len(texts), 10_000):

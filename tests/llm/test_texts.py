@@ -51,13 +51,26 @@ def test_token_counts(spark, library):
 
 def test_every_prefix(library):
     tables = prefix_counts.prefix_tables(tokenizer_path(DEFAULT_TOKENIZER))
-    for text in [*EXTRA[:5], prose(3, 20), "Threerththing, onerblend's édor\tanbleen 日本", None]:
+    odd = ["We'll they've I'D x're '' 're !'s 3's can't'", "İstanbul ÀÉ e\u0301a\u0323\u0302 Ωmega ΑΣ 日本語テスト 각 ½ ²", "a" * 700, "<|endoftext|", "x<|startoftext|><|endoftext|>y<|"]
+    for text in [*EXTRA[:6], *odd, prose(3, 20), "Threerththing, onerblend's édor\tanbleen 日本", None]:
         table = prefix_counts.prefix_table(text, tables)
         want = [len(library.encode((text or "")[:k], add_special_tokens=False).ids) for k in range(len(text or "") + 1)]
         assert table.counts.tolist() == want
         assert table.longest_within(5) == max(k for k, n in enumerate(want) if n <= 5)
 
 
+def test_truncation_from_stored_tables(spark, library):
+    rows = all_rows()[:30]
+    tables = prefix_counts.stored_tables(frame(spark, rows))
+    got = by_id(prefix_counts.answers(tables, 7))
+    cut = by_id(prefix_counts.truncate_to_budget(frame(spark, rows), 7))
+    for i, t in rows:
+        k = got[i]["chars_within"]
+        assert cut[i]["n_chars"] == k and cut[i]["text"] == (t or "")[:k]
+        assert len(library.encode((t or "")[:k], add_special_tokens=False).ids) <= 7
+        assert k == len(t or "") or got[i]["n_tokens"] > 7 or len(library.encode(t or "", add_special_tokens=False).ids) <= 7
+
+
 def test_sentencepieces(spark):
     import sentencepiece
 
