@@ -10,11 +10,13 @@ number inside each scan task plus a prefix sum over tasks, so no length is ever
 gathered in one task.
 
 Defined results: null or empty texts give one piece, the end id. Rows that
-repeat an id are packed each. Extra columns are ignored.
+repeat an id, or have none, are packed each. Longer texts give full sequences and a
+rest. An empty table gives no rows. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import itertools
 import zlib
 from collections import defaultdict
 from collections.abc import Iterator
@@ -77,18 +79,37 @@ def shortest_pack_first(histogram: dict[int, int], limit: int) -> list[Pattern]:
     return [Pattern(held, n) for held, n in sorted(merged.items(), reverse=True)]
 
 
-def slots(patterns: list[Pattern]) -> list[tuple[int, int, int, int, int]]:
-    """(length, first rank, last rank, first sequence, offset): who takes which place of which pattern."""
+def slots(patterns: list[Pattern]) -> np.ndarray:
+    """Rows (length, first rank, first sequence, offset, times): who takes which place of which pattern.
+
+    Equal lengths of a pattern lie side by side and make one row, ``times`` pieces a
+    sequence. A length opens or splits one composition at most, so there are fewer
+    than 2 * limit patterns, and lengths that differ and fit into 2048 are at most
+    63: the table has a quarter of a million rows at the very most, whatever the corpus.
+    """
     out, taken, base = [], defaultdict(int), 0
     for pattern in patterns:
         at = 0
-        for length in pattern.lengths:
-            lo = taken[length]
-            taken[length] += pattern.count
-            out.append((length, lo, lo + pattern.count - 1, base, at))
-            at += length
+        for length, run in itertools.groupby(pattern.lengths):
+            times = len(list(run))
+            out.append((length, taken[length], base, at, times))
+            taken[length] += pattern.count * times
+            at += length * times
         base += pattern.count
-    return out
+    return np.array(sorted(out), np.int64).reshape(-1, 5)
+
+
+def _place_batches(batches: Iterator[pa.RecordBatch], places: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Pieces with their rank among those of their length in, with sequence and offset out."""
+    keys = (places[:, 0] << 50) + places[:, 1]
+    for batch in batches:
+        length, rank = (batch.column(i).to_numpy(zero_copy_only=False) for i in (2, 5))
+        row = places[np.searchsorted(keys, (length << 50) + rank, side="right") - 1]
+        nth, times = rank - row[:, 1], row[:, 4]
+        yield pa.RecordBatch.from_arrays(
+            [*batch.columns[:5], pa.array(row[:, 2] + nth // times), pa.array(row[:, 3] + nth % times * length)],
+            names=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"],
+        )
 
 
 def _piece_batches(batches: Iterator[pa.RecordBatch], path: str, spec: PackingSpec) -> Iterator[pa.RecordBatch]:
@@ -144,22 +165,14 @@ def pack(docs: DataFrame, path: str | None = None, spec: PackingSpec = PackingSp
     counts = tmp.save(pieces.groupBy("part", "length").agg(F.count(F.lit(1)).alias("n")), "counts")
     histogram = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     places = slots(shortest_pack_first(histogram, spec.limit))
-    places = spark.createDataFrame(places, "length long, lo long, hi long, base long, offset long")
     earlier = Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     before = counts.select("part", "length", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("before"))
-    ranked = pieces.join(before, ["part", "length"]).withColumn("rank", F.col("before") + F.col("nth"))
-    placed = ranked.join(F.broadcast(places), "length").filter("rank BETWEEN lo AND hi")
-    result = out.save(
-        placed.select(
-            "doc_id",
-            "start",
-            "length",
-            "ids_crc32",
-            "doc_tokens",
-            (F.col("base") + F.col("rank") - F.col("lo")).alias("sequence_id"),
-            "offset",
-        ),
-        "result",
+    ranked = pieces.join(before, ["part", "length"])
+    ranked = ranked.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.col("before") + F.col("nth")).alias("rank"))
+    placed = ranked.mapInArrow(
+        lambda it: _place_batches(it, places),
+        "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long",
     )
+    result = out.save(placed, "result")
     tmp.drop()
     return result

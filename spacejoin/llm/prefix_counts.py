@@ -45,6 +45,9 @@ from .wordhash import SEPARATOR, ragged, string_buffers
 from .wordtokens import DEFAULT_TOKENIZER, _PLAIN, WordIds, text_blocks, tokenizer_path
 
 
+REMEMBERED = 200_000
+
+
 class PrefixTables:
     """Per-word prefix tables for a tokenizer whose merges end words with a suffix."""
 
@@ -57,6 +60,10 @@ class PrefixTables:
         self.left, self.right = np.arange(n, dtype=np.int32), np.arange(n, dtype=np.int32)
         self.left[merged], self.right[merged] = left, right
         self._grow_trie(n)
+        self._forget()
+
+    def _forget(self) -> None:
+        self.known, self.known_steps, self.known_ends = pa.array([], pa.binary()), np.zeros(0, np.int8), np.zeros(1, np.int64)
 
     def _spell(self, n: int) -> list[tuple[bytes, bool] | None]:
         words: list[tuple[bytes, bool] | None] = [None] * n
@@ -191,6 +198,22 @@ class PrefixTables:
         return np.concatenate(pieces), bounds
 
     def part_steps(self, parts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Steps of distinct parts, those of earlier blocks remembered (up to ``REMEMBERED`` parts, then anew)."""
+        at = pc.index_in(parts, value_set=self.known)
+        new = parts.filter(at.is_null())
+        flat, ends = self._new_steps(new)
+        place = at.fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
+        place[place < 0] = len(self.known) + np.arange(len(new))
+        flat = np.concatenate([self.known_steps, flat])
+        ends = np.concatenate([self.known_ends, self.known_ends[-1] + ends[1:]])
+        size = np.diff(ends)[place]
+        out = flat[ragged(ends[:-1][place], size)]
+        self.known, self.known_steps, self.known_ends = pa.concat_arrays([self.known, new.cast(pa.binary())]), flat, ends
+        if len(self.known) > REMEMBERED or len(flat) > 16 * REMEMBERED:
+            self._forget()
+        return out, np.concatenate([[0], np.cumsum(size)])
+
+    def _new_steps(self, parts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """By how much each code point of distinct parts changes the count: (flat signed bytes, offsets)."""
         data, offs = string_buffers(parts)
         size = np.diff(offs)

@@ -7,16 +7,22 @@ picture with half-resolution chroma (8 luma, 2 + 2 chroma blocks). The file is
 progressive: spectral bands 1-24 and 25-48, each sent with its lowest bit held
 back (a first scan) and then refined by that bit, after two scans for the DC.
 
-Reading accumulates the scans into coefficient arrays. Two readers do this: a
-general one for any progressive Huffman file (eight bits, one to four
-components), bit by bit; and one for scans whose symbols all have one size, as
-here, which unpacks all blocks of a batch at once and checks every code bit. A
-file that doesn't pass that check goes to the general reader. An inverse
-transform in exact integer arithmetic, chroma upsampling and colour conversion
-then give full-resolution RGB tensors.
-
-Defined results: null and empty texts have a payload of 576 bytes of 255. Extra
-columns are ignored.
+Reading accumulates scan after scan into coefficient arrays, by what each header
+says: a first scan of a spectral band puts its values, shifted by the bits held
+back, and a refinement adds the next bit. Where the symbols of a scan all have one
+size, as here, the blocks of all files of a batch with the same scans are unpacked at
+once, and every code bit is checked. Any other progressive Huffman file (eight
+bits, one to four components), and one that fails that check, is read bit by bit.
+An inverse transform in exact integer arithmetic, chroma upsampling and colour
+conversion then give full-resolution RGB tensors.
+
+The media column is written as a table (``media_table``) and features are computed
+from what is read back (``decoded``).
+
+Defined results: null and empty texts have a payload of 576 bytes of 255. Texts of
+any length are stored whole, and equal texts give equal files. Rows are stored one
+by one, so repeated and null ids change nothing; an empty table gives no rows.
+Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -31,13 +37,15 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .wordhash import string_buffers
+from .scratch import Scratch
+from .wordhash import ragged, string_buffers
 
 UNIT, PER_BLOCK, BAND = 576, 48, 24
-FIRST_BYTES, REFINE_BYTES = 27, 4  # of a block's band: 24 nine-bit codes; an end-of-band code and 24 bits
+REFINE_BYTES = 4  # of a block's band: an end-of-band code and 24 bits
 SAMPLING = ((2, 2), (1, 1), (1, 1))
 BANDS = ((1, 24), (25, 48))
 
@@ -414,53 +422,76 @@ def read_general(data: bytes) -> tuple[Picture, list[np.ndarray]]:
     return picture, reader.coefs
 
 
-def _is_uniform(p: Picture) -> bool:
-    """Whether scans, sampling and tables are those the fast reader unpacks."""
-    shape = tuple((c.h, c.v) for c in p.components) == SAMPLING
-    want = [((0, 1, 2), 0, 0, 0, 1), ((0, 1, 2), 0, 0, 1, 0)]
-    want += [((c,), a, b, high, low) for high, low in ((0, 1), (1, 0)) for a, b in BANDS for c in range(3)]
-    have = [(tuple(s.components), s.first, s.last, s.high, s.low) for s in p.scans]
-    if not shape or have != want or any(s.restart for s in p.scans) or p.width % 16 or p.height % 16:
-        return False
-    return all(
-        s.huffman.get((1, t[1]), (b"", b"")) == ((bytes(_ONE_BIT), b"\x08") if s.high == 0 else (bytes(_EIGHT_BIT), b"\x00"))
-        for s in p.scans[2:]
-        for t in s.tables
-    ) and all(s.huffman.get((0, 0)) == (bytes(_ONE_BIT), b"\x00") for s in p.scans[:1])
+def _kind(p: Picture, s: Scan) -> str | None:
+    """How a scan's blocks can be unpacked at once: "dc" (zeros), "first" or "refine"; None if they can't."""
+    if s.restart:
+        return None
+    if s.last == 0:
+        plain = s.high or all(s.huffman.get((0, t[0])) == (bytes(_ONE_BIT), b"\x00") for t in s.tables)
+        return "dc" if plain and len(s.components) == len(p.components) else None
+    table = s.huffman.get((1, s.tables[0][1]))
+    if len(s.components) != 1 or (s.last - s.first + 1) % 8:
+        return None
+    if s.high == 0:
+        return "first" if table == (bytes(_ONE_BIT), b"\x08") else None
+    return "refine" if table == (bytes(_EIGHT_BIT), b"\x00") and s.high == s.low + 1 else None
+
+
+def _script(p: Picture) -> tuple | None:
+    """Sampling and scans of a file whose blocks can be unpacked at once."""
+    scans = tuple((_kind(p, s), tuple(s.components), s.first, s.last, s.low) for s in p.scans)
+    whole = all(c.columns == c.stride and c.rows == c.height for c in p.components)
+    return (tuple((c.h, c.v) for c in p.components), scans) if whole and all(x[0] for x in scans) else None
+
+
+def _accumulate(pictures: list[Picture]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(coefficients of all blocks of files with one script, whether each block's code bits were right, offsets of the files)."""
+    counts = np.array([[c.stride * c.height for c in p.components] for p in pictures])
+    ends = np.concatenate([[0], np.cumsum(counts.sum(axis=1))])
+    starts = ends[:-1, None] + np.cumsum(counts, axis=1) - counts
+    coefs, good = np.zeros((ends[-1], 64), np.int32), np.ones(ends[-1], bool)
+    for k, scan in enumerate(pictures[0].scans):
+        raw = [p.scans[k].data.replace(b"\xff\x00", b"\xff") for p in pictures]
+        kind, width = _kind(pictures[0], scan), scan.last - scan.first + 1
+        if kind == "dc":
+            for n, x in enumerate(raw):
+                good[ends[n] : ends[n + 1]] &= x == _pad_bits(int(ends[n + 1] - ends[n]))
+            continue
+        c = scan.components[0]
+        size = width * 9 // 8 if kind == "first" else 1 + width // 8
+        for n, x in enumerate(raw):
+            if len(x) != counts[n, c] * size:
+                good[ends[n] : ends[n + 1]] = False
+                raw[n] = bytes(counts[n, c] * size)
+        rows = ragged(starts[:, c], counts[:, c])
+        coded = np.frombuffer(b"".join(raw), np.uint8).reshape(-1, size)
+        if kind == "first":
+            bits = np.unpackbits(coded, axis=1).reshape(-1, width, 9)
+            good[rows] &= ~bits[:, :, 0].any(axis=1) & bits[:, :, 1].all(axis=1)
+            coefs[rows, scan.first : scan.last + 1] = np.packbits(bits[:, :, 1:], axis=2)[:, :, 0].astype(np.int32) << scan.low
+        else:
+            good[rows] &= coded[:, 0] == 0
+            coefs[rows, scan.first : scan.last + 1] |= np.unpackbits(coded[:, 1:], axis=1).astype(np.int32) << scan.low
+    return coefs, good, ends
 
 
 def read_files(files: list[bytes]) -> list[tuple[Picture, np.ndarray]]:
     """(picture, coefficients of all blocks: component after component, zigzag positions) of each file."""
     pictures = [parse(f) for f in files]
     out: list = [None] * len(files)
-    fast = []
+    alike: dict[tuple, list[int]] = {}
     for i, p in enumerate(pictures):
-        counts = [c.stride * c.height for c in p.components]
-        ok = _is_uniform(p)
-        raw = [s.data.replace(b"\xff\x00", b"\xff") for s in p.scans]
-        ok = ok and all(raw[k] == _pad_bits(sum(counts)) for k in (0, 1))
-        sizes = [n * FIRST_BYTES for n in counts] * 2 + [n * REFINE_BYTES for n in counts] * 2
-        if ok and [len(x) for x in raw[2:]] == sizes:
-            fast.append((i, raw[2:], counts))
-        else:
-            out[i] = (p, np.concatenate(read_general(files[i])[1]))
-    if fast:
-        blocks = [sum(c) for _, _, c in fast]
-        coefs = np.zeros((sum(blocks), 64), np.int32)
-        good = np.ones(sum(blocks), bool)
-        for band, (first, last) in enumerate(BANDS):
-            coded = np.frombuffer(b"".join(x for _, raw, _ in fast for x in raw[3 * band : 3 * band + 3]), np.uint8)
-            bits = np.unpackbits(coded.reshape(-1, FIRST_BYTES), axis=1).reshape(-1, BAND, 9)
-            good &= ~bits[:, :, 0].any(axis=1) & bits[:, :, 1].all(axis=1)
-            value = np.packbits(bits[:, :, 1:], axis=2)[:, :, 0].astype(np.int32)
-            low = np.frombuffer(b"".join(x for _, raw, _ in fast for x in raw[6 + 3 * band : 9 + 3 * band]), np.uint8)
-            low = low.reshape(-1, REFINE_BYTES)
-            good &= low[:, 0] == 0
-            coefs[:, first : last + 1] = value << 1 | np.unpackbits(low[:, 1:], axis=1)
-        ends = np.concatenate([[0], np.cumsum(blocks)])
-        for n, (i, _, _) in enumerate(fast):
-            part = slice(ends[n], ends[n + 1])
-            out[i] = (pictures[i], coefs[part] if good[part].all() else np.concatenate(read_general(files[i])[1]))
+        script = _script(p)
+        if script is not None:
+            alike.setdefault(script, []).append(i)
+    for mine in alike.values():
+        coefs, good, ends = _accumulate([pictures[i] for i in mine])
+        for n, i in enumerate(mine):
+            if good[ends[n] : ends[n + 1]].all():
+                out[i] = (pictures[i], coefs[ends[n] : ends[n + 1]])
+    for i, found in enumerate(out):
+        if found is None:
+            out[i] = (pictures[i], np.concatenate(read_general(files[i])[1]))
     return out
 
 
@@ -563,7 +594,7 @@ def payload(text: bytes) -> bytes:
     return text + b"\xff" * (max(1, -(-len(text) // UNIT)) * UNIT - len(text))
 
 
-def _groups(data: np.ndarray, offs: np.ndarray, size: int = 1 << 19) -> Iterator[tuple[int, int]]:
+def _groups(_: object, offs: np.ndarray, size: int = 1 << 19) -> Iterator[tuple[int, int]]:
     first, n = 0, len(offs) - 1
     while first < n:
         last = max(first + 1, int(np.searchsorted(offs, offs[first] + size, side="right")) - 1)
@@ -572,39 +603,47 @@ def _groups(data: np.ndarray, offs: np.ndarray, size: int = 1 << 19) -> Iterator
         first = last
 
 
-def _media_batches(batches: Iterator[pa.RecordBatch], keep: bool) -> Iterator[pa.RecordBatch]:
+def _file_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, text) in, (id, bytes of the text, file) out."""
     for batch in batches:
         data, offs = string_buffers(batch.column(1))
         raw = data.tobytes()
         for a, b in _groups(data, offs):
             texts = [raw[offs[i] : offs[i + 1]] for i in range(a, b)]
             distinct = list(dict.fromkeys(texts))
-            files = write_files([payload(t) for t in distinct])
+            files = dict(zip(distinct, write_files([payload(t) for t in distinct]), strict=True))
+            columns = [batch.column(0).slice(a, b - a), pa.array([len(t) for t in texts], pa.int64()), pa.array([files[t] for t in texts], pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_bytes", "media"])
+
+
+def _decode_batches(batches: Iterator[pa.RecordBatch], pixels_too: bool) -> Iterator[pa.RecordBatch]:
+    """(id, bytes of the text, file) in, what the file gives back out."""
+    for batch in batches:
+        sizes = np.concatenate([[0], np.cumsum(pc.binary_length(batch.column(2)).to_numpy(zero_copy_only=False), dtype=np.int64)])
+        for a, b in _groups(None, sizes):
+            files = batch.column(2).slice(a, b - a).to_pylist()
+            distinct = list(dict.fromkeys(files))
             known = {}
-            read = read_files(files)
-            flat = samples(np.concatenate([c for _, c in read]), np.ones(64, np.int64))  # files written here scale by 1
-            ends = np.cumsum([0, *(len(c) for _, c in read)])
-            for n, (text, file, (picture, coefs)) in enumerate(zip(distinct, files, read, strict=True)):
+            for file, (picture, coefs) in zip(distinct, read_files(distinct), strict=True):
                 back = payload_of(picture, coefs)
-                pixels = rgb(picture, flat[ends[n] : ends[n + 1]])
-                known[text] = (
-                    len(text),
+                pixels = rgb(picture, block_samples(picture, coefs))
+                known[file] = (
                     len(back),
                     hashlib.sha256(back).hexdigest(),
                     zlib.crc32(back[-32:]),
                     len(file),
                     hashlib.sha256(file).hexdigest(),
                     feature(pixels),
-                    *((file, pixels.tobytes(), pixels.shape[1], pixels.shape[0]) if keep else ()),
+                    *((pixels.tobytes(), pixels.shape[1], pixels.shape[0]) if pixels_too else ()),
                 )
-            columns = list(zip(*(known[t] for t in texts), strict=True))
-            types = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-            types += [pa.binary(), pa.binary(), pa.int32(), pa.int32()] if keep else []
-            names = ["n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-            names += ["media", "rgb", "width", "height"] if keep else []
+            columns = list(zip(*(known[f] for f in files), strict=True))
+            types = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
+            types += [pa.binary(), pa.int32(), pa.int32()] if pixels_too else []
+            names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
+            names += ["rgb", "width", "height"] if pixels_too else []
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0).slice(a, b - a), *(pa.array(c, t) for c, t in zip(columns, types, strict=True))],
-                names=["doc_id", *names],
+                [batch.column(0).slice(a, b - a), batch.column(1).slice(a, b - a), *(pa.array(c, t) for c, t in zip(columns, types, strict=True))],
+                names=["doc_id", "n_bytes", *names],
             )
 
 
@@ -614,13 +653,21 @@ _DIGEST = (
 )
 
 
-def media_digests(docs: DataFrame) -> DataFrame:
-    """What the stored files give back, without the files. Narrow."""
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(lambda it: _media_batches(it, False), _DIGEST)
+def media_table(docs: DataFrame) -> DataFrame:
+    """doc_id, n_bytes, media (a file): the column to store. Narrow."""
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(_file_batches, "doc_id long, n_bytes long, media binary")
+
 
+def decoded(media: DataFrame, pixels: bool = False) -> DataFrame:
+    """Digests and feature of stored files; with ``pixels`` also ``rgb`` (height x width x 3 bytes), ``width``, ``height``. Narrow."""
+    schema = _DIGEST + (", rgb binary, width int, height int" if pixels else "")
+    return media.select("doc_id", "n_bytes", "media").mapInArrow(lambda it: _decode_batches(it, pixels), schema)
 
-def media_columns(docs: DataFrame) -> DataFrame:
-    """The same with ``media`` (the file), ``rgb`` (height x width x 3 bytes), ``width``, ``height``."""
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(
-        lambda it: _media_batches(it, True), _DIGEST + ", media binary, rgb binary, width int, height int"
-    )
+
+def media_digests(docs: DataFrame) -> DataFrame:
+    """The media column is stored, read back and decoded: one row per document."""
+    spark = docs.sparkSession
+    tmp, out = Scratch(spark, "media"), Scratch(spark, "media-digests")
+    result = out.save(decoded(tmp.save(media_table(docs), "files", compression="zstd")), "result")
+    tmp.drop()
+    return result

@@ -2,7 +2,8 @@
 
 Every cut of a lineage is a Parquet table below ``spark.checkpoint.dir``, so a
 lost executor costs a re-read and never a lost block. Only where that setting
-is missing (unit tests on one machine) a local folder takes its place.
+is missing and everything runs on one machine (unit tests) a local folder takes its
+place; on a cluster that is an error.
 """
 
 from __future__ import annotations
@@ -17,6 +18,8 @@ def shared_root(spark: SparkSession) -> str:
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         root = spark.sparkContext.getCheckpointDir()
+    if not root and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
     return (root or f"file://{tempfile.gettempdir()}/spacejoin-scratch").rstrip("/")
 
 
@@ -28,11 +31,11 @@ class Scratch:
         self.path = f"{shared_root(spark)}/{label}-{uuid.uuid4().hex}"
         self._n = 0
 
-    def save(self, df: DataFrame, name: str) -> DataFrame:
+    def save(self, df: DataFrame, name: str, **options: str) -> DataFrame:
         """Write ``df`` and return a reader of the written table (same schema)."""
         self._n += 1
         path = f"{self.path}/{self._n:02d}-{name}"
-        df.write.parquet(path)
+        df.write.parquet(path, **options)
         return self.spark.read.schema(df.schema).parquet(path)
 
     def drop(self, name: str | None = None) -> None:

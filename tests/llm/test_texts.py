@@ -275,8 +275,29 @@ def test_media(spark):
             zlib.crc32(p[-32:]),
         )
     assert {k: v for k, v in got[4].asDict().items() if k != "doc_id"} == {k: v for k, v in got[5].asDict().items() if k != "doc_id"}
-    one = progressive_jpeg.media_columns(frame(spark, rows[3:5])).first()
-    assert len(one["rgb"]) == one["width"] * one["height"] * 3 and one["media"][:2] == b"\xff\xd8"
+    media = progressive_jpeg.media_table(frame(spark, rows[3:5]))
+    one = progressive_jpeg.decoded(media, pixels=True).first()
+    assert len(one["rgb"]) == one["width"] * one["height"] * 3 and media.first()["media"][:2] == b"\xff\xd8"
+
+
+def test_scans_are_accumulated_by_their_headers(monkeypatch):
+    """Other bands, and a file that breaks the code, take the same way or the bit by bit one."""
+    rng = np.random.default_rng(8)
+    payloads = [rng.integers(0, 256, 576 * n).astype(np.uint8).tobytes() for n in (1, 3, 2)]
+    want = [progressive_jpeg.read_general(f)[1] for f in progressive_jpeg.write_files(payloads)]
+    files = progressive_jpeg.write_files(payloads)
+    for (picture, coefs), exact, p in zip(progressive_jpeg.read_files(files), want, payloads, strict=True):
+        assert (coefs == np.concatenate(exact)).all() and progressive_jpeg.payload_of(picture, coefs) == p
+    # refinements of one band before the first scan of the other
+    picture = progressive_jpeg.parse(files[1])
+    s = picture.scans
+    picture.scans = [*s[:2], *s[2:5], *s[8:11], *s[5:8], *s[11:]]
+    coefs, good, _ = progressive_jpeg._accumulate([picture])
+    assert good.all() and (coefs == np.concatenate(want[1])).all()
+    # without the refinements the held back bit is missing
+    picture.scans = s[:8]
+    coefs, good, _ = progressive_jpeg._accumulate([picture])
+    assert good.all() and (coefs == (np.concatenate(want[1]) >> 1) << 1).all()
 
 
 def test_general_reader_agrees_and_inverse_transform_is_right():
