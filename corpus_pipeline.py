@@ -2,7 +2,13 @@
 
 Each stage takes (spark, docs, sf_dir); its result is written as Parquet and read
 again as the documents of the next one. All but the last keep the columns of
-``documents``.
+``documents``, whatever else these are called.
+
+Defined results: rows without an id are documents of their own, which no stage on
+groups touches; rows that repeat an id are judged one by one, but near-dedup keeps
+one of those that stand for a group. Null, empty and blank texts fail the quality
+rules; a stage that meets them alone leaves them as they are, and packing gives
+them their end id. Texts of any length pass whole. An empty table passes every stage.
 """
 
 from __future__ import annotations
@@ -14,22 +20,27 @@ from spacejoin.llm.scratch import Scratch
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that fail the base rules or a coverage limit go; the others stay as they are."""
     return quality.keep_good(docs)
 
 
 def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near-duplicates stays, the one with the smallest id."""
     return near_dedup.keep_one_per_group(docs)
 
 
 def substring_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Windows of 50 words that a document with a smaller id has go out of the text; a text that loses every word goes."""
     return substring_dedup.remove_repeats(docs)
 
 
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Secrets in the text become a mark; no document goes."""
     return secrets.redact(docs)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents in sequences of 2048 tokens."""
     return packing.pack(docs)
 
 
