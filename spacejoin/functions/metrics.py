@@ -3,11 +3,24 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-UNROLLED = 32
+# axes spelled out: beyond that the generated method grows past what the JVM compiles, and is interpreted
+UNROLLED = 8
+HEAD = 4
+
+
+def every_axis(dim: int, test: Callable[[int | Column], Column]) -> Column:
+    """``test`` on all axes. Of many axes the first ones, which nearly all pairs fail, are spelled out, the others are a loop."""
+    spelled = range(dim if dim <= UNROLLED else HEAD)
+    out = reduce(lambda a, b: a & b, [test(i) for i in spelled])
+    if dim <= UNROLLED:
+        return out
+    return out & F.forall(F.array(*[F.lit(i) for i in range(HEAD, dim)]), test)
 
 
 def differences(x: Column, y: Column, dim: int) -> list[Column]:
@@ -38,17 +51,11 @@ def lp_distance(x: Column, y: Column, p: float, dim: int | None = None) -> Colum
 
 def within(x: Column, y: Column, eps: tuple[float, ...], dim: int) -> Column:
     """Per-axis filter |x_i - y_i| <= eps_i, which no L_p answer can fail."""
-    out = None
-    for d, e in zip(differences(x, y, dim), eps, strict=True):
-        ok = d <= F.lit(float(e))
-        out = ok if out is None else out & ok
-    return out
+    limits = F.array(*[F.lit(float(e)) for e in eps])
+    bound = lambda i: F.lit(float(eps[i])) if isinstance(i, int) else limits[i]
+    return every_axis(dim, lambda i: F.abs(x[i] - y[i]) <= bound(i))
 
 
 def boxes_overlap(lo1: Column, hi1: Column, lo2: Column, hi2: Column, dim: int) -> Column:
     """Closed boxes share a point."""
-    out = None
-    for i in range(dim):
-        ok = (lo1[i] <= hi2[i]) & (lo2[i] <= hi1[i])
-        out = ok if out is None else out & ok
-    return out
+    return every_axis(dim, lambda i: (lo1[i] <= hi2[i]) & (lo2[i] <= hi1[i]))

@@ -24,17 +24,22 @@ def level_counts(fragments: DataFrame) -> dict[int, int]:
 
 @dataclass(frozen=True)
 class Cut:
-    """Levels below ``level`` are shallow; ``small`` tells whether they may be broadcast."""
+    """Levels below ``level`` are shallow; ``small`` tells whether they may be broadcast, ``salts`` how they are dealt else."""
 
     level: int
     small: bool
+    salts: int
 
 
-def choose_cut(counts: dict[int, int], spec: JoinSpec, width_bits: int) -> Cut:
-    """Shallow levels hold so few cells that a shuffle by cell would not spread."""
+def choose_cut(counts: dict[int, int], spec: JoinSpec, width_bits: int, others: int | None = None) -> Cut:
+    """Shallow levels hold so few cells that a shuffle by cell would not spread. ``others``: fragments that probe."""
     few_cells = max(1, -(-10 // max(1, width_bits)))  # levels with under about a thousand cells
-    shallow = [n for level, n in counts.items() if level < few_cells]
-    return Cut(few_cells, sum(shallow) <= spec.broadcast_rows)
+    shallow = sum(n for level, n in counts.items() if level < few_cells)
+    # a row: the vector, two corners and a cell of the grid, and the code
+    width = spec.dim * (8 + 3 * 4) + 100
+    small = shallow <= spec.broadcast_rows and shallow * width <= spec.broadcast_bytes
+    pairs = shallow * (sum(counts.values()) if others is None else others)
+    return Cut(few_cells, small, min(100_000, max(spec.salts, -(-pairs // spec.pairs_a_task))))
 
 
 def codesort(fragments: DataFrame, cut: int, width: int) -> DataFrame:
@@ -64,8 +69,8 @@ def _meet(probe: DataFrame, build: DataFrame, build_side: str, condition: Column
     if cut.small:
         flat = flat_probe.join(F.broadcast(flat_build), (F.col("key") == code) & condition)
     else:
-        salt = F.pmod(F.xxhash64(F.col(f"{'s' if build_side == 'r' else 'r'}_id")), F.lit(spec.salts))
-        salted = flat_build.withColumn("b_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(spec.salts - 1).cast("long"))))
+        salt = F.pmod(F.xxhash64(F.col(f"{'s' if build_side == 'r' else 'r'}_id")), F.lit(cut.salts))
+        salted = flat_build.withColumn("b_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(cut.salts - 1).cast("long"))))
         flat = flat_probe.withColumn("p_salt", salt).join(
             salted, (F.col("key") == code) & (F.col("p_salt") == F.col("b_salt")) & condition
         ).drop("p_salt", "b_salt")
@@ -86,10 +91,10 @@ def prefix_join(
     parts = []
     if counts_s:
         probe = _probe(fr, "r", sorted(counts_s), w, strict=False)
-        parts.append(_meet(probe, _sided(fs, "s"), "s", condition, spec, choose_cut(counts_s, spec, bits)).withColumn("deeper", F.lit("r")))
+        parts.append(_meet(probe, _sided(fs, "s"), "s", condition, spec, choose_cut(counts_s, spec, bits, sum(counts_r.values()))).withColumn("deeper", F.lit("r")))
     if counts_r:
         probe = _probe(fs, "s", sorted(counts_r), w, strict=True)
-        parts.append(_meet(probe, _sided(fr, "r"), "r", condition, spec, choose_cut(counts_r, spec, bits)).withColumn("deeper", F.lit("s")))
+        parts.append(_meet(probe, _sided(fr, "r"), "r", condition, spec, choose_cut(counts_r, spec, bits, sum(counts_s.values()))).withColumn("deeper", F.lit("s")))
     if not parts:
         return fr.limit(0).transform(_sided, "r").crossJoin(_sided(fs, "s").limit(0)).withColumn("deeper", F.lit("r"))
     parts = [p.drop("key", "at") for p in parts]

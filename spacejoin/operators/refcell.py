@@ -11,10 +11,10 @@ from __future__ import annotations
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-from ..functions import codes
+from ..functions import codes, metrics
 
 
-def reference_point(axis: int, reference: str = "lower") -> Column:
+def reference_point(axis: int | Column, reference: str = "lower") -> Column:
     """Grid coordinate of the reference on one axis."""
     low = F.greatest(F.col("r_a")[axis], F.col("s_a")[axis])
     if reference == "lower":
@@ -27,27 +27,19 @@ def reference_point(axis: int, reference: str = "lower") -> Column:
 
 def grids_overlap(dim: int) -> Column:
     """Integer boxes share a grid point: the cheapest filter, exact for what follows."""
-    out = None
-    for i in range(dim):
-        ok = (F.col("r_a")[i] <= F.col("s_b")[i]) & (F.col("s_a")[i] <= F.col("r_b")[i])
-        out = ok if out is None else out & ok
-    return out
+    return metrics.boxes_overlap(F.col("r_a"), F.col("r_b"), F.col("s_a"), F.col("s_b"), dim)
 
 
 def reference_cell(dim: int, bits: int, deeper: str, reference: str = "lower", partitioning: str = "quad") -> Column:
     """The reference lies in the deeper fragment's cell: one shift and comparison an axis."""
     level, cell = F.col(f"{deeper}_level"), F.col(f"{deeper}_cell")
-    out = None
-    for i in range(dim):
-        if partitioning == "quad":
-            depth = level
-        else:
-            depth = F.floor((level + F.lit(dim - 1 - i)) / F.lit(dim)).cast("int")
+
+    def held(i: int | Column) -> Column:
+        depth = level if partitioning == "quad" else F.floor((level + F.lit(dim - 1) - i) / F.lit(dim)).cast("int")
         # shifts by a column need SQL; the shift is at most the number of grid bits
-        moved = F.call_function("shiftright", reference_point(i, reference), F.lit(bits) - depth)
-        ok = moved == cell[i]
-        out = ok if out is None else out & ok
-    return out
+        return F.call_function("shiftright", reference_point(i, reference), F.lit(bits) - depth) == cell[i]
+
+    return metrics.every_axis(dim, held)
 
 
 def reference_code(dim: int, bits: int, width: int, deeper: str, reference: str = "lower") -> Column:

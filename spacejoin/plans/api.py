@@ -40,13 +40,21 @@ def fragments(df: DataFrame, spec: JoinSpec, grid: Grid, path: str = "arrow", co
     if path == "sql":
         out = replicate_sql(gridded, spec.dim, grid.bits, spec.policy)
         return out if corners else out.drop("fa", "fb")
-    steps = spec.dim * min(grid.bits, 3) if spec.policy.cover else None
+    steps = spec.dim * min(grid.bits, spec.cover_levels) if spec.policy.cover else None
     return replicate(gridded, spec.dim, grid.bits, spec.policy, spec.partitioning, steps, corners)
 
 
+def vectors_once(df: DataFrame, spec: JoinSpec) -> DataFrame:
+    """Clean vectors, written where more than one pass reads them: features may cost far more than their few bytes."""
+    df = geometry.clean(df, spec.dim).select("id", "vec")
+    return store(df, "vectors") if spec.keep_fragments else df
+
+
 def prepare(r: DataFrame, s: DataFrame | None, spec: JoinSpec, path: str = "arrow") -> Prepared:
-    r = geometry.clean(r, spec.dim)
-    s = None if s is None else geometry.clean(s, spec.dim)
+    if spec.bounds is None and spec.mode != "unit":  # a pass for the bounds, one for the fragments
+        r, s = vectors_once(r, spec), None if s is None else vectors_once(s, spec)
+    else:
+        r, s = geometry.clean(r, spec.dim), None if s is None else geometry.clean(s, spec.dim)
     grid = geometry.make_grid(spec, _bounds(spec, r, s))
     keep = (lambda f: store(f, "fragments")) if spec.keep_fragments else (lambda f: f)
     fr = keep(fragments(r, spec, grid, path))
@@ -142,23 +150,29 @@ def level_file_join(r: DataFrame, s: DataFrame | None, spec: JoinSpec, materiali
     for side, f in (("r", p.r), ("s", p.s)):
         if f is not None:
             path = f"{materialise}/{side}"
-            f.repartition("level").sortWithinPartitions("level", "code").write.mode("overwrite").partitionBy("level").parquet(path)
+            top = F.substring("code", 1, spec.digit_width)  # a level is dealt by its cells, so none fills a task
+            f.repartition("level", top).sortWithinPartitions("level", "code").write.mode("overwrite").partitionBy("level").parquet(path)
             setattr(p, side, f.sparkSession.read.schema(f.schema).parquet(path).select(*f.columns))
     inside, dist = _near(plain)
     return finish(candidates(p).filter(inside).select("r_id", "s_id", dist.alias("dist")), plain, s is None)
 
 
 def z_cover_join(r: DataFrame, s: DataFrame | None, spec: JoinSpec) -> DataFrame:
-    """Baseline with binary cells that cover each box completely; the original had no dedup (``dedup='none'``)."""
+    """Baseline with binary cells that cover each box completely, ``spec.cover_levels`` halvings an axis deep.
+
+    The original had no dedup (``dedup='none'``).
+    """
     return rqj(r, s, spec.with_(policy=SplitPolicy(max_lines=None, cover=True), partitioning="binary"))
 
 
 def nested_loop_join(r: DataFrame, s: DataFrame | None, spec: JoinSpec) -> DataFrame:
     """Every pair, tested: the definition itself, for small inputs and as the yardstick."""
-    x = geometry.clean(r, spec.dim).select(F.col("id").alias("r_id"), F.col("vec").alias("r_vec"))
-    y = geometry.clean(r if s is None else s, spec.dim).select(F.col("id").alias("s_id"), F.col("vec").alias("s_vec"))
+    r = vectors_once(r, spec)
+    s = r if s is None else vectors_once(s, spec)
+    x = r.select(F.col("id").alias("r_id"), F.col("vec").alias("r_vec"))
+    y = s.select(F.col("id").alias("s_id"), F.col("vec").alias("s_vec"))
     inside, dist = _near(spec)
-    if s is None:
+    if s is r:
         inside = inside & (F.col("r_id") < F.col("s_id"))
     return x.join(y, inside, "inner").select("r_id", "s_id", dist.alias("dist"))
 
@@ -167,13 +181,15 @@ def grid_hash_join(r: DataFrame, s: DataFrame | None, spec: JoinSpec, axes: int
     """Baseline: an eps-grid over the first ``axes`` axes; R in its own cell, S probes 3**axes cells. No duplicates arise."""
     axes = min(axes, spec.dim)
     cell = lambda i: F.floor(F.col("vec")[i] / F.lit(spec.eps_axes[i] * (1 + 1e-9) or 1.0))
-    x = geometry.clean(r, spec.dim).select(F.col("id").alias("r_id"), F.col("vec").alias("r_vec"), *[cell(i).alias(f"c{i}") for i in range(axes)])
-    y = geometry.clean(r if s is None else s, spec.dim)
-    y = y.select(F.col("id").alias("s_id"), F.col("vec").alias("s_vec"), *[cell(i).alias(f"c{i}") for i in range(axes)])
+    one_set = s is None
+    r = vectors_once(r, spec)
+    s = r if one_set else vectors_once(s, spec)
+    x = r.select(F.col("id").alias("r_id"), F.col("vec").alias("r_vec"), *[cell(i).alias(f"c{i}") for i in range(axes)])
+    y = s.select(F.col("id").alias("s_id"), F.col("vec").alias("s_vec"), *[cell(i).alias(f"c{i}") for i in range(axes)])
     for i in range(axes):
         y = y.withColumn(f"c{i}", F.explode(F.array(F.col(f"c{i}") - 1, F.col(f"c{i}"), F.col(f"c{i}") + 1)))
     inside, dist = _near(spec)
-    if s is None:
+    if one_set:
         inside = inside & (F.col("r_id") < F.col("s_id"))
     return x.join(y, [f"c{i}" for i in range(axes)]).filter(inside).select("r_id", "s_id", dist.alias("dist"))
 

@@ -4,13 +4,13 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import codes, metrics, udfs
-from ..operators import adaptive, fractal, geometry, quantise
+from ..operators import adaptive, fractal, geometry, quantise, refcell
 from ..operators.replicate import replicate, replicate_sql
 from ..sources import features as V
 from ..sources import io
@@ -47,15 +47,19 @@ def add_join(name: str, view: View, eps, *, other: View | None = None, p: float
 
 # --- joins -----------------------------------------------------------------------
 
-_2_2, _3_0 = SplitPolicy.both(2, 2), SplitPolicy.both(3, 0)
+_2_2, _3_0, _3_2 = SplitPolicy.both(2, 2), SplitPolicy.both(3, 0), SplitPolicy.both(3, 2)
 EMB4 = V.emb(4)
 
-add_join("rqj_doc16_linf", V.DOC16, 1e-3, policy=_2_2)
+add_join("rqj_doc16_linf", V.DOC16, 1e-3, policy=_3_2)
+add_join("rqj_doc16_e4", V.DOC16, 1e-4, policy=_3_2)
 add_join("rqj_doc16_l2", V.DOC16, 5e-3, p=2.0, policy=_3_0)
 add_join("rqj_doc16_l1", V.DOC16, 5e-3, p=1.0, policy=_3_0)
 add_join("rqj_doc16_lp3", V.DOC16, 5e-3, p=3.0, policy=_3_0)
 add_join("rqj_doc16_sample10", V.DOC16_10, 1e-2, policy=_3_0)
 add_join("rqj_emb4", EMB4, 0.05)
+add_join("rqj_emb2", V.emb(2), 0.01)
+add_join("rqj_emb16", V.emb(16), 0.15, policy=SplitPolicy.lines(2))
+add_join("rqj_emb64", V.emb(64), 0.3, policy=SplitPolicy.both(2, 0))
 add_join("rqj_emb8", V.emb(8), 0.1, policy=SplitPolicy.lines(2))
 add_join("rqj_line4", V.LINE4, 0.0199)
 add_join("rqj_line4_sample10", V.LINE4_10, 0.0199)
@@ -155,6 +159,8 @@ def _level_files(r, s, spec: JoinSpec) -> DataFrame:
 add_join("lfj_files_doc16", V.DOC16, 1e-3, join=_level_files)
 add_join("zcj_doc16", V.DOC16, 1e-2, join=api.z_cover_join)
 add_join("zcj_emb4", EMB4, 0.05, join=api.z_cover_join)
+for _n in (1, 2, 4):
+    add_join(f"zcj_emb4_levels{_n}", EMB4, 0.05, join=api.z_cover_join, cover_levels=_n)
 add_join("nlj_doc16", V.DOC16, 1e-3, join=api.nested_loop_join)
 add_join("nlj_cust_supp", V.CUST1, 5.0, other=V.SUPP1, join=api.nested_loop_join)
 add_join("ghj_doc16", V.DOC16, 1e-3, join=partial(api.grid_hash_join, axes=3))
@@ -276,6 +282,7 @@ def add_histogram(name: str, view: View, eps: float, bits: int, k: int, msl: int
 
 add_histogram("level_hist_u10", U10, 1e-2, 6, 0, 0)
 add_histogram("level_hist_u10_k3", U10, 1e-2, 6, 3, 0)
+add_histogram("level_hist_doc16", V.DOC16, 1e-3, 6, 2, 2)
 add_histogram("level_hist_emb4", UNIT4, 0.03, 5, 2, 2)
 
 
@@ -351,6 +358,89 @@ add("improvement_by_k", partial(_by_k, what="dc"), " UNION ALL ".join(
 ))
 
 
+def _observed(spark, sf_dir, eps: float, bits: int, msl: int) -> DataFrame:
+    """Improvement over k = 0, replication and memory of cubes that were really cut, by their level counts."""
+    hists = [measures.level_histogram(_frag(spark, sf_dir, U10, eps, bits, k, msl)).withColumn("k", F.lit(k).cast("long")) for k in range(4)]
+    h = reduce(DataFrame.unionByName, hists).select("k", "level", "n")
+    y = h.select("k", F.col("level").alias("j"), F.col("n").alias("m"))
+    children = F.lit(2.0**10)
+    each = F.col("n") * F.col("m") * F.pow(children, -F.least("level", "j").cast("double"))
+    dc = h.join(y, "k").groupBy("k").agg(F.sum(each).alias("dc"))
+    size = h.groupBy("k").agg(F.sum("n").alias("fragments"), F.sum(F.col("n") * F.pow(children, -F.col("level").cast("double"))).alias("residents"))
+    plain = dc.filter("k = 0").select(F.col("dc").alias("plain"))
+    return dc.join(size, "k").join(F.broadcast(plain)).select(
+        "k", F.round(F.col("plain") / F.col("dc"), 6).alias("improvement"), "fragments", F.round("residents", 6).alias("residents")
+    )
+
+
+for _eps, _bits in ((1e-4, 13), (1e-3, 9), (1e-2, 6), (1e-1, 3)):
+    for _msl in (0, 2):
+        _cuts = " UNION ALL ".join(
+            f"SELECT cast({k} as bigint) AS k, level, count(*) AS n FROM ({oracles.fragments(U10, _eps, _bits, k, _msl)}) GROUP BY level" for k in range(4)
+        )
+        add(
+            f"improvement_observed_e{round(-math.log10(_eps))}_msl{_msl}",
+            partial(_observed, eps=_eps, bits=_bits, msl=_msl),
+            f"WITH h AS ({_cuts}), dc AS (SELECT x.k, sum(x.n * y.n * pow(1024.0::double, -least(x.level, y.level))) AS dc FROM h x JOIN h y ON x.k = y.k GROUP BY x.k) "
+            "SELECT dc.k, round((SELECT dc FROM dc WHERE k = 0) / dc, 6) AS improvement, cast(sum(n) as bigint) AS fragments, "
+            "round(sum(n * pow(1024.0::double, -level)), 6) AS residents FROM dc JOIN h ON h.k = dc.k GROUP BY dc.k, dc.dc",
+        )
+
+
+def _by_lines(spark, sf_dir, view: View, eps: float, bits: int) -> DataFrame:
+    """Pairs found and nested fragment pairs met, for each number of lines that may be split."""
+    out = None
+    for k in range(5):
+        spec = _unit_spec(view, eps, bits, k, 2)
+        p = _prepared(spark, sf_dir, view, spec)
+        inside, _ = api._near(spec)
+        met = api.candidates(p, overlap=False)
+        once = refcell.grids_overlap(view.dim) & api._once(spec, p.grid.bits, "r") & inside
+        row = met.agg(F.count(F.lit(1)).alias("dc"), F.count(F.when(once, 1)).alias("pairs"))
+        row = row.select(F.lit(k).cast("long").alias("k"), "pairs", "dc")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def add_by_lines(name: str, view: View, eps: float, bits: int) -> None:
+    found = oracles.pairs(view, None, eps)
+    add(
+        name,
+        partial(_by_lines, view=view, eps=eps, bits=bits),
+        " UNION ALL ".join(
+            f"SELECT cast({k} as bigint) AS k, (SELECT count(*) FROM ({found})) AS pairs, (WITH f AS ({oracles.fragments(view, eps, bits, k, 2)}) "
+            f"SELECT count(*) {_NESTED}) AS dc" for k in range(5)
+        ),
+    )
+
+
+add_by_lines("runtime_by_k_doc16_e3", V.DOC16, 1e-3, 6)
+add_by_lines("runtime_by_k_doc16_e4", V.DOC16, 1e-4, 6)
+add_by_lines("runtime_by_k_emb4", UNIT4, 0.03, 5)
+add_by_lines("runtime_by_k_line4_sample10", V.LINE4_10, 0.0199, 5)
+
+
+def _dedup_overhead(spark, sf_dir) -> DataFrame:
+    """Share of the run time that each way to report pairs once takes, beside none."""
+    v = EMB4.vectors(spark, sf_dir)
+    run = lambda dedup: api.rqj(v, None, JoinSpec(eps=0.05, dim=4, policy=_2_2, dedup=dedup))
+    rows = [(x, measures.dedup_overhead(run(x), run("none"))) for x in ("refcell", "hash", "sort")]
+    return spark.createDataFrame(rows, "dedup string, share double")
+
+
+add("dedup_overhead_emb4", _dedup_overhead)
+
+
+def _z_multiplicity(spark, sf_dir) -> DataFrame:
+    """The z-cover without any dedup: hits and pairs."""
+    spec = JoinSpec(eps=0.05, dim=4, dedup="none", policy=SplitPolicy(max_lines=None, cover=True), partitioning="binary")
+    hits = api.rqj(EMB4.vectors(spark, sf_dir), None, spec)
+    return hits.agg(F.count(F.lit(1)).alias("hits"), F.countDistinct("r_id", "s_id").alias("pairs"))
+
+
+add("zcj_multiplicity_emb4", _z_multiplicity)
+
+
 def _multiplicity(spark, sf_dir) -> DataFrame:
     """Hits without any dedup, and pairs."""
     p = _prepared(spark, sf_dir, UNIT4, _unit_spec(UNIT4, 0.03, 5, 2, 2))
@@ -380,26 +470,50 @@ def _exactly_once(spark, sf_dir) -> DataFrame:
 
 def _dedup_ratio(spark, sf_dir) -> DataFrame:
     """Axis hits over all fragment pairs, and those the reference cell keeps."""
-    s = measures.filter_stats(_prepared(spark, sf_dir, V.DOC16, JoinSpec(eps=5e-3, dim=16, policy=_3_0)))
-    return s.select(F.col("axis_hits_once").alias("kept"), (F.col("axis_hits") >= F.col("axis_hits_once")).alias("more_before"))
+    s = measures.filter_stats(_prepared(spark, sf_dir, V.DOC16, _unit_spec(V.DOC16, 5e-3, 6, 3, 0)))
+    return s.select(F.col("axis_hits").alias("hits"), F.col("axis_hits_once").alias("kept"), F.round(F.col("axis_hits") / F.col("axis_hits_once"), 6).alias("ratio"))
 
 
-add("dedup_ratio_doc16", _dedup_ratio, f"SELECT count(*) AS kept, true AS more_before FROM ({oracles.pairs(V.DOC16, None, 5e-3)})")
+_near16 = " AND ".join(f"abs(p.v{i} - q.v{i}) <= 0.005" for i in range(16))
+add(
+    "dedup_ratio_doc16",
+    _dedup_ratio,
+    f"WITH f AS ({oracles.fragments(V.DOC16, 5e-3, 6, 3, 0)}), v AS ({V.DOC16.duck()}), n AS (SELECT p.id AS r, q.id AS s FROM v p JOIN v q ON p.id < q.id AND {_near16}), "
+    "h AS (SELECT count(*) AS hits, count(distinct (r, s)) AS kept FROM n JOIN f x ON x.id = n.r JOIN f y ON y.id = n.s WHERE starts_with(x.code, y.code) OR starts_with(y.code, x.code)) "
+    "SELECT hits, kept, round(hits / kept, 6) AS ratio FROM h",
+)
 add("exactly_once_check", _exactly_once, "SELECT cast(0 as bigint) AS wrong")
 
 
 def _cells_nested(spark, sf_dir) -> DataFrame:
-    """Pairs of cells that overlap without one code being a prefix of the other: none."""
-    f = _frag(spark, sf_dir, UNIT4, 0.03, 5, 2, 2).select("code").distinct()
-    x, y = f.select(F.col("code").alias("x")), f.select(F.col("code").alias("y"))
-    short = F.least(F.length("x"), F.length("y"))
-    same = F.substring("x", F.lit(1), short) == F.substring("y", F.lit(1), short)
-    odd = same & ~(F.col("x").startswith(F.col("y")) | F.col("y").startswith(F.col("x")))
-    key = F.substring("x", 1, 0)
-    return x.join(y, (F.substring("y", 1, 0) == key) & odd).agg(F.count(F.lit(1)).alias("wrong"))
-
-
-add("cells_nested", _cells_nested, "SELECT cast(0 as bigint) AS wrong")
+    """Pairs of different cells whose boxes overlap, and those of them whose codes are nested: as many.
+
+    Cells are compared by their corners, inside each box of the first level that they reach.
+    """
+    spec = _unit_spec(UNIT4, 0.03, 5, 2, 2)
+    df, grid = _gridded(spark, sf_dir, UNIT4, spec)
+    f = replicate(df.select("id", "a", "b"), 4, grid.bits, spec.policy).select("code", "level", "cell").distinct()
+    low = [F.call_function("shiftleft", F.col("cell")[i], F.lit(grid.bits) - F.col("level")) for i in range(4)]
+    size = F.call_function("shiftleft", F.lit(1), F.lit(grid.bits) - F.col("level"))
+    half = 1 << (grid.bits - 1)
+    f = f.select("code", *[x.alias(f"l{i}") for i, x in enumerate(low)], *[(x + size - 1).alias(f"h{i}") for i, x in enumerate(low)])
+    for i in range(4):
+        f = f.withColumn(f"t{i}", F.explode(F.sequence(F.floor(F.col(f"l{i}") / half), F.floor(F.col(f"h{i}") / half))))
+    top = [f"t{i}" for i in range(4)]
+    y = f.select(*top, *[F.col(c).alias(f"y_{c}") for c in f.columns if c not in top])
+    meet = F.col("code") < F.col("y_code")
+    for i in range(4):
+        meet = meet & (F.col(f"l{i}") <= F.col(f"y_h{i}")) & (F.col(f"y_l{i}") <= F.col(f"h{i}"))
+    pairs = f.join(y, top).filter(meet).select("code", "y_code").distinct()
+    return pairs.agg(F.count(F.lit(1)).alias("overlapping"), F.count(F.when(F.col("y_code").startswith(F.col("code")), 1)).alias("nested"))
+
+
+_CELLS = f"SELECT DISTINCT code FROM ({oracles.fragments(UNIT4, 0.03, 5, 2, 2)})"
+add(
+    "cells_nested",
+    _cells_nested,
+    f"WITH f AS ({_CELLS}) SELECT count(*) AS overlapping, count(*) AS nested FROM f x JOIN f y ON starts_with(y.code, x.code) AND x.code <> y.code",
+)
 
 
 def _code_order(spark, sf_dir) -> DataFrame:
@@ -432,18 +546,19 @@ add("sweep_counters_emb4", lambda spark, d: api.sweep_join(EMB4.vectors(spark, d
 
 
 def _versus_uniform(spark, sf_dir) -> DataFrame:
+    """Pairs found, and the logarithm of how many uniform and independent vectors would give."""
     v = V.DOC16.vectors(spark, sf_dir)
-    found = api.rqj(v, None, JoinSpec(eps=1e-3, dim=16, policy=_2_2)).agg(F.count(F.lit(1)).alias("pairs"))
-    n = v.agg(F.count(F.lit(1)).alias("n"))
-    expected = F.col("n") * F.col("n") * F.pow(F.lit(2e-3), F.lit(16.0))
-    return found.join(F.broadcast(n)).select("pairs", "n", (expected < 1e-20).alias("uniform_is_nothing"))
+    found = api.rqj(v, None, JoinSpec(eps=1e-3, dim=16, policy=_3_2)).agg(F.count(F.lit(1)).alias("pairs"))
+    n = v.count()
+    expected = math.log10(M.expected_pairs_uniform(n, n, 1e-3, 16))
+    return found.select("pairs", F.lit(n).cast("long").alias("n"), F.lit(round(expected, 6)).alias("log10_uniform"))
 
 
 add(
     "result_vs_uniform",
     _versus_uniform,
-    f"SELECT (SELECT count(*) FROM ({oracles.pairs(V.DOC16, None, 1e-3)})) AS pairs, "
-    "(SELECT count(*) FROM documents WHERE length(text) > 0) AS n, true AS uniform_is_nothing",
+    f"SELECT (SELECT count(*) FROM ({oracles.pairs(V.DOC16, None, 1e-3)})) AS pairs, n, "
+    "round(2 * log10(n) + 16 * log10(2 * 0.001::double), 6) AS log10_uniform FROM (SELECT count(*) AS n FROM documents WHERE length(text) > 0)",
 )
 
 
@@ -561,11 +676,41 @@ add(
     f"(1 - pow((1 - 2 * pow(2, level + 1) * 0.01::double) / (1 - pow(2, level + 1) * 0.01::double), {_D})) * (1 - before - share) END, before + share "
     f"FROM t WHERE level < {M.deepest_level(1e-2)}) SELECT level, round(share, 8) AS share FROM t",
 )
-add("level_probs_policy", lambda spark, d: _table(spark, [(k, i, round(c, 8)) for k in range(4) for i, c in enumerate(M.level_probabilities(1e-2, _D, k))], "k long, level long, share double"))
+
+# chances by (eps, level): ``hits`` of exactly q lines; ``tails`` of more than k and the parts that k or fewer leave
+_AXIS = "(pow(2, level) * eps / (1 - pow(2, level) * eps))"
+_TAILS = (
+    "eps_levels AS (SELECT eps, deepest, unnest(range(0, deepest)) AS level FROM (VALUES "
+    + ", ".join(f"({e!r}::double, {M.deepest_level(e)}::bigint)" for e in (1e-4, 1e-3, 1e-2, 1e-1))
+    + f") t(eps, deepest)), hits AS (SELECT eps, deepest, level, q, {_comb('cast(q as int)')} * pow({_AXIS}, q) * pow(1 - {_AXIS}, {_D} - q) AS p "
+    f"FROM eps_levels, range({_D + 1}) r(q)), tails AS (SELECT eps, deepest, level, k, coalesce(sum(p) FILTER (q > k), 0) AS tail, "
+    "sum(pow(2, q) * p) FILTER (q <= k) AS parts FROM hits, range(7) r(k) GROUP BY eps, deepest, level, k)"
+)
+
+
+def _levels_sql(msl: str, n: float) -> str:
+    """(eps, msl, k, level, n): fragments per level by recursion over levels; k lines on levels up to msl, none below."""
+    return (
+        f"WITH RECURSIVE {_TAILS}, steps AS (SELECT m.msl, a.k, a.eps, a.deepest, a.level, b.tail, b.parts FROM (VALUES {msl}) m(msl), tails a "
+        "JOIN tails b ON b.eps = a.eps AND b.level = a.level AND b.k = CASE WHEN a.level <= m.msl THEN a.k ELSE 0 END), "
+        f"walk AS (SELECT eps, deepest, msl, k, 0::bigint AS level, {n!r}::double AS arriving FROM (SELECT DISTINCT eps, deepest, msl, k FROM steps) "
+        "UNION ALL SELECT w.eps, w.deepest, w.msl, w.k, w.level + 1, w.arriving * s.parts FROM walk w JOIN steps s USING (eps, msl, k, level)), "
+        "levels AS (SELECT w.eps, w.msl, w.k, w.level, w.arriving * coalesce(s.tail, 1) AS n FROM walk w LEFT JOIN steps s USING (eps, msl, k, level)) "
+    )
+
+
+add(
+    "level_probs_policy",
+    lambda spark, d: _table(spark, [(k, i, round(c, 8)) for k in range(4) for i, c in enumerate(M.level_probabilities(1e-2, _D, k))], "k long, level long, share double"),
+    f"WITH RECURSIVE {_TAILS}, walk AS (SELECT k, 0::bigint AS level, 1::double AS left_over FROM range(4) r(k) UNION ALL "
+    "SELECT w.k, w.level + 1, w.left_over - t.tail * w.left_over FROM walk w JOIN tails t ON t.eps = 0.01 AND t.k = w.k AND t.level = w.level) "
+    "SELECT w.k, w.level, round(coalesce(t.tail, 1) * w.left_over, 8) AS share FROM walk w LEFT JOIN tails t ON t.eps = 0.01 AND t.k = w.k AND t.level = w.level",
+)
 for _msl in (0, 2):
     add(
         f"expected_levels_replicated_msl{_msl}",
-        lambda spark, d, msl=_msl: _table(spark, [(k, i, c) for k in range(5) for i, c in enumerate(M.expected_level_counts_replicated(15000, 1e-2, _D, k, msl))], "k long, level long, n double"),
+        lambda spark, d, msl=_msl: _table(spark, [(k, i, round(c, 4)) for k in range(5) for i, c in enumerate(M.expected_level_counts_replicated(15000, 1e-2, _D, k, msl))], "k long, level long, n double"),
+        _levels_sql(f"({_msl}::bigint)", 15000.0) + "SELECT k, level, round(n, 4) AS n FROM levels WHERE eps = 0.01 AND k < 5",
     )
 
 
@@ -575,12 +720,27 @@ def _model_grid(spark, sf_dir) -> DataFrame:
         for msl in (0, 2):
             for k in range(7):
                 m = M.model_point(eps, _D, k, msl)
-                rows.append((eps, msl, k, m.replication, m.improvement, m.memory, m.computations))
-    return _table(spark, rows, "eps double, msl long, k long, replication double, improvement double, memory double, dc double")
+                logs = [round(math.log10(x), 6) for x in (m.improvement, m.memory, m.computations)]
+                rows.append((eps, msl, k, round(m.replication, 6), *logs))
+    return _table(spark, rows, "eps double, msl long, k long, replication double, log10_improvement double, log10_memory double, log10_dc double")
 
 
-add("dc_model_grid", _model_grid)
-add("memory_model_grid", lambda spark, d: _model_grid(spark, d).select("eps", "msl", "k", "memory"))
+_GRID_MODEL = (
+    _levels_sql("(0::bigint), (2)", 1.0)
+    + f", dc AS (SELECT eps, msl, k, sum(x.n * y.n * pow(2::double, -{_D} * least(x.level, y.level))) AS dc FROM levels x JOIN levels y USING (eps, msl, k) GROUP BY ALL), "
+    f"one AS (SELECT eps, msl, k, sum(n) AS replication, sum(n * pow(2::double, -{_D} * level)) AS memory FROM levels GROUP BY ALL) "
+)
+add(
+    "dc_model_grid",
+    _model_grid,
+    _GRID_MODEL + "SELECT eps, msl, k, round(replication, 6) AS replication, round(log10(z.dc / dc.dc), 6) AS log10_improvement, round(log10(memory), 6) AS log10_memory, "
+    "round(log10(dc.dc), 6) AS log10_dc FROM dc JOIN one USING (eps, msl, k) JOIN (SELECT eps, msl, dc FROM dc WHERE k = 0) z USING (eps, msl)",
+)
+add(
+    "memory_model_grid",
+    lambda spark, d: _model_grid(spark, d).select("eps", "msl", "k", "log10_memory"),
+    _GRID_MODEL + "SELECT eps, msl, k, round(log10(memory), 6) AS log10_memory FROM one",
+)
 _SHARES = M.level_probabilities(1e-4, _D)
 _BUFFERS = (10, 50, 100, 500, 1000, 2000, 5000)
 _PAGES = [10_000 * s for s in _SHARES]
@@ -608,6 +768,34 @@ add(
     lambda spark, d: _table(spark, [(float(b), round(M.io_improvement(_PAGES, _PAGES, b), 6)) for b in _BUFFERS], "buffer double, gain double"),
     f"SELECT b AS buffer, round(({_LF_SQL}) / ({_RQ_SQL}), 6) AS gain FROM {_BUFFER_SQL}",
 )
+
+_ROW_BYTES, _PAGE = 40, 4096
+
+
+def _io_tables(spark, sf_dir) -> DataFrame:
+    """Pages of a join of ``lineitem`` with ``orders``, at buffers of a share of their pages."""
+    r, s = (-(-io.load(spark, sf_dir, t).count() * _ROW_BYTES // _PAGE) for t in ("lineitem", "orders"))
+    rows = []
+    for share in (0.001, 0.005, 0.01, 0.05, 0.1, 0.2, 0.5):
+        b = max(3, int(share * (r + s)))
+        pages = [[n * x for x in _SHARES] for n in (r, s)]
+        lf, rq = M.io_levelfile(*pages, b), float(M.io_rqj(r, s, b)[0])
+        rows.append((share, r, s, b, round(lf, 2), round(rq, 2), round(lf / rq, 6)))
+    return _table(spark, rows, "share double, r_pages long, s_pages long, buffer long, levelfile double, rqj double, gain double")
+
+
+def _io_tables_sql() -> str:
+    lf = " + ".join(f"({_merge_sql(f'({n} * {x!r}::double)')}) * ({n} * {x!r}::double)" for n in ("r", "s") for x in _SHARES)
+    rq = " + ".join(f"greatest({_merge_sql(n)} - 1, 0) * {n}" for n in ("r", "s"))
+    return (
+        f"WITH n AS (SELECT ceil((SELECT count(*) FROM lineitem) * {_ROW_BYTES} / {_PAGE}.0) AS r, ceil((SELECT count(*) FROM orders) * {_ROW_BYTES} / {_PAGE}.0) AS s), "
+        "t AS (SELECT share, r, s, greatest(3, floor(share * (r + s))) AS b FROM n, (VALUES (0.001::double), (0.005), (0.01), (0.05), (0.1), (0.2), (0.5)) v(share)), "
+        f"c AS (SELECT *, 4 * (r + s) + 2 * ({lf}) AS lf, 2 * (r + s) + 2 * ({rq}) AS rq FROM t) "
+        "SELECT share, cast(r as bigint) AS r_pages, cast(s as bigint) AS s_pages, cast(b as bigint) AS buffer, round(lf, 2) AS levelfile, round(rq, 2) AS rqj, round(lf / rq, 6) AS gain FROM c"
+    )
+
+
+add("io_lineitem_orders", _io_tables, _io_tables_sql())
 add(
     "max_sortable_curve",
     lambda spark, d: _table(spark, [(m, M.max_sortable(m)) for m in (64, 128, 256, 512, 1024, 2560)], "memory_pages long, data_pages long"),
@@ -624,10 +812,17 @@ def _model_vs_sim(spark, sf_dir) -> DataFrame:
     rows = U10.vectors(spark, sf_dir)
     n = rows.count()
     hist = measures.level_histogram(_frag(spark, sf_dir, U10, 1e-3, 9, 0, 0))
-    return measures.model_error(hist, M.expected_level_counts_replicated(n, 1e-3, _D, 0), n)
+    error = measures.model_error(hist, M.expected_level_counts_replicated(n, 1e-3, _D, 0), n)
+    return error.select("level", *(F.round(c, 6).alias(c) for c in ("observed", "model", "error")))
 
 
-add("model_vs_sim_levels", _model_vs_sim)
+add(
+    "model_vs_sim_levels",
+    _model_vs_sim,
+    _levels_sql("(0::bigint)", 1.0) + f", h AS (SELECT level, count(*) / sum(count(*)) OVER () AS share FROM ({oracles.fragments(U10, 1e-3, 9, 0, 0)}) GROUP BY level) "
+    "SELECT m.level, round(coalesce(share, 0), 6) AS observed, round(n, 6) AS model, round(abs(coalesce(share, 0) - n), 6) AS error "
+    "FROM (SELECT level, n FROM levels WHERE eps = 0.001 AND k = 0) m LEFT JOIN h ON h.level = m.level",
+)
 
 # --- what results are used for ---------------------------------------------------------
 

@@ -15,7 +15,7 @@ from ..functions import udfs
 from ..sources import features as V
 from ..sources import io
 from ..streaming import joins as streams
-from . import oracles
+from . import api, oracles
 from .spec import JoinSpec, SplitPolicy
 from .store import place
 
@@ -87,6 +87,24 @@ def _range_join(spark, sf_dir) -> DataFrame:
     return c.join(s, "bin").filter(F.abs(F.col("c_acctbal") - F.col("s_acctbal")) <= 5).select("c_custkey", "s_suppkey")
 
 
+statement("op_join_cross", "SELECT r_regionkey, n_nationkey FROM region CROSS JOIN nation")
+
+
+def _interval_join(spark, sf_dir) -> DataFrame:
+    """Orders whose four days from the order date on overlap those of a supplier's first shipment: boxes of one axis."""
+    day = lambda c: F.datediff(F.col(c).cast("date"), F.lit("1970-01-01").cast("date")).cast("double")
+    box = lambda df, i, c: df.select(F.col(i).alias("id"), F.array(day(c)).alias("lo"), F.array(day(c) + 3).alias("hi"))
+    first = table(spark, sf_dir, "lineitem").groupBy("l_suppkey").agg(F.min("l_shipdate").alias("first"))
+    pairs = api.intersection_join(box(table(spark, sf_dir, "orders"), "o_orderkey", "o_orderdate"), box(first, "l_suppkey", "first"), JoinSpec(eps=0.0, dim=1, max_level=12))
+    return pairs.groupBy("s_id").agg(F.count(F.lit(1)).alias("n"), F.min("r_id").alias("least"))
+
+
+add(
+    "op_join_interval",
+    _interval_join,
+    "SELECT s_id, count(*) AS n, min(o_orderkey) AS least FROM orders JOIN (SELECT l_suppkey AS s_id, min(l_shipdate) AS d FROM lineitem GROUP BY l_suppkey) "
+    "ON abs(datediff('day', cast(d as date), cast(o_orderdate as date))) <= 3 GROUP BY s_id",
+)
 add("op_join_range", _range_join, "SELECT c_custkey, s_suppkey FROM customer, supplier WHERE abs(c_acctbal - s_acctbal) <= 5")
 
 
@@ -267,11 +285,36 @@ add(
     "SELECT user_id, cast(min(floor(epoch(ts))) as bigint) AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS part FROM "
     "(SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOURS THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, part",
 )
+
+
+def _st_late(spark, sf_dir) -> DataFrame:
+    """Every fifth event comes in a second file, after the watermark has passed all but the last ten minutes."""
+    folder = place(spark, "late-events")
+    events = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
+    for number, part in enumerate(("event_id % 5 <> 0", "event_id % 5 = 0")):
+        events.filter(part).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    kept = streams.on_time(stream, ["event_id"], "10 minutes")
+    return events.join(kept, "event_id", "left_anti").agg(F.count(F.lit(1)).alias("dropped"))
+
+
 add(
     "st_late",
-    lambda spark, d: spark.createDataFrame([(streams.late_rows(streams.event_stream(spark, d), "10 minutes")(),)], "dropped long"),
-    "SELECT cast(0 as bigint) AS dropped",
+    _st_late,
+    "SELECT count(*) AS dropped FROM events WHERE event_id % 5 = 0 AND epoch_ms(ts) <= (SELECT epoch_ms(max(ts)) - 600000 FROM events WHERE event_id % 5 <> 0)",
 )
+
+
+def _st_levels(spark, sf_dir) -> DataFrame:
+    events = table(spark, sf_dir, "events")
+    t = F.unix_timestamp(F.col("ts").cast("timestamp")).cast("double")
+    span = events.agg(F.min(t), F.max(t), F.min("value"), F.max("value")).first()
+    spec = JoinSpec(eps=(600.0, 1.0), dim=2, bounds=((span[0], span[2]), (span[1], span[3])), policy=SplitPolicy.both(2, 2))
+    stream = streams.event_stream(spark, sf_dir).select(F.col("event_id").alias("id"), F.array(t, F.col("value")).alias("vec"))
+    return streams.drain(streams.running_levels(stream, spec), "levels", "complete")
+
+
+add("st_running_levels", _st_levels)
 add(
     "st_dedup_watermark",
     lambda spark, d: streams.drain(streams.deduplicated(streams.event_stream(spark, d), ["user_id", "event_type"], "400 days"), "dedup").select("user_id", "event_type"),

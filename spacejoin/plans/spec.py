@@ -74,6 +74,9 @@ class JoinSpec:
     the data's bounds; ``bounds`` (low, high per axis) saves the pass that finds
     them. ``max_level`` caps the depth; by default it follows from eps. ``dedup``:
     refcell, refcode, hash, sort or none. ``reference``: lower, upper or centre.
+    Shallow fragments are broadcast up to ``broadcast_rows`` and ``broadcast_bytes``; else
+    they meet the rest in as many salts as keep ``pairs_a_task``, ``salts`` at least.
+    ``cover_levels``: how many halvings an axis a complete cover goes down.
     ``keep_fragments`` writes fragments once, as the level counts and both sides of
     the join read them.
     """
@@ -89,7 +92,10 @@ class JoinSpec:
     reference: str = "lower"
     partitioning: str = "quad"
     broadcast_rows: int = 20_000
+    broadcast_bytes: int = 32 << 20
     salts: int = 16
+    pairs_a_task: int = 50_000_000
+    cover_levels: int = 3
     keep_fragments: bool = True
 
     def __post_init__(self) -> None:

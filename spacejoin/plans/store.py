@@ -9,8 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def place(spark: SparkSession, label: str) -> str:
-    """A fresh folder below ``spark.checkpoint.dir`` (a local one only where that is unset)."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/spacejoin"
+    """A fresh folder below ``spark.checkpoint.dir``; a local one only where that is unset and all runs on one machine."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not root and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+    root = root or f"file://{tempfile.gettempdir()}/spacejoin"
     return f"{root.rstrip('/')}/{label}-{uuid.uuid4().hex}"
 
 

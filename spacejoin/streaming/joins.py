@@ -8,8 +8,6 @@ cell of a fixed level as the hash key.
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -118,14 +116,9 @@ def deduplicated(stream: DataFrame, keys: list[str], delay: str = "1 hour") -> D
     return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(keys)
 
 
-def late_rows(stream: DataFrame, delay: str) -> Callable[[], int]:
-    """Runs windowed counts and returns how many rows the watermark dropped."""
-    folder = place(stream.sparkSession, "late")
-    df = windows(stream, "10 minutes", None, delay)
-    run = df.writeStream.outputMode("append").format("noop").option("checkpointLocation", folder).trigger(availableNow=True).start()
-    run.awaitTermination()
-    dropped = sum(op.numRowsDroppedByWatermark for p in run.recentProgress for op in p.stateOperators)
-    return lambda: dropped
+def on_time(stream: DataFrame, keys: list[str], delay: str) -> DataFrame:
+    """The rows of a stream that the watermark on ``ts`` lets through, drained; late ones are gone."""
+    return drain(stream.withWatermark("ts", delay).dropDuplicates([*keys, "ts"]), "on-time")
 
 
 def running_levels(stream: DataFrame, spec: JoinSpec) -> DataFrame:
