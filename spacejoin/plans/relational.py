@@ -6,6 +6,7 @@ the DataFrame form stands beside the DuckDB text.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -288,20 +289,27 @@ add(
 
 
 def _st_late(spark, sf_dir) -> DataFrame:
-    """Every fifth event comes in a second file, after the watermark has passed all but the last ten minutes."""
+    """Three files, one a batch: events, more events, and at last every fifth that is over a day older than the newest.
+
+    A batch drops what is older than the watermark two batches before left it.
+    """
     folder = place(spark, "late-events")
     events = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
-    for number, part in enumerate(("event_id % 5 <> 0", "event_id % 5 = 0")):
+    newest = events.agg(F.max("ts")).first()[0]
+    old = F.col("ts") < F.lit(newest) - F.expr("INTERVAL 1 DAY")
+    fifth = F.col("event_id") % 5
+    for part in (fifth.between(1, 3), fifth == 4, (fifth == 0) & old):
         events.filter(part).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+        time.sleep(1.1)  # files are taken in the order of their times, which some file systems keep by the second
     stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
     kept = streams.on_time(stream, ["event_id"], "10 minutes")
-    return events.join(kept, "event_id", "left_anti").agg(F.count(F.lit(1)).alias("dropped"))
+    return spark.read.schema(events.schema).parquet(f"{folder}/in").join(kept, "event_id", "left_anti").agg(F.count(F.lit(1)).alias("dropped"))
 
 
 add(
     "st_late",
     _st_late,
-    "SELECT count(*) AS dropped FROM events WHERE event_id % 5 = 0 AND epoch_ms(ts) <= (SELECT epoch_ms(max(ts)) - 600000 FROM events WHERE event_id % 5 <> 0)",
+    "SELECT count(*) AS dropped FROM events WHERE event_id % 5 = 0 AND ts < (SELECT max(ts) FROM events) - INTERVAL 1 DAY",
 )
 
 
