@@ -624,9 +624,16 @@ def _decode_batches(batches: Iterator[pa.RecordBatch], pixels_too: bool) -> Iter
             files = batch.column(2).slice(a, b - a).to_pylist()
             distinct = list(dict.fromkeys(files))
             known = {}
-            for file, (picture, coefs) in zip(distinct, read_files(distinct), strict=True):
+            read = read_files(distinct)
+            whole = np.ones(64, np.int64)
+            if all((q == whole).all() for picture, _ in read for q in picture.quant.values()):  # one transform for all of them
+                flat, ends = samples(np.concatenate([c for _, c in read]), whole), np.cumsum([0, *(len(c) for _, c in read)])
+                blocks = [flat[i:j] for i, j in zip(ends[:-1], ends[1:], strict=True)]
+            else:
+                blocks = [block_samples(picture, coefs) for picture, coefs in read]
+            for file, (picture, coefs), block in zip(distinct, read, blocks, strict=True):
                 back = payload_of(picture, coefs)
-                pixels = rgb(picture, block_samples(picture, coefs))
+                pixels = rgb(picture, block)
                 known[file] = (
                     len(back),
                     hashlib.sha256(back).hexdigest(),
