@@ -39,7 +39,7 @@ from .components import connected_components
 from .groups import beside_leader, hot_keys, join_by, with_first
 from .idfilter import columns_of, fresh, mark, maybe, surely_not
 from .scratch import Scratch
-from .wordhash import LOWER, U64, blocks, equal_grams, exact_words, grouped, mix64, ngram_hashes, ragged, string_buffers, word_bounds
+from .wordhash import LOWER, U64, blocks, equal_grams, exact_words, give_back, grouped, mix64, ngram_hashes, ragged, string_buffers, word_bounds
 
 _GOLDEN = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
@@ -354,9 +354,19 @@ class _Cells:
         """The rows that are in a likely pair."""
         return self.table.take(pa.array(np.unique(np.concatenate([self.a, self.b]))))
 
+    def _pieces(self, size: int = 1 << 20) -> np.ndarray:
+        """Piece of each row: whole cells of about ``size`` bytes of text together, a larger cell in several pieces."""
+        _, offs = string_buffers(self.table.column("text"))
+        cell = self.table.column("cell").combine_chunks().to_numpy(zero_copy_only=False)
+        first = np.concatenate([[True], cell[1:] != cell[:-1]])
+        start = offs[:-1][first][np.cumsum(first) - 1]
+        return (start // size << 32) + (offs[:-1] - start) // size
+
     def links(self, spec: NearDedupSpec) -> pa.RecordBatch:
-        """Confirmed pairs, by the words of both texts; none where two components are joined already in this batch."""
-        flat, ends = exact_sets(*string_buffers(self.table.column("text")), spec.words)
+        """Confirmed pairs, by the words of both texts; none where two components are joined already in this batch.
+
+        Texts are numbered piece by piece, so their words never lie in memory all at once.
+        """
         parent: dict[int, int] = {}
 
         def root(x: int) -> int:
@@ -365,28 +375,45 @@ class _Cells:
                 x = parent[x]
             return x
 
-        order = np.argsort(self.a, kind="stable")
-        a, b = self.a[order], self.b[order]
-        first = np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]])) if len(a) else np.zeros(0, np.int64)
         out: list[tuple[int, int]] = []
-        for i, j in zip(first, np.append(first[1:], len(a)), strict=True):
-            mine = flat[ends[a[i]] : ends[a[i] + 1]]
-            own = root(int(self.comp[a[i]]))
-            others = [k for k in b[i:j].tolist() if root(int(self.comp[k])) != own]
-            for at in range(0, len(others), 256):
-                some = np.array(others[at : at + 256])
-                size = ends[some + 1] - ends[some]
-                theirs = flat[ragged(ends[some], size)]
-                found = mine[np.minimum(np.searchsorted(mine, theirs), len(mine) - 1)] == theirs
-                both = np.diff(np.concatenate([[0], np.cumsum(found)])[np.concatenate([[0], np.cumsum(size)])])
-                for k in some[100 * both >= spec.percent * (len(mine) + size - both)].tolist():
-                    x, y = root(int(self.comp[a[i]])), root(int(self.comp[k]))
-                    if x != y:
-                        parent[max(x, y)] = min(x, y)
-                        out.append((int(self.ids[a[i]]), int(self.ids[k])))
+        texts = self.table.column("text")
+        piece = self._pieces() if len(self.a) else np.zeros(0, np.int64)
+        order = np.lexsort((self.a, piece[self.b], piece[self.a]))
+        a_all, b_all = self.a[order], self.b[order]
+        for lo, hi in _equal_runs(piece[a_all], piece[b_all]):
+            rows, at = np.unique(np.concatenate([a_all[lo:hi], b_all[lo:hi]]), return_inverse=True)
+            flat, ends = exact_sets(*string_buffers(texts.take(pa.array(rows))), spec.words)
+            a, b, comp, ids = at[: hi - lo], at[hi - lo :], self.comp[rows], self.ids[rows]
+            for i, j in _equal_runs(a):
+                mine = flat[ends[a[i]] : ends[a[i] + 1]]
+                own = root(int(comp[a[i]]))
+                others = [k for k in b[i:j].tolist() if root(int(comp[k])) != own]
+                for x in range(0, len(others), 256):
+                    some = np.array(others[x : x + 256])
+                    size = ends[some + 1] - ends[some]
+                    theirs = flat[ragged(ends[some], size)]
+                    found = mine[np.minimum(np.searchsorted(mine, theirs), len(mine) - 1)] == theirs
+                    both = np.diff(np.concatenate([[0], np.cumsum(found)])[np.concatenate([[0], np.cumsum(size)])])
+                    for k in some[100 * both >= spec.percent * (len(mine) + size - both)].tolist():
+                        p, q = root(int(comp[a[i]])), root(int(comp[k]))
+                        if p != q:
+                            parent[max(p, q)] = min(p, q)
+                            out.append((int(ids[a[i]]), int(ids[k])))
+        give_back()
         return pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], names=["a", "b"])
 
 
+def _equal_runs(*columns: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Ranges of neighbouring rows that agree in all columns."""
+    n = len(columns[0])
+    if n == 0:
+        return
+    new = np.ones(n, bool)
+    new[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in columns])
+    first = np.flatnonzero(new)
+    yield from zip(first.tolist(), [*first[1:].tolist(), n], strict=True)
+
+
 def _cell_batches(batches: Iterator[pa.RecordBatch], spec: NearDedupSpec, what: str) -> Iterator[pa.RecordBatch]:
     """Sorted cells in; a cell that continues in the next batch is held back. what: best, rows or links."""
 
