@@ -39,6 +39,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .wordhash import give_back
+from .wordtokens import text_blocks
+
 KINDS = ("assign", "access", "hex", "learned")
 _ASSIGN = re.compile(
     r"""((?ai:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -319,6 +322,7 @@ def _label_batches(batches: Iterator[pa.RecordBatch], spec: SecretSpec) -> Itera
             for a, _, b in base_spans(text):
                 found.update(m.group().strip("=") for m in run.finditer(text, a, b))
         yield pa.RecordBatch.from_arrays([pa.array(sorted(x for x in found if len(x) >= spec.shortest), pa.string())], names=["value"])
+        give_back()
 
 
 def trained(docs: DataFrame, spec: SecretSpec = SecretSpec()) -> Judge:
@@ -351,6 +355,7 @@ def _scan_batches(batches: Iterator[pa.RecordBatch], judge: Judge) -> Iterator[p
             [batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(digest, pa.string()), pa.array(text_spans, pa.string())],
             names=["doc_id", "n_assign", "n_access", "n_hex", "n_learned", "n_scored", "base_sha256", "spans"],
         )
+        give_back()
 
 
 def scan(docs: DataFrame, spec: SecretSpec = SecretSpec()) -> DataFrame:
@@ -383,14 +388,16 @@ def redact(docs: DataFrame, spec: SecretSpec = SecretSpec()) -> DataFrame:
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(at)
-            hits = suspicious(texts, spec.shortest)
-            if hits:
-                new = texts.to_pylist()
-                for i in hits:
-                    new[i] = redacted(new[i], judge)
-                texts = pa.array(new, texts.type)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:at], texts, *batch.columns[at + 1 :]], schema=batch.schema)
+            for a, b in text_blocks(batch.column(at)):
+                part = batch.slice(a, b - a)
+                texts = part.column(at)
+                hits = suspicious(texts, spec.shortest)
+                if hits:
+                    new = texts.to_pylist()
+                    for i in hits:
+                        new[i] = redacted(new[i], judge)
+                    texts = pa.array(new, texts.type)
+                yield pa.RecordBatch.from_arrays([*part.columns[:at], texts, *part.columns[at + 1 :]], schema=part.schema)
 
     done = docs.mapInArrow(apply, docs.schema)
     if "n_chars" in docs.columns:

@@ -46,6 +46,7 @@ from .groups import beside_leader, hot_keys, join_by, with_first
 from .idfilter import columns_of, fresh, mark, maybe, surely_not
 from .scratch import Scratch
 from .wordhash import U64, blocks, equal_grams, exact_words, ngram_hashes, string_buffers, word_bounds
+from .wordtokens import text_blocks
 
 
 @dataclass(frozen=True)
@@ -508,23 +509,25 @@ def remove_repeats(docs: DataFrame, spec: SubstringSpec = SubstringSpec()) -> Da
     at = names.index("text")
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            new, states = batch.column(at).to_pylist(), []
-            for i, (text, sets) in enumerate(zip(new, batch.column(len(names)).to_pylist(), strict=True)):
-                words = (text or "").encode().split()
-                sha = hashlib.sha256(b" ".join(words)).digest()
-                spans = [x for s in sets if s["sha"] == sha for x in s["spans"]]
-                gone = np.zeros(len(words) + 1, np.int64)
-                for x in spans:
-                    gone[x["lo"]] += 1
-                    gone[x["hi"]] -= 1
-                keep = np.cumsum(gone[:-1]) == 0
-                states.append(0 if not spans else 1 if keep.any() else 2)
-                if spans:
-                    new[i] = b" ".join([w for w, k in zip(words, keep.tolist(), strict=True) if k]).decode()
-            columns = list(batch.columns[: len(names)])
-            columns[at] = pa.array(new, batch.column(at).type)
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(states, pa.int32())], names=[*names, state])
+        for whole in batches:
+            for a, b in text_blocks(whole.column(at)):
+                batch = whole.slice(a, b - a)
+                new, states = batch.column(at).to_pylist(), []
+                for i, (text, sets) in enumerate(zip(new, batch.column(len(names)).to_pylist(), strict=True)):
+                    words = (text or "").encode().split()
+                    sha = hashlib.sha256(b" ".join(words)).digest()
+                    spans = [x for s in sets if s["sha"] == sha for x in s["spans"]]
+                    gone = np.zeros(len(words) + 1, np.int64)
+                    for x in spans:
+                        gone[x["lo"]] += 1
+                        gone[x["hi"]] -= 1
+                    keep = np.cumsum(gone[:-1]) == 0
+                    states.append(0 if not spans else 1 if keep.any() else 2)
+                    if spans:
+                        new[i] = b" ".join([w for w, k in zip(words, keep.tolist(), strict=True) if k]).decode()
+                columns = list(batch.columns[: len(names)])
+                columns[at] = pa.array(new, batch.column(at).type)
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(states, pa.int32())], names=[*names, state])
 
     ddl = ", ".join([*(f"`{n}` {types[n].simpleString()}" for n in names), f"{state} int"])
     done = touched.mapInArrow(apply, ddl).filter(F.col(state) < 2)
