@@ -157,7 +157,7 @@ def _level_files(r, s, spec: JoinSpec) -> DataFrame:
 
 
 add_join("lfj_files_doc16", V.DOC16, 1e-3, join=_level_files)
-add_join("zcj_doc16", V.DOC16, 1e-2, join=api.z_cover_join)
+add_join("zcj_doc16", V.DOC16, 1e-2, join=api.z_cover_join, cover_levels=1)  # 16 halvings: each further level may double 16 times
 add_join("zcj_emb4", EMB4, 0.05, join=api.z_cover_join)
 for _n in (1, 2, 4):
     add_join(f"zcj_emb4_levels{_n}", EMB4, 0.05, join=api.z_cover_join, cover_levels=_n)
