@@ -140,3 +140,32 @@ def test_union_find_and_star_rounds(spark):
     edges = spark.createDataFrame([(int(a), int(b)) for a, b in zip(u, v, strict=True)] + [(i, i + 1) for i in range(400, 440)], "u long, v long")
     got = {r["node"]: r["comp"] for r in connected_components(edges.repartition(5), Scratch(spark, "test")).collect()}
     assert all(got[n] == t for n, t in want.items())
+
+
+def test_last_check_by_pieces_finds_the_same_components(monkeypatch):
+    """Cells cut into pieces of any size join the same components, pairs across pieces included."""
+    import pyarrow as pa
+
+    spec = N.NearDedupSpec(likely=0)
+    texts = variants(5, 120, 1, 6) + variants(6, 120, 1, 6)
+    n = len(texts)
+    data, offs = string_buffers(pa.array(texts))
+    sets, bounds, size = N.shingle_sets(data, offs, spec.words)
+    keys = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * spec.bands), pa.array(np.zeros(n * spec.bands, np.int64)))
+    cell = [1] * 4 + [2] * 8
+    table = pa.table({
+        "cell": pa.array(cell, pa.int64()), "chunk": pa.array([-1] * n, pa.int64()), "band": pa.array([0] * n, pa.int32()),
+        "cid": pa.array(range(n), pa.int64()), "comp": pa.array(range(n), pa.int64()), "n": pa.array(size.astype(np.int64)),
+        "sig": pa.array([bytes(spec.width)] * n, pa.binary()), "bands": keys, "text": pa.array(texts),
+    })
+    real = N._Cells._pieces
+
+    def groups(limit):
+        monkeypatch.setattr(N._Cells, "_pieces", lambda self: real(self, limit))
+        links = N._Cells(table, spec, False).links(spec)
+        _, top = local_forest(np.append(links.column(0).to_numpy(), np.arange(n)), np.append(links.column(1).to_numpy(), np.arange(n)))
+        return sorted(top.tolist())
+
+    whole = groups(1 << 20)
+    assert len(set(whole)) == 3
+    assert groups(1) == groups(1500) == groups(4000) == whole
