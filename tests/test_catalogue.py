@@ -59,3 +59,22 @@ def test_entry_and_names(spark):
 
     assert entry.entry(spark).columns == ["r_id", "s_id", "dist"]
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+ON_TABLES = [
+    "dc_model_grid", "eps_for_volume_curve", "expected_levels_replicated_msl0", "expected_levels_replicated_msl2", "hits_binomial", "io_improvement_curve",
+    "io_levelfile_curve", "io_rqj_curve", "io_simulator", "level_probs_plain", "level_probs_policy", "max_sortable_curve",
+]
+
+
+@pytest.mark.parametrize("name", ON_TABLES)
+def test_model_is_asked_for_given_tables(spark, small, duck, name, monkeypatch):
+    """Failed before: these made their rows up, and no table was read."""
+    from spacejoin.sources import features, io
+
+    read = []
+    load, vectors = io.load, features.View.vectors
+    monkeypatch.setattr(io, "load", lambda s, d, t: read.append(t) or load(s, d, t))
+    monkeypatch.setattr(features.View, "vectors", lambda self, s, d: read.append(self.table) or vectors(self, s, d))
+    test_query_equals_sql(spark, small, duck, name)
+    assert read
