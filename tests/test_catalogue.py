@@ -78,3 +78,19 @@ def test_model_is_asked_for_given_tables(spark, small, duck, name, monkeypatch):
     monkeypatch.setattr(features.View, "vectors", lambda self, s, d: read.append(self.table) or vectors(self, s, d))
     test_query_equals_sql(spark, small, duck, name)
     assert read
+
+
+@pytest.mark.parametrize("name", ["runtime_by_k_emb4", "runtime_by_k_line4_sample10", "dedup_ratio_doc16"])
+def test_counts_without_all_nested_pairs(spark, small, duck, name, monkeypatch):
+    """Failed before: every nested pair of fragments was built to be counted."""
+    from spacejoin.plans import api, measures
+
+    met = api.candidates
+
+    def near_only(p, overlap=True):
+        assert overlap
+        return met(p, overlap)
+
+    monkeypatch.setattr(api, "candidates", near_only)
+    monkeypatch.setattr(measures, "candidates", near_only)
+    test_query_equals_sql(spark, small, duck, name)
