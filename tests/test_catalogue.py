@@ -94,3 +94,23 @@ def test_counts_without_all_nested_pairs(spark, small, duck, name, monkeypatch):
     monkeypatch.setattr(api, "candidates", near_only)
     monkeypatch.setattr(measures, "candidates", near_only)
     test_query_equals_sql(spark, small, duck, name)
+
+
+BY_BLOCKS = ["rqj_policy_k1", "exactly_once_check"]
+
+
+@pytest.mark.parametrize("name", BY_BLOCKS)
+def test_query_by_blocks_equals_sql(spark, small, duck, name, monkeypatch):
+    """Failed before: hot cells were broadcast or salted; here every level is hot, and all pairs must come by blocks."""
+    from spacejoin.operators import blocks, prefix
+
+    met = []
+
+    def counted(*args):
+        met.append(args)
+        return blocks.block_join(*args)
+
+    monkeypatch.setattr(prefix, "hot_levels", lambda build, counts, *_: list(counts))
+    monkeypatch.setattr(prefix, "block_join", counted)
+    test_query_equals_sql(spark, small, duck, name)
+    assert met
