@@ -96,7 +96,7 @@ def test_counts_without_all_nested_pairs(spark, small, duck, name, monkeypatch):
     test_query_equals_sql(spark, small, duck, name)
 
 
-BY_BLOCKS = ["rqj_policy_k1", "exactly_once_check", "rqj_hybrid"]
+BY_BLOCKS = ["rqj_policy_k1", "exactly_once_check", "rqj_hybrid", "rqj_policy_both"]
 
 
 @pytest.mark.parametrize("name", BY_BLOCKS)
