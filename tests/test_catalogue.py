@@ -96,7 +96,7 @@ def test_counts_without_all_nested_pairs(spark, small, duck, name, monkeypatch):
     test_query_equals_sql(spark, small, duck, name)
 
 
-BY_BLOCKS = ["rqj_policy_k1", "exactly_once_check", "rqj_hybrid", "rqj_policy_both", "rqj_policy_msl0", "rqj_binary_partition"]
+BY_BLOCKS = ["rqj_policy_k1", "exactly_once_check", "rqj_hybrid", "rqj_policy_both", "rqj_policy_msl0", "rqj_binary_partition", "zcj_emb4_levels2"]
 
 
 @pytest.mark.parametrize("name", BY_BLOCKS)
