@@ -78,3 +78,14 @@ def test_boxes_by_blocks(spark, one_set):
     found = set(zip(*(i.tolist() for i in np.nonzero(touch)), strict=True))
     assert len(got) == len(set(got))
     assert set(got) == ({(i, j) for i, j in found if i < j} if one_set else {(i, 1000 + j) for i, j in found})
+
+
+def test_few_rows_that_all_others_probe_are_hot(spark):
+    """Failed before: a deep level counted by its own rows alone, and met all deeper fragments pair by pair."""
+    from spacejoin.operators import prefix
+
+    rows = [(i, "1", 1) for i in range(10)] + [(100 + i, f"1{i % 8}", 2) for i in range(200)]
+    build = spark.createDataFrame(rows, "id long, code string, level int")
+    probe = prefix._probe(build, "r", [1, 2], 1, strict=False)
+    spec = JoinSpec(eps=0.1, dim=3, block_pairs=1000, block_mates=8)
+    assert sorted(prefix.hot_levels(build, {1: 10, 2: 200}, spec, prefix.Cut(1, True, 3), 210, probe)) == [1, 2]

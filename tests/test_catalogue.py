@@ -96,7 +96,7 @@ def test_counts_without_all_nested_pairs(spark, small, duck, name, monkeypatch):
     test_query_equals_sql(spark, small, duck, name)
 
 
-BY_BLOCKS = ["rqj_policy_k1", "exactly_once_check", "rqj_hybrid", "rqj_policy_both", "rqj_policy_msl0", "rqj_binary_partition", "zcj_emb4_levels2", "rqj_doc16_l1", "rqj_doc16_lp3", "pairs_by_lang_cube"]
+BY_BLOCKS = ["rqj_policy_k1", "exactly_once_check", "rqj_hybrid", "rqj_policy_both", "rqj_policy_msl0", "rqj_binary_partition", "zcj_emb4_levels2", "rqj_doc16_l1", "rqj_doc16_lp3", "pairs_by_lang_cube", "rqj_doc16_l2", "lfj_files_doc16", "duplicate_groups"]
 
 
 @pytest.mark.parametrize("name", BY_BLOCKS)
