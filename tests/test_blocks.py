@@ -89,3 +89,41 @@ def test_few_rows_that_all_others_probe_are_hot(spark):
     probe = prefix._probe(build, "r", [1, 2], 1, strict=False)
     spec = JoinSpec(eps=0.1, dim=3, block_pairs=1000, block_mates=8)
     assert sorted(prefix.hot_levels(build, {1: 10, 2: 200}, spec, prefix.Cut(1, True, 3), 210, probe)) == [1, 2]
+
+
+def test_fragments_of_one_set_are_dealt_once_for_all_levels(spark):
+    """Failed before: each box was repeated for every level that it asks, with all its columns, and so filled the disk."""
+    rows = [(i, [i / 40, i / 90], [i / 40 + 0.01 * i, i / 90 + 0.1]) for i in range(40)]
+    boxes = spark.createDataFrame(rows, "id long, lo array<double>, hi array<double>")
+    vectors = boxes.selectExpr("id", "lo AS vec")
+    for pairs in (
+        api.intersection_join(boxes, None, JoinSpec(eps=0.0, dim=2, max_level=8, policy=SplitPolicy.both(3, 0), **FORCED)),
+        api.rqj(vectors, None, JoinSpec(eps=0.05, dim=2, policy=SplitPolicy.both(2, 2), **FORCED)),
+    ):
+        plan = pairs._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("Generate explode") == 1 and " Join " not in plan
+
+
+@pytest.mark.parametrize("run_cost", [0, 10**9])
+def test_nest_by_cells_and_at_once(monkeypatch, run_cost):
+    """New with the join of nested fragments: both ways within a zone, with deep rows that are stored there and ask elsewhere."""
+    import pyarrow as pa
+
+    from spacejoin.operators import blocks
+
+    monkeypatch.setattr(blocks, "RUN_COST", run_cost)
+    rng, n, bits, eps = np.random.default_rng(5), 400, 4, 0.1
+    x = np.round(rng.random((n, 2)) * 0.99, 2)
+    level = rng.integers(0, 4, n)
+    cell = (x * 16).astype(int) >> (bits - level)[:, None]
+    held, asks = rng.random(n) < 0.8, (rng.random(n) < 0.5) & (level < 3)
+    columns = {"id": rng.permutation(n), "vec": list(x), "level": level, "cell": list(cell), "held": held, "asks": asks}
+    nest = blocks._Nest([pa.RecordBatch.from_pydict(columns)], blocks.Near(2, (eps, eps)), (1, 0), None)
+    got = [(i, j) for part in nest.pairs() for i, j in zip(part[0].tolist(), part[1].tolist(), strict=True)]
+    ids, found = columns["id"], set()
+    for i in np.flatnonzero(asks):
+        for j in np.flatnonzero(held):
+            inner = level[i] > level[j] or (level[i] == level[j] and ids[i] < ids[j])
+            if inner and (cell[i] >> (level[i] - level[j]) == cell[j]).all() and (np.abs(x[i] - x[j]) <= eps).all():
+                found.add((int(ids[i]), int(ids[j])))
+    assert len(found) > 100 and len(got) == len(set(got)) and set(got) == found
