@@ -99,11 +99,21 @@ def test_fragments_of_one_set_are_dealt_once_for_all_levels(spark):
     for pairs in (
         api.intersection_join(boxes, None, JoinSpec(eps=0.0, dim=2, max_level=8, policy=SplitPolicy.both(3, 0), **FORCED)),
         api.rqj(vectors, None, JoinSpec(eps=0.05, dim=2, policy=SplitPolicy.both(2, 2), **FORCED)),
+        api.rqj(vectors, None, JoinSpec(eps=0.05, dim=2, policy=SplitPolicy.levels(3), partitioning="binary", **FORCED)),
+        api.z_cover_join(vectors, None, JoinSpec(eps=0.05, dim=2, cover_levels=2, **FORCED)),
     ):
         plan = pairs._jdf.queryExecution().optimizedPlan().toString()
         assert plan.count("Generate explode") == 1 and " Join " not in plan
 
 
+def test_shallow_fragments_of_the_sweep_are_dealt_once(spark):
+    """Failed before: the sweep's shallow pairs came with all columns of both rows, from rows repeated for every level."""
+    _, vectors = _set(spark, 100, 2, 4)
+    pairs = api.sweep_join(vectors, None, JoinSpec(eps=0.05, dim=2, policy=SplitPolicy.both(3, 0), **FORCED))
+    plan = pairs._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Generate explode") == 1 and " Join " not in plan and "r_vec" not in plan
+
+
 @pytest.mark.parametrize("run_cost", [0, 10**9])
 def test_nest_by_cells_and_at_once(monkeypatch, run_cost):
     """New with the join of nested fragments: both ways within a zone, with deep rows that are stored there and ask elsewhere."""
