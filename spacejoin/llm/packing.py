@@ -117,7 +117,7 @@ def _piece_batches(batches: Iterator[pa.RecordBatch], path: str, spec: PackingSp
     seen = np.zeros(spec.limit + 1, np.int64)
     for batch in batches:
         texts = batch.column(1)
-        for a, b in text_blocks(texts):
+        for a, b in text_blocks(texts, 1 << 20):
             ids, bounds = ids_of.texts(texts.slice(a, b - a))
             n = b - a
             total = np.diff(bounds) + 1

@@ -1,3 +1,6 @@
+import pyarrow as pa
+from pyspark.sql import functions as F
+
 from spacejoin.llm import near_dedup, quality, secrets
 
 from .helpers import frame, odd_rows, prose
@@ -83,3 +86,22 @@ def test_empty_table_through_every_stage(spark):
     for name, stage in C.STAGES:
         out = stage(spark, docs, "")
         assert out.collect() == [] and (name == "packing" or out.schema.names == docs.schema.names)
+
+
+def test_stored_tables_reach_python_in_small_batches(spark):
+    """200 texts of 100 kB in one partition: 20 MB, which were one batch."""
+    from spacejoin.llm.scratch import BATCH_BYTES, Scratch
+
+    def sizes(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([b.num_rows]), pa.array([b.nbytes])], names=["rows", "bytes"])
+
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key)
+    texts = spark.range(0, 200, 1, 1).select("id", F.repeat(F.lit("0123456789"), 10_000).alias("text"))
+    tables = Scratch(spark, "test-batches")
+    seen = tables.save(texts.mapInArrow(sizes, "rows long, bytes long"), "sizes").collect()
+    tables.drop()
+    assert sum(r.rows for r in seen) == 200
+    assert max(r.bytes for r in seen) < 2 * BATCH_BYTES
+    assert spark.conf.get(key) == before
