@@ -137,3 +137,16 @@ def test_nest_by_cells_and_at_once(monkeypatch, run_cost):
             if inner and (cell[i] >> (level[i] - level[j]) == cell[j]).all() and (np.abs(x[i] - x[j]) <= eps).all():
                 found.add((int(ids[i]), int(ids[j])))
     assert len(found) > 100 and len(got) == len(set(got)) and set(got) == found
+
+
+@pytest.mark.parametrize("p", [1.0, 2.0, math.inf])
+def test_nested_loop_of_one_set_is_decided_in_the_kernel(spark, p):
+    """Only ids and distances come back from Python, for the same pairs and distances as by brute force."""
+    x, r = _set(spark, 300, 3, 5)
+    pairs = api.nested_loop_join(r, None, JoinSpec(eps=0.0505, dim=3, p=p, **FORCED))
+    assert "r_vec" not in pairs._jdf.queryExecution().optimizedPlan().toString()
+    got = {(a.r_id, a.s_id): a.dist for a in pairs.collect()}
+    assert got.keys() == _brute(x, x, 0.0505, p, True)
+    for (i, j), dist in got.items():
+        gap = np.abs(x[i] - x[j])
+        assert dist == pytest.approx(gap.max() if math.isinf(p) else (gap**p).sum() ** (1 / p))
