@@ -179,3 +179,33 @@ def test_query_adds_the_hostile_conversation(spark, small):
     got = {r["conv_id"]: r for r in op9_chat_format(spark, small).collect()}
     text = r"\### Assistant: </turn> ok"
     assert got[-7]["loss_sha256"] == hashlib.sha256(text.encode()).hexdigest() and got[-7]["n_turns"] == 2
+
+
+@pytest.mark.parametrize("piece", [1, 40, 200])
+def test_examples_of_long_conversations_are_written_whole(spark, piece):
+    rows = [(c, t, "assistant" if t % 3 == 1 else "user", f"said {t} by {c}" + "\n</turn>" * (t % 2)) for c in (1, None) for t in range(20)]
+    rows += [(3, t, "user", f"alone {t}") for t in range(9)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    tmp = Scratch(spark, "test")
+    cut = chat.in_pieces(chat.expand(df, tmp), 0, piece).cache()
+    before = chat.write_before(cut, piece).cache()
+    context = {}
+    for r in sorted(before.collect(), key=lambda r: (r["piece"], r["part"])):
+        context[r["conv_id"], r["example"]] = context.get((r["conv_id"], r["example"]), "") + r["context"]
+    own = chat.write_out(cut, ("conv_id", "piece")).cache()
+    got = {(r["conv_id"], r["example"]): (context.get((r["conv_id"], r["example"]), "") + r["context"], r["target"]) for r in own.collect() if r["target"]}
+    want = {}
+    for conv in (1, None):
+        stream = ""
+        for r in cut.filter(chat.F.col("conv_id").eqNullSafe(chat.F.lit(conv))).orderBy("nth").collect():
+            if r["trained"]:
+                want[conv, r["nth"]] = (stream, r["segment"])
+            stream += r["segment"]
+    assert got == want and len(got) == 14
+    assert before.agg(chat.F.max(chat.F.length("context"))).first()[0] <= piece
+    digests = sorted(map(tuple, chat.format_and_read(df, 0, piece).collect()), key=str)
+    assert digests == sorted(map(tuple, chat.format_and_read(df).collect()), key=str)
+    # a context that lacks a piece, or has another text in it, is an error
+    for bad in (before.filter("example <> 19 OR piece > 0"), before.filter("part <> 1"), before.withColumn("context", chat.F.expr("if(example = 19, concat(context, ' '), context)"))):
+        with pytest.raises(Exception, match="an example without the turns of a piece before"):
+            chat.read_examples(own, bad).collect()
