@@ -7,7 +7,7 @@ from spacejoin.functions.metrics import round_6
 from spacejoin.operators import tiles
 from spacejoin.operators.blocks import Near
 from spacejoin.plans import api
-from spacejoin.plans.spec import JoinSpec
+from spacejoin.plans.spec import JoinSpec, SplitPolicy
 
 
 def vectors(rng, n, dim):
@@ -78,3 +78,24 @@ def test_rounding_is_that_of_spark(spark):
     df = spark.createDataFrame([(x,) for x in odd], "x double").unionByName(spark.range(100_000).select(F.rand(1).alias("x")))
     df = df.unionByName(spark.range(100_000).select(((F.col("id") + 0.5) / 1e6).alias("x")))
     assert df.filter(~F.round("x", 6).eqNullSafe(round_6(F.col("x")))).collect() == []
+
+
+POLICIES = [SplitPolicy(), SplitPolicy.none(), SplitPolicy.both(1, 1), SplitPolicy.lines(2), SplitPolicy.levels(0)]
+
+
+@pytest.mark.parametrize("policy", POLICIES)
+@pytest.mark.parametrize("dim,p", [(1, math.inf), (3, 2), (4, math.inf), (5, 1)])
+def test_fragments_meet_in_tiles(spark, monkeypatch, policy, dim, p):
+    monkeypatch.setattr(tiles, "TILE_ROWS", 90)
+    monkeypatch.setattr(tiles, "ASKS", 30)
+    monkeypatch.setattr(tiles, "CHUNK", 70)
+    rng = np.random.default_rng(dim)
+    vec = vectors(rng, 300, dim)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vec)], "id long, vec array<double>")
+    got = api.rqj(df, None, JoinSpec(eps=0.21, dim=dim, p=p, policy=policy, dealt_rows=0))
+    # before, fragments were stored and shuffled
+    assert "fragments-" not in got._jdf.queryExecution().toString()
+    rows = got.collect()
+    want = brute(np.arange(300), vec, 0.21, p)
+    assert len(rows) == len(want) and {(r["r_id"], r["s_id"]) for r in rows} == set(want)
+    assert all(r["dist"] == pytest.approx(want[r["r_id"], r["s_id"]], abs=1e-12) for r in rows)
